@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections import defaultdict
 from collections.abc import Iterable, Iterator
 
 import pyarrow as pa
@@ -84,6 +85,13 @@ def words_of(text: str | None) -> list[bytes]:
     return text.encode("utf-8", "surrogatepass").lower().split() if text else []
 
 
+def numbering() -> defaultdict:
+    """A dict that numbers its keys from 0 as they are first looked up."""
+    index: defaultdict = defaultdict()
+    index.default_factory = index.__len__
+    return index
+
+
 def slices(batches: Iterable[pa.RecordBatch], text: str = "text", limit: int = SLICE_CHARS) -> Iterator[pa.RecordBatch]:
     """Cut batches so that each piece has about ``limit`` bytes of text, or one longer row."""
     for batch in batches:

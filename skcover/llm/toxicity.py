@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import slices, words_of
+from .common import numbering, slices, words_of
 
 ORDER = 5
 DISCOUNT = 0.75
@@ -230,11 +230,11 @@ def score(docs: DataFrame, model: Model, id_cols: list[str], text_col: str = "te
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = Model(**shared.value)
         for batch in slices(batches):
-            index: dict[bytes, int] = {}
+            index = numbering()
             texts = []
             for t in batch.column("text").to_pylist():
                 w = words_of(t)
-                texts.append(np.fromiter((index.setdefault(x, len(index)) for x in w), np.int64, len(w)))
+                texts.append(np.fromiter(map(index.__getitem__, w), np.int64, len(w)))
             value, size = own.words(list(index))
             x = np.array([own.features(value[t], size[t]) for t in texts]).reshape(-1, FEATURES)
             yield pa.record_batch([*(batch.column(c) for c in kept), pa.array(own.probability(x))], names=[*kept, "score"])
