@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import mixing, pii, quality, segment, simhash, toxicity, urlfilter, vectors
+from . import mixing, pii, quality, segment, simhash, toxicity, urlfilter, vectors, wrappers
 from .common import id_crc, table
 
 QUERIES = {}
@@ -34,6 +34,12 @@ def op4_gumbel_segmentation(spark: SparkSession, sf_dir: str) -> DataFrame:
     return segment.encode(table(spark, sf_dir, "documents").select("doc_id", "text")).withColumnRenamed("id", "doc_id")
 
 
+@query
+def op5_wrapper_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    pages = table(spark, sf_dir, "pages").select("page_id", "url", "html", urlfilter.split_url(F.col("url"))[0].alias("host"))
+    return wrappers.extract(pages)
+
+
 @query
 def op6_url_ratio(spark: SparkSession, sf_dir: str) -> DataFrame:
     return urlfilter.judge(table(spark, sf_dir, "pages").select("page_id", "url")).select("page_id", "host", "path", "rule", "verdict")
