@@ -1,17 +1,63 @@
-"""Stages that prepare the documents table for training."""
+"""Stages that prepare the documents table for training, each over all that the one before it kept.
+
+1. toxicity: documents that the class models find toxic go (labels of the table train them).
+2. near copies: of every group of SimHash near copies the document with the least id stays.
+3. personal data: spans are replaced by their kind, everything else stays as it is.
+4. mixing: rows are put in the order of the Pfair schedule of their sources.
+5. segmentation: sampled SentencePiece segmentations of every document.
+"""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Window as W
+from pyspark.sql import functions as F
+
+from skcover.llm import mixing, pii, segment, simhash, toxicity
+from skcover.llm.common import table
+
+COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
+#: A document goes if it is at least this likely to be toxic.
+TOXIC = 0.5
+
+
+def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Rows scored under ``TOXIC``; null and empty texts stay."""
+    model = toxicity.fit(docs, table(spark, sf_dir, "labels"))
+    return toxicity.score(docs.select(*COLUMNS), model, list(COLUMNS)).where(F.col("score") < TOXIC).select(*COLUMNS)
+
+
+def drop_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One row of each group: that with the least doc_id.  Rows without an id, which no group can name, stay."""
+    kept = simhash.near_duplicates(docs).where("id = component").select(F.col("id").alias("doc_id")).distinct()
+    named = docs.select(*COLUMNS).where("doc_id is not null").join(kept, "doc_id", "left_semi")
+    once = named.withColumn("copy", F.row_number().over(W.partitionBy("doc_id").orderBy("doc_id"))).where("copy = 1").select(*COLUMNS)
+    return once.union(docs.select(*COLUMNS).where("doc_id is null"))
+
+
+def hide_personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """The same rows with redacted texts; n_chars follows the text."""
+    return pii.redact(docs.select(*COLUMNS)).withColumn("n_chars", F.coalesce(F.char_length("text").cast("long"), "n_chars"))
+
+
+def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """The same rows in mixed order."""
+    return mixing.mixed(docs.select(*COLUMNS))
+
+
+def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Sampled segmentations of every row: doc_id, sample, ids, n_ids, log_prob, perturbed, log_inclusion."""
+    return segment.encode(docs).withColumnRenamed("id", "doc_id")
+
 
-STAGES = []
+STAGES = [("toxicity", drop_toxic), ("near_copies", drop_copies), ("personal_data", hide_personal_data), ("mixing", mix), ("segmentation", encode)]
 
-#: No stage chain of this kind is SQL; tests compare it with brute force.
+#: Neither fitted models nor sampling are SQL; tests compare the stages with brute force.
 ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    docs = table(spark, sf_dir, "documents")
     for _, stage in STAGES:
         docs = stage(spark, docs, sf_dir)
     return docs

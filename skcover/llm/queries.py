@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import mixing, pii, quality, segment, simhash, toxicity, urlfilter, vectors, wrappers
+from . import katz, mixing, pii, quality, segment, simhash, toxicity, urlfilter, vectors, wrappers
 from .common import id_crc, table
 
 QUERIES = {}
@@ -17,6 +17,14 @@ def query(f):
     return f
 
 
+@query
+def op1_katz_backoff(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = id_crc() % 10 == 0
+    model = katz.fit(table(spark, sf_dir, "documents").select("doc_id", "text"), train=~out)
+    found = model.scores().withColumnRenamed("id", "doc_id")
+    return found.select("doc_id", out.alias("held_out"), "n_tokens", "n_known", F.lit(model.bottom.tokens).cast("long").alias("train_tokens"), "base_score", "score")
+
+
 @query
 def op2_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = quality.apply_rules(table(spark, sf_dir, "documents").select("doc_id", "text"))

@@ -226,19 +226,21 @@ def score(docs: DataFrame, model: Model, id_cols: list[str], text_col: str = "te
     shared = docs.sparkSession.sparkContext.broadcast(model.__dict__)  # bounded by the sampled rows
     schema = docs.select(*(F.col(f"`{c}`") for c in id_cols)).schema
     kept = [f"k{i}" for i in range(len(id_cols))]
+    # a text column of strings that is kept anyway is not sent twice
+    own_text = kept[id_cols.index(text_col)] if text_col in id_cols and dict(docs.dtypes)[text_col] == "string" else "text"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = Model(**shared.value)
-        for batch in slices(batches):
+        for batch in slices(batches, own_text):
             index = numbering()
             texts = []
-            for t in batch.column("text").to_pylist():
+            for t in batch.column(own_text).to_pylist():
                 w = words_of(t)
                 texts.append(np.fromiter(map(index.__getitem__, w), np.int64, len(w)))
             value, size = own.words(list(index))
             x = np.array([own.features(value[t], size[t]) for t in texts]).reshape(-1, FEATURES)
             yield pa.record_batch([*(batch.column(c) for c in kept), pa.array(own.probability(x))], names=[*kept, "score"])
 
-    slim = docs.select(*(F.col(f"`{c}`").alias(k) for c, k in zip(id_cols, kept, strict=True)), F.col(f"`{text_col}`").cast("string").alias("text"))
+    slim = docs.select(*(F.col(f"`{c}`").alias(k) for c, k in zip(id_cols, kept, strict=True)), *([F.col(f"`{text_col}`").cast("string").alias("text")] if own_text == "text" else []))
     out = ", ".join(f"{k} {f.dataType.simpleString()}" for k, f in zip(kept, schema.fields, strict=True))
     return slim.mapInArrow(run, f"{out}, score double").withColumnsRenamed(dict(zip(kept, id_cols, strict=True)))
