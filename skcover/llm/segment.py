@@ -35,7 +35,9 @@ from .common import numbering, slices
 MODEL_PATH = "/opt/tokenizers/piece_bpe_32k.model"
 SAMPLES = 2
 #: Bytes of text whose lattices are built together.
-SLICE = 10_000_000
+SLICE = 3_000_000
+#: Nats a byte that keep the sums over a unit's segmentations near 1.
+GAIN = 2.0
 BLANK = "▁"
 UNIT = re.compile(r"\x20*[^\x20\n]+|\x20+|\n")
 
@@ -108,7 +110,7 @@ class Trie:
 
 class Lattices:
     """The lattices of many units side by side.  Nodes are byte positions; node by node its edges'
-    end, piece, log-probability given the node, and cumulative probability."""
+    end, piece, probability given the node, and cumulative probability."""
 
     def __init__(self, units: list[bytes], trie: Trie, vocabulary: Vocabulary):
         sizes = np.fromiter(map(len, units), np.int64, len(units))
@@ -117,31 +119,35 @@ class Lattices:
         self.start = self.end - sizes
         lead = (data & 0xC0) != 0x80
         lead[self.end] = False
-        at = np.flatnonzero(lead)
+        at = np.flatnonzero(lead).astype(np.int32)
         own = data[at]
-        width = np.where(own < 0x80, 1, np.where(own < 0xE0, 2, np.where(own < 0xF0, 3, 4)))
-        alive, state, base = at, np.zeros(len(at), np.int64), np.arange(len(at))
+        width = (1 + (own >= 0xC0) + (own >= 0xE0) + (own >= 0xF0)).astype(np.int8)
+        alive, state, base = at, np.zeros(len(at), np.int32), np.arange(len(at), dtype=np.int32)
         covered = np.zeros(len(at), bool)
         found: list[tuple[np.ndarray, np.ndarray, int]] = []
         for k in range(trie.longest):
             if not len(alive):
                 break
-            state = trie.next[(state << 8) + data[alive + k]].astype(np.int64)
-            go = state > 0
+            state = trie.next[(state << 8) + data[alive + k]]
+            go = np.flatnonzero(state)
             alive, state, base = alive[go], state[go], base[go]
             piece = trie.piece[state]
-            full = piece >= 0
-            found.append((alive[full], piece[full], k + 1))
-            covered[base[full & (width[base] == k + 1)]] = True
-        for k in range(4):  # spell what is not covered
-            rest = ~covered & (width > k)
-            place = at[rest] + k
-            found.append((place, data[place].astype(np.int32) + vocabulary.first_byte, 1))
+            full = np.flatnonzero(piece >= 0)
+            if len(full):
+                found.append((alive[full], piece[full], k + 1))
+                if k < 4:
+                    whole = base[full]
+                    covered[whole[width[whole] == k + 1]] = True
+        spelled = np.flatnonzero(~covered)  # characters that are no piece
+        for k in range(4):
+            place = at[spelled[width[spelled] > k]] + k
+            if len(place):
+                found.append((place, data[place].astype(np.int32) + vocabulary.first_byte, 1))
         n = len(data)
-        degree = np.zeros(n + 1, np.int64)
+        degree = np.zeros(n + 1, np.int32)
         for place, _, _ in found:
             degree[place + 1] += 1
-        self.first = np.cumsum(degree)
+        self.first = np.cumsum(degree, dtype=np.int32)
         edges = int(self.first[-1])
         self.to, self.piece = np.empty(edges, np.int32), np.empty(edges, np.int32)
         filled = self.first[:-1].copy()
@@ -150,45 +156,69 @@ class Lattices:
             self.to[slot] = place + length
             self.piece[slot] = piece
             filled[place] += 1
+        del found, filled, data
         self._sums(n, vocabulary.weight)
 
     def _sums(self, n: int, weight: np.ndarray) -> None:
         degree = np.diff(self.first)
-        nodes = np.flatnonzero(degree)
-        owner = np.repeat(np.arange(len(self.start)), self.end - self.start + 1) if len(self.start) else np.zeros(0, np.int64)
-        left = self.end[owner[nodes]] - nodes
+        nodes = np.flatnonzero(degree).astype(np.int32)
+        owner = np.repeat(np.arange(len(self.start), dtype=np.int32), self.end - self.start + 1)
+        left = (self.end[owner[nodes]] - nodes).astype(np.int32)
+        del owner
         order = np.argsort(left.astype(np.uint16) if len(left) and left.max() < 65536 else left, kind="stable")
         nodes, left = nodes[order], left[order]
         level = np.concatenate([[0], np.flatnonzero(np.diff(left)) + 1, [len(left)]]) if len(left) else np.zeros(1, np.int64)
+        origin = np.repeat(np.arange(n, dtype=np.int32), degree)
+        # sums of products, kept near 1 by a gain for every byte; logarithms where that does not do
+        edge = np.exp(weight[self.piece] + GAIN * (self.to - origin))
+        back = np.zeros(n)
+        back[self.end] = 1.0
+        with np.errstate(over="ignore", under="ignore", invalid="ignore", divide="ignore"):
+            for a, b in zip(level[:-1].tolist(), level[1:].tolist(), strict=True):
+                own = nodes[a:b]
+                first, d = self.first[own], degree[own]
+                total = edge[first] * back[self.to[first]]
+                for k in range(1, int(d.max())):
+                    more = np.flatnonzero(d > k)
+                    e = first[more] + k
+                    total[more] += edge[e] * back[self.to[e]]
+                back[own] = total
+            reached = back[nodes]
+            if len(nodes) and not (reached.min() > 1e-280 and reached.max() < 1e280):
+                self._log_sums(weight, nodes, level, degree, origin, n)
+            else:
+                self.p = edge * back[self.to] / back[origin]
+        self.origin = origin
+        running = np.cumsum(self.p)
+        before = np.concatenate([[0.0], running])[self.first[:-1]]
+        self.cum = running - np.repeat(before, degree)
+        self.single = np.repeat(degree == 1, degree)
+        ends = np.zeros(n, bool)
+        ends[self.end] = True
+        self.closing = ends[self.to]
+
+    def _log_sums(self, weight: np.ndarray, nodes: np.ndarray, level: np.ndarray, degree: np.ndarray, origin: np.ndarray, n: int) -> None:
+        edge = weight[self.piece]
         back = np.full(n, -np.inf)
         back[self.end] = 0.0
-        edge = weight[self.piece]
         for a, b in zip(level[:-1].tolist(), level[1:].tolist(), strict=True):
             own = nodes[a:b]
             first, d = self.first[own], degree[own]
             total = edge[first] + back[self.to[first]]
             for k in range(1, int(d.max())):
-                more = d > k
+                more = np.flatnonzero(d > k)
                 e = first[more] + k
                 total[more] = np.logaddexp(total[more], edge[e] + back[self.to[e]])
             back[own] = total
-        with np.errstate(invalid="ignore"):
-            self.log_p = edge + back[self.to] - np.repeat(back, degree)
-        p = np.exp(self.log_p)
-        running = np.cumsum(p)
-        before = np.concatenate([[0.0], running])[self.first[:-1]]
-        self.cum = running - np.repeat(before, degree)
-        self.single = np.repeat(degree == 1, degree)
-        ends = np.zeros(n, bool)
-        ends[self.end] = True
-        self.closing = ends[self.to]
+        self.p = np.exp(edge + back[self.to] - back[origin])
 
     def walk(self, node: np.ndarray, end: np.ndarray, seed: np.ndarray, skip: int = 0) -> tuple[np.ndarray, np.ndarray]:
         """Draws from each node to its end: (edges in a row, number of edges of each)."""
         n = len(node)
-        node = node.copy()
+        node = node.astype(np.int32)
+        end = end.astype(np.int32)
         count = np.zeros(n, np.int64)
-        active = np.flatnonzero(node != end)
+        active = np.flatnonzero(node != end).astype(np.int32)
         taken: list[tuple[np.ndarray, np.ndarray]] = []
         step = skip
         while len(active):
@@ -210,7 +240,7 @@ class Lattices:
             active = active[node[active] != end[active]]
             step += 1
         offset = np.concatenate([[0], np.cumsum(count)])
-        out = np.empty(int(offset[-1]), np.int64)
+        out = np.empty(int(offset[-1]), np.int32)
         for k, (who, e) in enumerate(taken):
             out[offset[who] + k] = e
         return out, count
@@ -234,12 +264,12 @@ class _Search:
 
     def add(self, lat: Lattices, edges: np.ndarray, value: float, parted: int, shut: list[int]) -> None:
         """A path of value ``value`` that parted at step ``parted``, where the edges ``shut`` are used already."""
-        log_p = lat.log_p[edges]
-        before = np.concatenate([[0.0], np.cumsum(log_p)])
-        p = np.exp(log_p)
-        used = p.copy()
+        p = lat.p[edges]
+        before = np.concatenate([[0.0], np.cumsum(np.log(p))])
+        used = p
         if shut:
-            used[parted] += np.exp(lat.log_p[shut]).sum()
+            used = p.copy()
+            used[parted] += lat.p[shut].sum()
         with np.errstate(divide="ignore"):
             mass = before[:-1] + np.where(lat.single[edges] | (used >= 1 - 1e-15), -np.inf, np.log1p(-np.minimum(used, 1.0)))
         seed = np.full(len(edges), (self.seed + 0xA5A5 * (len(self.paths) + 1)) & 0xFFFFFFFFFFFFFFFF, np.uint64)
@@ -301,9 +331,9 @@ def sample(texts: list[str | None], keys: list[str], trie: Trie, vocabulary: Voc
             p = s.paths[path]
             edge = int(p["edges"][step])
             shut = [*p["shut"].get(step, []), edge]
-            node = int(np.searchsorted(lat.first, edge, side="right")) - 1
+            node = int(lat.origin[edge])
             open_ = [e for e in range(int(lat.first[node]), int(lat.first[node + 1])) if e not in shut]
-            chance = np.exp(lat.log_p[open_])
+            chance = lat.p[open_]
             u = _uniform(np.array([s.seed], np.uint64), (1 << 42) + draw)[0] * chance.sum()
             pick = open_[min(int(np.searchsorted(np.cumsum(chance), u, side="right")), len(open_) - 1)]
             p["region"][step] = -np.inf  # what is left of it goes with the new path
@@ -313,7 +343,7 @@ def sample(texts: list[str | None], keys: list[str], trie: Trie, vocabulary: Voc
             jobs.append((row, unit, to))
             plans.append((s, p["edges"][:step], pick, value, step, shut))
         for (s, prefix, pick, value, step, shut), rest in zip(plans, fresh(jobs, draw), strict=True):
-            s.add(lat, np.concatenate([prefix, [pick], rest]), value, step, shut)
+            s.add(lat, np.concatenate([prefix, np.array([pick], np.int32), rest]), value, step, shut)
     for row, s in enumerate(searches):
         kappa = s.best()[0]
         for number, p in enumerate(s.paths):
