@@ -35,7 +35,7 @@ from .common import numbering, slices
 MODEL_PATH = "/opt/tokenizers/piece_bpe_32k.model"
 SAMPLES = 2
 #: Bytes of text whose lattices are built together.
-SLICE = 3_000_000
+SLICE = 1_200_000
 #: Nats a byte that keep the sums over a unit's segmentations near 1.
 GAIN = 2.0
 BLANK = "▁"
@@ -101,8 +101,9 @@ class Trie:
                     state = step[key] = states
                     states += 1
             ends[state] = i
-        self.next = np.zeros(states << 8, np.int32)
-        self.next[np.fromiter(step, np.int64, len(step))] = np.fromiter(step.values(), np.int32, len(step))
+        kind = np.uint16 if states < 1 << 16 else np.int32
+        self.next = np.zeros(states << 8, kind)
+        self.next[np.fromiter(step, np.int64, len(step))] = np.fromiter(step.values(), kind, len(step))
         self.piece = np.full(states, -1, np.int32)
         self.piece[np.fromiter(ends, np.int64, len(ends))] = np.fromiter(ends.values(), np.int32, len(ends))
         self.longest = longest
@@ -128,7 +129,7 @@ class Lattices:
         for k in range(trie.longest):
             if not len(alive):
                 break
-            state = trie.next[(state << 8) + data[alive + k]]
+            state = trie.next[(state.astype(np.int32) << 8) + data[alive + k]]
             go = np.flatnonzero(state)
             alive, state, base = alive[go], state[go], base[go]
             piece = trie.piece[state]
@@ -170,7 +171,9 @@ class Lattices:
         level = np.concatenate([[0], np.flatnonzero(np.diff(left)) + 1, [len(left)]]) if len(left) else np.zeros(1, np.int64)
         origin = np.repeat(np.arange(n, dtype=np.int32), degree)
         # sums of products, kept near 1 by a gain for every byte; logarithms where that does not do
-        edge = np.exp(weight[self.piece] + GAIN * (self.to - origin))
+        edge = weight[self.piece]
+        edge += GAIN * (self.to - origin)
+        np.exp(edge, out=edge)
         back = np.zeros(n)
         back[self.end] = 1.0
         with np.errstate(over="ignore", under="ignore", invalid="ignore", divide="ignore"):
@@ -187,11 +190,13 @@ class Lattices:
             if len(nodes) and not (reached.min() > 1e-280 and reached.max() < 1e280):
                 self._log_sums(weight, nodes, level, degree, origin, n)
             else:
-                self.p = edge * back[self.to] / back[origin]
+                edge *= back[self.to]
+                edge /= back[origin]
+                self.p = edge
         self.origin = origin
-        running = np.cumsum(self.p)
-        before = np.concatenate([[0.0], running])[self.first[:-1]]
-        self.cum = running - np.repeat(before, degree)
+        self.cum = np.cumsum(self.p)
+        before = np.concatenate([[0.0], self.cum])[self.first[:-1]]
+        self.cum -= np.repeat(before, degree)
         self.single = np.repeat(degree == 1, degree)
         ends = np.zeros(n, bool)
         ends[self.end] = True
