@@ -35,7 +35,7 @@ from .common import numbering, slices
 MODEL_PATH = "/opt/tokenizers/piece_bpe_32k.model"
 SAMPLES = 2
 #: Bytes of text whose lattices are built together.
-SLICE = 1_200_000
+SLICE = 1_800_000
 #: Nats a byte that keep the sums over a unit's segmentations near 1.
 GAIN = 2.0
 BLANK = "▁"
@@ -193,14 +193,12 @@ class Lattices:
                 edge *= back[self.to]
                 edge /= back[origin]
                 self.p = edge
-        self.origin = origin
         self.cum = np.cumsum(self.p)
         before = np.concatenate([[0.0], self.cum])[self.first[:-1]]
         self.cum -= np.repeat(before, degree)
         self.single = np.repeat(degree == 1, degree)
-        ends = np.zeros(n, bool)
-        ends[self.end] = True
-        self.closing = ends[self.to]
+        self.is_end = np.zeros(n, bool)
+        self.is_end[self.end] = True
 
     def _log_sums(self, weight: np.ndarray, nodes: np.ndarray, level: np.ndarray, degree: np.ndarray, origin: np.ndarray, n: int) -> None:
         edge = weight[self.piece]
@@ -251,10 +249,9 @@ class Lattices:
         return out, count
 
 
-def _truncated(mass: np.ndarray, bound: float, u: np.ndarray) -> np.ndarray:
-    """Gumbels at log-mass ``mass`` that stay under ``bound``."""
-    with np.errstate(over="ignore", divide="ignore"):
-        return -np.logaddexp(-bound, np.log(-np.log(u)) - mass)
+def _truncated(g: float, bound: float) -> float:
+    """A Gumbel value moved under ``bound``: the value of a maximum given that another one was ``bound``."""
+    return float(-np.logaddexp(-bound, -g))
 
 
 class _Search:
@@ -278,7 +275,8 @@ class _Search:
         with np.errstate(divide="ignore"):
             mass = before[:-1] + np.where(lat.single[edges] | (used >= 1 - 1e-15), -np.inf, np.log1p(-np.minimum(used, 1.0)))
         seed = np.full(len(edges), (self.seed + 0xA5A5 * (len(self.paths) + 1)) & 0xFFFFFFFFFFFFFFFF, np.uint64)
-        region = _truncated(mass, value, _uniform(seed, np.arange(len(edges)) + (1 << 40)))
+        # untruncated; the truncation keeps their order and is done for the largest only
+        region = mass - np.log(-np.log(_uniform(seed, np.arange(len(edges)) + (1 << 40))))
         region[:parted] = -np.inf  # those lie beside the path it parted from
         self.paths.append({"edges": edges, "value": value, "log_p": float(before[-1]), "region": region, "shut": {parted: shut} if shut else {}})
 
@@ -287,8 +285,9 @@ class _Search:
         for i, p in enumerate(self.paths):
             if len(p["region"]):
                 t = int(p["region"].argmax())
-                if p["region"][t] > value:
-                    value, path, step = float(p["region"][t]), i, t
+                g = float(p["region"][t])
+                if g > -np.inf and (v := _truncated(g, p["value"])) > value:
+                    value, path, step = v, i, t
         return value, path, step
 
 
@@ -336,14 +335,14 @@ def sample(texts: list[str | None], keys: list[str], trie: Trie, vocabulary: Voc
             p = s.paths[path]
             edge = int(p["edges"][step])
             shut = [*p["shut"].get(step, []), edge]
-            node = int(lat.origin[edge])
+            node = int(np.searchsorted(lat.first, np.int32(edge), side="right")) - 1
             open_ = [e for e in range(int(lat.first[node]), int(lat.first[node + 1])) if e not in shut]
             chance = lat.p[open_]
             u = _uniform(np.array([s.seed], np.uint64), (1 << 42) + draw)[0] * chance.sum()
             pick = open_[min(int(np.searchsorted(np.cumsum(chance), u, side="right")), len(open_) - 1)]
             p["region"][step] = -np.inf  # what is left of it goes with the new path
             # the unit in which it parts: as many units end before this step
-            unit = int(np.count_nonzero(lat.closing[p["edges"][:step]]))
+            unit = int(np.count_nonzero(lat.is_end[lat.to[p["edges"][:step]]]))
             to = int(lat.to[pick])
             jobs.append((row, unit, to))
             plans.append((s, p["edges"][:step], pick, value, step, shut))
