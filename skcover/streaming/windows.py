@@ -14,6 +14,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..functions.geometry import distance
 from ..operators.nearest import terms
@@ -55,8 +56,12 @@ def run_to_end(df: DataFrame, mode: str = "append") -> DataFrame:
 
     q = df.writeStream.foreachBatch(keep).outputMode(mode).option("checkpointLocation", f"{place}/state").trigger(availableNow=True).start()
     q.awaitTermination()
-    schema = df.schema.add("batch", "int")
-    return spark.read.schema(schema).parquet(f"{place}/out")
+    return spark.read.schema(T.StructType([*df.schema.fields, T.StructField("batch", T.IntegerType())])).parquet(f"{place}/out")
+
+
+def _named(df: DataFrame) -> DataFrame:
+    """Window starts as text, which reads the same in every engine."""
+    return df.withColumn("start", F.date_format("start", "yyyy-MM-dd HH:mm:ss"))
 
 
 def _hits(objects: DataFrame, queries: DataFrame) -> DataFrame:
@@ -75,14 +80,14 @@ def nearest_per_window(objects: DataFrame, queries: DataFrame, length: str, slid
 
 def tumbling_nn(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Nearest holders per hour; the last hour stays open until later events close it, so only closed hours appear."""
-    return run_to_end(nearest_per_window(events(spark, sf_dir).withWatermark("ts", LATE), standing(spark), "1 hour"))
+    return _named(run_to_end(nearest_per_window(events(spark, sf_dir).withWatermark("ts", LATE), standing(spark), "1 hour")))
 
 
 def sliding_approx(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Cost of the nearest sets in two-hour windows every hour (a bound for every better set)."""
     near = _hits(events(spark, sf_dir).withWatermark("ts", LATE), standing(spark)).groupBy(F.window("ts", "2 hours", "1 hour").alias("w"), "query_id", "bit").agg(F.min(F.struct("d", "object_id", "x", "y")).alias("n"))
     parts = run_to_end(near.select(F.col("w.start").alias("start"), "query_id", "bit", "n.*"))
-    return union_costs(parts)
+    return _named(union_costs(parts))
 
 
 def union_costs(parts: DataFrame) -> DataFrame:
@@ -95,14 +100,14 @@ def session_objects(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Objects and different keywords of each user's sessions (a pause of ten minutes ends one)."""
     df = events(spark, sf_dir).withWatermark("ts", LATE).withColumn("user", F.element_at("kw", -1))
     out = df.groupBy(F.session_window("ts", "10 minutes").alias("w"), "user").agg(F.count("*").alias("n"), F.min("object_id").alias("first_object"))
-    return run_to_end(out.select(F.col("w.start").alias("start"), "user", "n", "first_object"))
+    return _named(run_to_end(out.select(F.col("w.start").alias("start"), "user", "n", "first_object")))
 
 
 def late_data(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Objects per half hour and type under a watermark; rows later than it are dropped by the engine."""
     df = events(spark, sf_dir).withWatermark("ts", LATE)
     out = df.groupBy(F.window("ts", "30 minutes").alias("w"), F.element_at("kw", 1).alias("kind")).agg(F.count("*").alias("n"))
-    return run_to_end(out.select(F.col("w.start").alias("start"), "kind", "n"))
+    return _named(run_to_end(out.select(F.col("w.start").alias("start"), "kind", "n")))
 
 
 def nearest_so_far(hits: DataFrame) -> DataFrame:
@@ -151,6 +156,19 @@ hits AS (SELECT query_id, bit, object_id, x, y, ts, sqrt((x - qx) * (x - qx) + (
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "stream_tumbling_nn": tumbling_nn, "stream_sliding_approx": sliding_approx, "stream_session_objects": session_objects, "stream_late_data": late_data, "stream_stateful_nn": stateful_nn,
 }
+_OPEN = "(SELECT max(ts) - INTERVAL 10 MINUTE FROM objects)"  # windows that end later were not closed
+_TEXT = "strftime({}, '%Y-%m-%d %H:%M:%S') AS start"
 ORACLES = {
-    "stream_stateful_nn": f"WITH {_HITS} SELECT query_id::BIGINT AS query_id, bit::INTEGER AS bit, object_id, round(d, 6) AS d FROM (SELECT *, row_number() OVER (PARTITION BY query_id, bit ORDER BY d, object_id) AS place FROM hits) WHERE place = 1"
+    "stream_stateful_nn": f"WITH {_HITS} SELECT query_id::BIGINT AS query_id, bit::INTEGER AS bit, object_id, round(d, 6) AS d FROM (SELECT *, row_number() OVER (PARTITION BY query_id, bit ORDER BY d, object_id) AS place FROM hits) WHERE place = 1",
+    "stream_tumbling_nn": f"""WITH {_HITS}, placed AS (SELECT date_trunc('hour', ts) AS w, *, row_number() OVER (PARTITION BY date_trunc('hour', ts), query_id, bit ORDER BY d, object_id) AS place FROM hits)
+SELECT {_TEXT.format("w")}, query_id::BIGINT AS query_id, bit::INTEGER AS bit, object_id, round(d, 6) AS d FROM placed WHERE place = 1 AND w + INTERVAL 1 HOUR <= {_OPEN}""",
+    "stream_sliding_approx": f"""WITH {_HITS}, spread AS (SELECT date_trunc('hour', ts) - o * INTERVAL 1 HOUR AS w, h.* FROM hits h, range(2) t(o)),
+placed AS (SELECT *, row_number() OVER (PARTITION BY w, query_id, bit ORDER BY d, object_id) AS place FROM spread WHERE w + INTERVAL 2 HOUR <= {_OPEN}),
+pairs AS (SELECT a.w, a.query_id, max(a.d) AS far, max(sqrt((a.x - b.x) * (a.x - b.x) + (a.y - b.y) * (a.y - b.y))) AS span, count(DISTINCT a.bit) AS found
+  FROM placed a JOIN placed b ON a.w = b.w AND a.query_id = b.query_id AND a.place = 1 AND b.place = 1 GROUP BY a.w, a.query_id)
+SELECT {_TEXT.format("w")}, query_id::BIGINT AS query_id, round(far + span, 6) AS cost FROM pairs WHERE found = 2""",
+    "stream_session_objects": f"""WITH {_HITS}, steps AS (SELECT object_id, kw[-1] AS usr, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY kw[-1] ORDER BY ts) <= INTERVAL 10 MINUTE THEN 0 ELSE 1 END AS fresh FROM objects),
+marked AS (SELECT *, sum(fresh) OVER (PARTITION BY usr ORDER BY ts ROWS UNBOUNDED PRECEDING) AS session FROM steps)
+SELECT {_TEXT.format("min(ts)")}, usr AS "user", count(*) AS n, min(object_id) AS first_object FROM marked GROUP BY usr, session HAVING max(ts) + INTERVAL 10 MINUTE <= {_OPEN}""",
+    "stream_late_data": f"""WITH {_HITS} SELECT {_TEXT.format("w")}, kind, count(*) AS n FROM (SELECT time_bucket(INTERVAL 30 MINUTE, ts) AS w, kw[1] AS kind FROM objects) WHERE w + INTERVAL 30 MINUTE <= {_OPEN} GROUP BY w, kind""",
 }
