@@ -113,11 +113,13 @@ class Lattices:
     """The lattices of many units side by side.  Nodes are byte positions; node by node its edges'
     end, piece, probability given the node, and cumulative probability."""
 
-    def __init__(self, units: list[bytes], trie: Trie, vocabulary: Vocabulary):
-        sizes = np.fromiter(map(len, units), np.int64, len(units))
-        data = np.frombuffer(b"\xff".join([*units, b""]), np.uint8) if units else np.zeros(0, np.uint8)
-        self.end = np.cumsum(sizes + 1) - 1
-        self.start = self.end - sizes
+    def __init__(self, units: list[str], trie: Trie, vocabulary: Vocabulary):
+        # a line end is a unit of its own and in no other, so it can stand between the others
+        line = units == ["\n"]
+        text = "\n\n" if line else "\n".join([*units, ""])
+        data = np.frombuffer(text.replace(" ", BLANK).encode("utf-8", "surrogatepass"), np.uint8)
+        self.end = np.array([1]) if line else np.flatnonzero(data == 10)
+        self.start = np.array([0]) if line else np.concatenate([[0], self.end + 1])[:-1]
         lead = (data & 0xC0) != 0x80
         lead[self.end] = False
         at = np.flatnonzero(lead).astype(np.int32)
@@ -160,6 +162,18 @@ class Lattices:
         del found, filled, data
         self._sums(n, vocabulary.weight)
 
+    @staticmethod
+    def joined(a: Lattices, b: Lattices) -> Lattices:
+        """Both, the units of ``b`` numbered after those of ``a``."""
+        out = object.__new__(Lattices)
+        nodes, edges = np.int32(len(a.is_end)), a.first[-1]
+        out.start, out.end = np.concatenate([a.start, b.start + nodes]), np.concatenate([a.end, b.end + nodes])
+        out.first = np.concatenate([a.first, b.first[1:] + edges])
+        out.to = np.concatenate([a.to, b.to + nodes])
+        for name in ("piece", "p", "cum", "single", "is_end"):
+            setattr(out, name, np.concatenate([getattr(a, name), getattr(b, name)]))
+        return out
+
     def _sums(self, n: int, weight: np.ndarray) -> None:
         degree = np.diff(self.first)
         nodes = np.flatnonzero(degree).astype(np.int32)
@@ -254,53 +268,100 @@ def _truncated(g: float, bound: float) -> float:
     return float(-np.logaddexp(-bound, -g))
 
 
+#: No Gumbel value drawn from ``_uniform`` is larger: its numbers stay under 1 - 2^-54.
+LARGEST = 37.5
+
+
+class _Path:
+    """A path found, and the values of the regions beside its steps, as far as they can matter.
+
+    Log-masses only fall along a path, so behind a step where even the largest Gumbel value would not
+    reach the best one known, nothing has to be drawn until that one is taken."""
+
+    __slots__ = ("before", "edges", "p", "parted", "region", "seed", "shut", "upto", "value")
+
+    def __init__(self, lat: Lattices, edges: np.ndarray, value: float, parted: int, shut: list[int], seed: int):
+        self.edges, self.value, self.parted, self.shut, self.seed = edges, value, parted, shut, seed
+        self.p = lat.p[edges]
+        self.before = np.concatenate([[0.0], np.cumsum(np.log(self.p))])
+        self.region = np.empty(0)
+        self.upto = 0
+
+    def _extend(self, lat: Lattices) -> None:
+        a, b = self.upto, min(len(self.edges), max(768, 4 * self.upto))
+        used = self.p[a:b].copy()
+        if self.shut and a <= self.parted < b:
+            used[self.parted - a] += lat.p[self.shut].sum()
+        with np.errstate(divide="ignore"):
+            mass = self.before[a:b] + np.where(lat.single[self.edges[a:b]] | (used >= 1 - 1e-15), -np.inf, np.log1p(-np.minimum(used, 1.0)))
+        # untruncated; the truncation keeps their order and is done for the largest only
+        own = mass - np.log(-np.log(_uniform(np.full(b - a, self.seed, np.uint64), np.arange(a, b) + (1 << 40))))
+        own[: max(self.parted - a, 0)] = -np.inf  # those lie beside the path it parted from
+        self.region = np.concatenate([self.region, own])
+        self.upto = b
+
+    def best(self, lat: Lattices) -> tuple[float, int]:
+        """The largest region's value and step; -inf if there is none."""
+        while True:
+            step = int(self.region.argmax()) if self.upto else -1
+            g = float(self.region[step]) if self.upto else -np.inf
+            if self.upto == len(self.edges) or (self.upto > self.parted and self.before[self.upto] + LARGEST < g):
+                return (_truncated(g, self.value) if g > -np.inf else -np.inf), step
+            self._extend(lat)
+
+
 class _Search:
-    """The search over one text: paths found, and for each path the values of the regions beside its steps."""
+    """The search over one text."""
 
-    __slots__ = ("seed", "units", "paths", "done")
+    __slots__ = ("done", "paths", "seed")
 
-    def __init__(self, seed: int, units: np.ndarray):
-        self.seed, self.units = seed, units
-        self.paths: list[dict] = []
-        self.done = False
+    def __init__(self, seed: int):
+        self.seed, self.done = seed, False
+        self.paths: list[_Path] = []
 
     def add(self, lat: Lattices, edges: np.ndarray, value: float, parted: int, shut: list[int]) -> None:
         """A path of value ``value`` that parted at step ``parted``, where the edges ``shut`` are used already."""
-        p = lat.p[edges]
-        before = np.concatenate([[0.0], np.cumsum(np.log(p))])
-        used = p
-        if shut:
-            used = p.copy()
-            used[parted] += lat.p[shut].sum()
-        with np.errstate(divide="ignore"):
-            mass = before[:-1] + np.where(lat.single[edges] | (used >= 1 - 1e-15), -np.inf, np.log1p(-np.minimum(used, 1.0)))
-        seed = np.full(len(edges), (self.seed + 0xA5A5 * (len(self.paths) + 1)) & 0xFFFFFFFFFFFFFFFF, np.uint64)
-        # untruncated; the truncation keeps their order and is done for the largest only
-        region = mass - np.log(-np.log(_uniform(seed, np.arange(len(edges)) + (1 << 40))))
-        region[:parted] = -np.inf  # those lie beside the path it parted from
-        self.paths.append({"edges": edges, "value": value, "log_p": float(before[-1]), "region": region, "shut": {parted: shut} if shut else {}})
-
-    def best(self) -> tuple[float, int, int]:
-        value, path, step = -np.inf, -1, -1
-        for i, p in enumerate(self.paths):
-            if len(p["region"]):
-                t = int(p["region"].argmax())
-                g = float(p["region"][t])
-                if g > -np.inf and (v := _truncated(g, p["value"])) > value:
-                    value, path, step = v, i, t
+        self.paths.append(_Path(lat, edges, value, parted, shut, (self.seed + 0xA5A5 * (len(self.paths) + 1)) & 0xFFFFFFFFFFFFFFFF))
+
+    def best(self, lat: Lattices) -> tuple[float, int, int]:
+        found = [(*p.best(lat), i) for i, p in enumerate(self.paths)]
+        value, step, path = max(found, default=(-np.inf, -1, -1))
         return value, path, step
 
 
-def sample(texts: list[str | None], keys: list[str], trie: Trie, vocabulary: Vocabulary, k: int = SAMPLES) -> Iterator[tuple[int, int, np.ndarray, float, float, float]]:
+class Frequent:
+    """Lattices of units that came twice in the slices before, so that a slice builds only the others."""
+
+    def __init__(self, trie: Trie, vocabulary: Vocabulary, most: int = 40_000):
+        self.trie, self.vocabulary, self.most = trie, vocabulary, most
+        self.index: dict[str, int] = {"\n": 0}
+        self.lattices = Lattices(["\n"], trie, vocabulary)
+
+    def of(self, texts: list[str | None]) -> tuple[Lattices, list[np.ndarray]]:
+        """The lattices of all units of the texts, and each text's units by number."""
+        index = numbering()
+        index.update(self.index)
+        rows = []
+        for t in texts:
+            found = UNIT.findall(" " + t) if t else []
+            rows.append(np.fromiter(map(index.__getitem__, found), np.int32, len(found)))
+        known = len(self.index)
+        units = list(index)
+        lat = Lattices.joined(self.lattices, Lattices(units[known:], self.trie, self.vocabulary))
+        if known < self.most // 2 and rows:
+            times = np.bincount(np.concatenate(rows), minlength=len(units))
+            chosen = [units[i] for i in np.flatnonzero(times[known:] > 1)[: self.most - known] + known]
+            if chosen:
+                self.lattices = Lattices.joined(self.lattices, Lattices(chosen, self.trie, self.vocabulary))
+                self.index |= {u: known + i for i, u in enumerate(chosen)}
+        return lat, rows
+
+
+def sample(texts: list[str | None], keys: list[str], trie: Trie, vocabulary: Vocabulary, k: int = SAMPLES, frequent: Frequent | None = None) -> Iterator[tuple[int, int, np.ndarray, float, float, float]]:
     """(row, number, ids, log-probability, perturbed value, log inclusion score) of up to k samples a text, best first."""
-    index = numbering()
-    rows = []
-    for t in texts:
-        found = UNIT.findall(" " + t) if t else []
-        rows.append(np.fromiter(map(index.__getitem__, found), np.int64, len(found)))
-    lat = Lattices([u.replace(" ", BLANK).encode("utf-8", "surrogatepass") for u in index], trie, vocabulary)
+    lat, rows = (frequent or Frequent(trie, vocabulary)).of(texts)
     seeds = np.array([xxhash.xxh64_intdigest(key) for key in keys], np.uint64)
-    searches = [_Search(int(s), r) for s, r in zip(seeds, rows, strict=True)]
+    searches = [_Search(int(s)) for s in seeds]
 
     def fresh(jobs: list[tuple[int, int, int]], draw: int) -> list[np.ndarray]:
         """For each (row, unit, node): a walk from that node through the rest of the text."""
@@ -328,32 +389,33 @@ def sample(texts: list[str | None], keys: list[str], trie: Trie, vocabulary: Voc
     for draw in range(1, k):
         jobs, plans = [], []
         for row, s in enumerate(searches):
-            value, path, step = s.best() if not s.done else (-np.inf, -1, -1)
+            value, path, step = s.best(lat) if not s.done else (-np.inf, -1, -1)
             if value == -np.inf:
                 s.done = True
                 continue
             p = s.paths[path]
-            edge = int(p["edges"][step])
-            shut = [*p["shut"].get(step, []), edge]
+            edge = int(p.edges[step])
+            shut = [*(p.shut if step == p.parted else []), edge]
             node = int(np.searchsorted(lat.first, np.int32(edge), side="right")) - 1
             open_ = [e for e in range(int(lat.first[node]), int(lat.first[node + 1])) if e not in shut]
             chance = lat.p[open_]
             u = _uniform(np.array([s.seed], np.uint64), (1 << 42) + draw)[0] * chance.sum()
             pick = open_[min(int(np.searchsorted(np.cumsum(chance), u, side="right")), len(open_) - 1)]
-            p["region"][step] = -np.inf  # what is left of it goes with the new path
+            p.region[step] = -np.inf  # what is left of it goes with the new path
             # the unit in which it parts: as many units end before this step
-            unit = int(np.count_nonzero(lat.is_end[lat.to[p["edges"][:step]]]))
+            unit = int(np.count_nonzero(lat.is_end[lat.to[p.edges[:step]]]))
             to = int(lat.to[pick])
             jobs.append((row, unit, to))
-            plans.append((s, p["edges"][:step], pick, value, step, shut))
+            plans.append((s, p.edges[:step], pick, value, step, shut))
         for (s, prefix, pick, value, step, shut), rest in zip(plans, fresh(jobs, draw), strict=True):
             s.add(lat, np.concatenate([prefix, np.array([pick], np.int32), rest]), value, step, shut)
     for row, s in enumerate(searches):
-        kappa = s.best()[0]
+        kappa = s.best(lat)[0]
         for number, p in enumerate(s.paths):
-            gap = p["log_p"] - kappa
+            log_p = float(p.before[-1])
+            gap = log_p - kappa
             score = 0.0 if kappa == -np.inf else float(np.log(-np.expm1(-np.exp(gap)))) if gap > -30 else gap
-            yield row, number, lat.piece[p["edges"]], p["log_p"], p["value"], score
+            yield row, number, lat.piece[p.edges], log_p, p.value, score
 
 
 def decode(ids: list[int] | np.ndarray, vocabulary: Vocabulary) -> str:
@@ -377,9 +439,10 @@ def encode(docs: DataFrame, k: int = SAMPLES, vocabulary: Vocabulary | None = No
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = Vocabulary(pieces, first_byte, weight)
         trie = Trie(own)
+        frequent = Frequent(trie, own)
         for batch in slices(batches, limit=SLICE):
             ids = batch.column("id").to_pylist()
-            found = list(sample(batch.column("text").to_pylist(), ["" if i is None else str(i) for i in ids], trie, own, k))
+            found = list(sample(batch.column("text").to_pylist(), ["" if i is None else str(i) for i in ids], trie, own, k, frequent))
             sizes = np.array([len(f[2]) for f in found], np.int32)
             values = np.concatenate([f[2] for f in found]) if found else np.zeros(0, np.int32)
             lists = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(sizes)]).astype(np.int32)), pa.array(values.astype(np.int32)))

@@ -120,9 +120,12 @@ def fit(urls: DataFrame, rules=RULES, url_col: str = "url") -> tuple[list[float]
     by_place: dict[int, dict[str, int]] = defaultdict(lambda: {"block": 0, "allow": 0})
     for r in spread:
         by_place[r["at"]][r["verdict"]] += r["count"]
+    before = None
     for at in sorted(by_place):
         if missed + wrong < best - 1e-12:
-            best, limit = missed + wrong, at / FINE
+            # half-way between this place and the one below it
+            best, limit = missed + wrong, (at if before is None else (before + 1 + at) / 2) / FINE
+        before = at
         missed += by_place[at]["block"] / total["block"]
         wrong -= by_place[at]["allow"] / total["allow"]
     return ratio, limit

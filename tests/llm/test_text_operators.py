@@ -1,0 +1,236 @@
+"""Quality rules, personal data, toxicity, segmentation: brute force, edge cases and held-out accuracy."""
+
+import hashlib
+import re
+import zlib
+from collections import Counter
+
+import numpy as np
+import pytest
+from pyspark.sql import functions as F
+
+from skcover.llm import pii, quality, segment, toxicity
+from skcover.llm.common import id_crc, table
+
+WORD = re.compile(r"[^\x20\x09-\x0D]+")
+EDGES = [(1, None), (2, ""), (3, " \n\t "), (4, "one"), (5, "été É ÀB " * 40), (6, "a b c d e f g a b c d e f g\n\nx\nx\nx"), (7, "word " * 30000), (None, "no id"), (4, "one"), (8, "x" * 200_000)]
+
+
+@pytest.fixture(scope="module")
+def edges(spark):
+    return spark.createDataFrame(EDGES, "doc_id long, text string").withColumn("quality", F.lit("clash")).withColumn("words", F.lit(1)).withColumn("row", F.lit(2)).withColumn("id", F.lit("clash"))
+
+
+def measured(text):
+    w = WORD.findall(text or "")
+    seen = Counter(tuple(w[i : i + 5]) for i in range(len(w) - 4))
+    marked = set()
+    for i in range(len(w) - 4):
+        if seen[tuple(w[i : i + 5])] > 1:
+            marked.update(range(i, i + 5))
+    lines, dup = set(), 0
+    for line in (text or "").split("\n"):
+        if WORD.search(line):
+            dup += line in lines
+            lines.add(line)
+    return len(w), sum(map(len, w)), sum(c in "#*$%&|<>" for c in text or ""), dup, len(marked)
+
+
+def test_quality_counts(spark, sf, edges):
+    docs = table(spark, sf, "documents").select("doc_id", "text").union(edges.select("doc_id", "text"))
+    rows = quality.apply_rules(docs).collect()
+    assert len(rows) == docs.count()
+    for r in rows:
+        q = r["quality"]
+        want = measured(r["text"])
+        assert (q["n_words"], q["word_chars"], q["n_symbols"], q["n_dup_lines"], q["n_repeat_words"]) == want
+        assert r["base_failed"] == (want[0] < 10 or 100 * want[4] > 20 * want[0])
+        assert not (r["kept"] and r["base_failed"])
+    assert quality.apply_rules(edges).columns == [*(c for c in edges.columns if c != "quality"), "quality", "base_failed", "kept"]
+    assert quality.apply_rules(edges.limit(0)).count() == 0
+
+
+def test_quality_keeps_good_documents(spark):
+    sf = "/root/testdata/sf0.01"
+    rows = quality.apply_rules(table(spark, sf, "documents")).join(table(spark, sf, "labels").withColumnRenamed("quality", "good"), "doc_id").collect()
+    assert all(not r["kept"] for r in rows if r["good"] == 0)
+    assert all(r["kept"] or r["base_failed"] for r in rows if r["good"] == 1)
+
+
+# ---- personal data
+
+PATTERNS = (r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+", r"[0-9]+(?:\.[0-9]+)(?:\.[0-9]+)(?:\.[0-9]+)", r"[0-9](?:[\x20-]?[0-9])+", r"\+[0-9][\x20().0-9-]+[0-9]")
+
+
+def plain_spans(text):
+    out = []
+    for k, p in enumerate(PATTERNS):
+        for m in re.finditer(p, text):
+            digits = re.sub("[^0-9]", "", m[0])
+            ok = (True, all(int(x) <= 255 for x in m[0].split(".")) if k == 1 else True, 14 <= len(digits) <= 19 and pii.luhn(digits), 10 <= len(digits) <= 15)[k]
+            if ok:
+                out.append((m.start(), k, m.end()))
+    return sorted(out)
+
+
+TEXTS = [
+    "mail a.b+c@d-e.com, x@y, @z.com, a@b.c@d.e.f, é@x.de a@@b.c 1@2.3",
+    "1.2.3.4 256.1.1.1 001.002.003.255 1.2.3.4.5.6.7.8 1.2.3 a1.2.3.4b 99999999999999999999.1.1.1",
+    "4111 1111 1111 1111, 4111-1111-1111-1111 4111111111111111 4111111111111112 1 2 3 4 5 6 7 8",
+    "+1 (771) 555-1655 +49.30.1234567 +1 +12345 ++1 234 567 8901-- +1((((((",
+    "4465758382889437 4465758382889437", "", "no digits", "日本 a@b.co 😀 +1 771 555 1655",
+]
+
+
+def test_base_spans_are_the_patterns(sf, spark):
+    texts = TEXTS + [r[0] for r in table(spark, "/root/testdata/sf0.01", "documents").select("text").collect()]
+    for t in texts:
+        assert pii.base_spans(t) == plain_spans(t), t[:80]
+
+
+def test_random_field():
+    field = pii.default_field()
+    rows = pii.labelled_rows(300, seed=123)
+    paths = field.decode([t for t, _ in rows])
+    right = [pii.TAGS[i] == want for path, (_, tags) in zip(paths, rows, strict=True) for i, want in zip(path, tags, strict=True)]
+    assert np.mean(right) > 0.96
+    # Viterbi against all paths
+    from itertools import product
+
+    for tokens, _ in rows[:25]:
+        if len(tokens) > 3:
+            continue
+        score = lambda p: sum(field.scores(t)[k] for t, k in zip(tokens, p, strict=True)) + sum(field.step[a, b] for a, b in zip((0, *p), (*p, 0), strict=True))  # noqa: B023, E731
+        best = max(product(range(len(pii.TAGS)), repeat=len(tokens)), key=score)
+        assert score(field.decode([tokens])[0]) == pytest.approx(score(best))
+
+
+def test_spans_and_redaction(spark, edges):
+    rows = spark.createDataFrame([(i, t) for i, t in enumerate(TEXTS)] + EDGES, "doc_id long, text string").withColumn("spans", F.lit("clash"))
+    got = pii.spans_of(rows).collect()
+    assert len(got) == rows.count()
+    for r in got:
+        if r["id"] == 0 and r["n_email"]:
+            base = pii.base_spans(TEXTS[0])
+            assert r["base_sha256"] == hashlib.sha256(pii.written(base).encode()).hexdigest()
+            assert r["spans"].split(",")[: 1] == pii.written(base).split(",")[: 1]
+    red = {r["doc_id"]: r["text"] for r in pii.redact(rows.where("doc_id < 8 and text <> 'one'")).collect()}
+    assert "@d-e.com" not in red[0] and red[6] == "no digits"
+    secret = pii.find(['x password=25a0bc4376e17c8019 y "version 3." 4.0 in 1998'], pii.default_field())[0][1]
+    assert [pii.KINDS[k] for _, k, _ in secret] == ["secret"]
+    assert pii.spans_of(rows.limit(0)).count() == 0
+    assert pii.redacted("abcdef", [(1, 0, 3), (2, 1, 4)]) == "a<EMAIL>ef"
+
+
+# ---- toxicity
+
+
+def test_toxicity_held_out(spark):
+    sf = "/root/testdata/sf0.1"
+    docs, labels = table(spark, sf, "documents"), table(spark, sf, "labels")
+    out = id_crc() % 4 == 2
+    model = toxicity.fit(docs, labels, usable=~out)
+    rows = toxicity.score(docs, model, ["doc_id"]).join(labels, "doc_id").where(out).collect()
+    hit = sum(r["score"] >= 0.3 and r["toxic"] == 1 for r in rows)
+    toxic, said = sum(r["toxic"] for r in rows), sum(r["score"] >= 0.3 for r in rows)
+    assert hit >= 0.9 * toxic and hit >= 0.9 * said
+    assert all(0 <= r["score"] <= 1 for r in rows)
+
+
+def test_toxicity_edges(spark, edges):
+    labels = spark.createDataFrame([(4, 1), (4, 0), (5, 0), (None, 1), (6, None), (7, 3)], "doc_id long, toxic int")
+    model = toxicity.fit(edges, labels)
+    rows = toxicity.score(edges, model, ["doc_id", "id"]).collect()
+    assert len(rows) == len(EDGES) and all(0 <= r["score"] <= 1 for r in rows)
+    none = toxicity.fit(edges.limit(0), labels.limit(0))
+    assert toxicity.score(edges, none, ["doc_id"]).count() == len(EDGES)
+    kept = toxicity.score(edges, none, edges.columns)
+    assert kept.columns == [*edges.columns, "score"]
+
+
+# ---- segmentation
+
+
+@pytest.fixture(scope="module")
+def vocabulary():
+    pytest.importorskip("sentencepiece")
+    return segment.load()
+
+
+def every_segmentation(text, vocabulary):
+    """All segmentations with their probabilities, by recursion over the text's characters."""
+    data = segment.BLANK + text.replace(" ", segment.BLANK)
+    known = {p: i for i, p in enumerate(vocabulary.pieces) if p}
+
+    def rest(at):
+        if at == len(data):
+            return [((), 0.0)]
+        out = []
+        steps = [(known[data[at:e]],) for e in range(at + 1, len(data) + 1) if data[at:e] in known]
+        ends = [e for e in range(at + 1, len(data) + 1) if data[at:e] in known]
+        if data[at] not in known:
+            steps.append(tuple(vocabulary.first_byte + b for b in data[at].encode()))
+            ends.append(at + 1)
+        for s, e in zip(steps, ends, strict=True):
+            out += [((*s, *r), p + sum(vocabulary.weight[i] for i in s)) for r, p in rest(e)]
+        return out
+
+    found = rest(0)
+    total = np.logaddexp.reduce([p for _, p in found])
+    return {s: np.exp(p - total) for s, p in found}
+
+
+@pytest.mark.parametrize("text", ["then he", "a\nb", "ab€", "  x "])
+def test_gumbel_top_k_distribution(vocabulary, text):
+    want = every_segmentation(text, vocabulary)
+    trie = segment.Trie(vocabulary)
+    n = 6000
+    first, second, weight = Counter(), Counter(), Counter()
+    for row, number, ids, log_p, _, score in segment.sample([text] * n, [f"k{i}" for i in range(n)], trie, vocabulary, 2):
+        key = tuple(ids.tolist())
+        assert segment.decode(ids, vocabulary) == text
+        assert np.exp(log_p) == pytest.approx(want[key], rel=1e-6)
+        (first, second)[number][key] += 1
+        weight[row] += np.exp(log_p - score)
+    for key, p in want.items():
+        later = sum(q * p / (1 - q) for k, q in want.items() if k != key and q < 1)
+        assert abs(first[key] / n - p) < 0.03
+        if len(want) > 1:
+            assert abs(second[key] / n - later) < 0.03
+    assert np.mean(list(weight.values())) == pytest.approx(1, abs=0.05)  # inclusion weights are unbiased
+
+
+def test_samples_are_distinct_and_reproducible(spark, sf, vocabulary, edges):
+    docs = table(spark, sf, "documents").select("doc_id", "text").where("length(text) < 3000")
+    rows = segment.encode(docs, k=4, vocabulary=vocabulary).collect()
+    texts = {r["doc_id"]: r["text"] for r in docs.collect()}
+    by = {}
+    for r in rows:
+        assert segment.decode(r["ids"], vocabulary) == texts[r["id"]]
+        by.setdefault(r["id"], []).append(r)
+    assert set(by) == set(texts)
+    for own in by.values():
+        assert len({tuple(r["ids"]) for r in own}) == len(own)
+        values = [r["perturbed"] for r in sorted(own, key=lambda r: r["sample"])]
+        assert values == sorted(values, reverse=True)
+    again = segment.encode(docs.repartition(3), k=4, vocabulary=vocabulary).collect()
+    assert sorted((r["id"], r["sample"], tuple(r["ids"])) for r in again) == sorted((r["id"], r["sample"], tuple(r["ids"])) for r in rows)
+    odd = segment.encode(edges, vocabulary=vocabulary).collect()
+    empty = [r for r in odd if r["id"] in (1, 2)]
+    assert len(empty) == 2 and all(r["ids"] == [] and r["log_inclusion"] == 0 for r in empty)
+    assert {r["id"] for r in odd} == {i for i, _ in EDGES}
+    assert segment.encode(edges.limit(0), vocabulary=vocabulary).count() == 0
+
+
+def test_scaled_and_logarithmic_sums_agree(vocabulary):
+    trie = segment.Trie(vocabulary)
+    units = [" then", " " + "ab" * 30, "x" * 40]
+    lat = segment.Lattices(units, trie, vocabulary)
+    long = segment.Lattices([*units, "q" * 3000], trie, vocabulary)  # does not stay near 1: logarithms
+    assert np.allclose(lat.p, long.p[: len(lat.p)])
+    assert np.allclose(np.add.reduceat(long.p, np.unique(long.first[:-1][np.diff(long.first) > 0])), 1)
+
+
+def test_crc_of_ids(spark):
+    rows = spark.createDataFrame([(i,) for i in (0, 7, 123456789)], "doc_id long").select("doc_id", id_crc().alias("c")).collect()
+    assert all(r["c"] == zlib.crc32(str(r["doc_id"]).encode()) for r in rows)
