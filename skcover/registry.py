@@ -203,7 +203,7 @@ JOIN (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY dq DESC, objec
 for _kind in KINDS:
     for _k in KS:
         add(f"owner_approx_{_kind}_k{_k}", lambda s, d, k=_k, c=_kind: costs(owner_approx(*catalog(s, d, k), c)), sql.owner_approx(sql.CATALOG, _k, _kind))
-        add(f"owner_exact_{_kind}_k{_k}", lambda s, d, k=_k, c=_kind: costs(owner_exact(*catalog(s, d, k), c)), sql.exact(sql.CATALOG, _k, _kind) if _k <= 9 else None)
+        add(f"owner_exact_{_kind}_k{_k}", lambda s, d, k=_k, c=_kind: costs(owner_exact(*catalog(s, d, k), c)), sql.exact(sql.CATALOG, _k, _kind) if (_k, _kind) != (15, "diameter") else None)
     _exact3 = sql.exact(sql.CATALOG, 3, _kind)
     for _name, _set in {"per_owner": {"strategy": "per_owner"}, "rounds": {"strategy": "rounds"}, "frames": {"strategy": "frames"}, "bisect": {"pair_search": "bisect"}, "incremental": {"prune": frozenset(PRUNINGS)}, "seed_approx": {"seed": "approx"}}.items():
         add(f"owner_exact_{_kind}_{_name}", lambda s, d, c=_kind, x=_set: costs(owner_exact(*catalog(s, d), c, **x)), _exact3)
