@@ -296,6 +296,20 @@ def _trim(text: str, kind: int, start: int, end: int) -> tuple[int, int] | None:
     return (start, end) if end > start else None
 
 
+def plausible(text: str, kind: int) -> bool:
+    """The least that a span of the field must be: digits of a card with their check sum, of a phone number, ..."""
+    digits = re.sub("[^0-9]", "", text)
+    if kind == 0:
+        return "@" in text[1:] and "." in text
+    if kind == 1:
+        return text.count(".") == 3 or text.count(":") >= 4
+    if kind == 2:
+        return 13 <= len(digits) <= 19 and luhn(digits)
+    if kind == 3:
+        return 7 <= len(digits) <= 15
+    return len(text) >= 8 and bool(digits) and len(digits) < len(text)
+
+
 def find(texts: list[str], field: Field) -> list[tuple[list[Span], list[Span]]]:
     """For each text: (spans of the fixed patterns, all spans), sorted by start, then kind."""
     base = [base_spans(t) if t else [] for t in texts]
@@ -317,7 +331,7 @@ def find(texts: list[str], field: Field) -> list[tuple[list[Span], list[Span]]]:
         for kind, a, b in found:
             if cut := _trim(texts[i], kind, a, b):
                 a, b = cut
-                if not any(s < b and a < e for s, _, e in base[i]):
+                if plausible(texts[i][a:b], kind) and not any(s < b and a < e for s, _, e in base[i]):
                     added[i].append((a, kind, b))
     return [(b, sorted(b + x)) for b, x in zip(base, added, strict=True)]
 

@@ -5,11 +5,11 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import katz, mixing, pii, quality, segment, simhash, toxicity, urlfilter, vectors, wrappers
+from . import katz, mixing, oracle, pii, quality, segment, simhash, toxicity, urlfilter, vectors, wrappers
 from .common import id_crc, table
 
 QUERIES = {}
-ORACLES = {}
+ORACLES = oracle.ORACLES
 
 
 def query(f):

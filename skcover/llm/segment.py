@@ -379,7 +379,7 @@ def sample(texts: list[str | None], keys: list[str], trie: Trie, vocabulary: Voc
         base = np.repeat(seeds[[j[0] for j in jobs]], lengths) if jobs else np.zeros(0, np.uint64)
         seed = _mix(base ^ (np.uint64(draw) << np.uint64(56)) ^ (place.astype(np.uint64) * _GOLD))
         edges, count = lat.walk(np.concatenate(nodes) if nodes else every, lat.end[every], seed)
-        cut_ = np.concatenate([[0], np.cumsum(count)])[np.concatenate([[0], np.cumsum(lengths)])]
+        cut_ = np.concatenate([[0], np.cumsum(count)])[np.concatenate([[0], np.cumsum(lengths, dtype=np.int64)])]
         return [edges[a:b] for a, b in zip(cut_[:-1].tolist(), cut_[1:].tolist(), strict=True)]
 
     first = fresh([(i, 0, -1) for i in range(len(rows))], 0)

@@ -7,7 +7,7 @@ from continuation counts of both, so a rare expression that neither class knows
 one that shares its stem with known toxic words still speaks.  An expression is scored by the
 difference of its two log-likelihoods over its length.  A text is scored by its strongest
 expressions and its own length-normalised difference, which a logistic curve turns into a
-probability; the curve is fitted on labelled rows that the counts have not seen.
+probability; the curve is fitted on labelled rows scored by counts that have not seen them.
 
 Fitting takes a bounded sample of labelled rows (``most_rows`` of each class, the smallest by md5 of
 their id) in one task.  Scoring covers whole texts of all rows.
@@ -140,15 +140,11 @@ def _p_shared(levels, grams: np.ndarray, level: int = 0) -> np.ndarray:
     return np.where(known, p, lower)
 
 
-def fit_model(texts: list[list[bytes]], toxic: list[int]) -> Model:
-    """Counts from the even rows, the logistic curve from the odd ones.  Without both classes, a model that says 0."""
-    even = [i for i in range(len(texts)) if i % 2 == 0]
-    sides = [_counts([texts[i] for i in even if toxic[i] == c]) for c in (1, 0)]
-    none = np.empty(0, np.int64)
+def _ratios(texts: list[list[bytes]], toxic: list[int]) -> Model | None:
+    """The two models' log-ratios; None without texts of both classes."""
+    sides = [_counts([t for t, y in zip(texts, toxic, strict=True) if y == c]) for c in (1, 0)]
     if not len(sides[0]) or not len(sides[1]):
-        share = (sum(toxic) + 0.5) / (len(toxic) + 1) if toxic else 0.0
-        z = np.log(share / (1 - share)) if 0 < share < 1 else -40.0
-        return Model(none, np.empty(0), none, np.empty(0), np.array([z] + [0.0] * FEATURES))
+        return None
     levels = _shared(np.concatenate(sides))
     grams = np.unique(np.concatenate(sides))
     histories = np.unique(grams // 256)
@@ -166,10 +162,22 @@ def fit_model(texts: list[list[bytes]], toxic: list[int]) -> Model:
         logs.append(np.log(np.where(known, p, lower)))
         i = np.minimum(np.searchsorted(h, histories), len(h) - 1)
         escapes.append(np.where(h[i] == histories, np.log(DISCOUNT * kinds[i] / total[i]), 0.0))
-    model = Model(grams, (logs[0] - logs[1]).astype(np.float32), histories, (escapes[0] - escapes[1]).astype(np.float32), np.zeros(FEATURES + 1))
-    odd = [i for i in range(len(texts)) if i % 2]
-    x = np.array([model.features(*model.words(texts[i])) for i in odd]).reshape(-1, FEATURES)
-    y = np.array([toxic[i] for i in odd], float)
+    return Model(grams, (logs[0] - logs[1]).astype(np.float32), histories, (escapes[0] - escapes[1]).astype(np.float32), np.zeros(FEATURES + 1))
+
+
+def fit_model(texts: list[list[bytes]], toxic: list[int]) -> Model:
+    """Counts from all rows; the logistic curve from the even rows scored by the odd ones' counts and the
+    reverse.  Where a half has not both classes, a constant: the share of toxic rows."""
+    none = np.empty(0, np.int64)
+    halves = [range(i, len(texts), 2) for i in (0, 1)]
+    models = [_ratios([texts[i] for i in h], [toxic[i] for i in h]) for h in halves]
+    if not all(models):
+        share = (sum(toxic) + 0.5) / (len(toxic) + 1) if toxic else 0.0
+        z = np.log(share / (1 - share)) if 0 < share < 1 else -40.0
+        return Model(none, np.empty(0), none, np.empty(0), np.array([z] + [0.0] * FEATURES))
+    x = np.array([m.features(*m.words(texts[i])) for m, h in zip(models, reversed(halves), strict=True) for i in h]).reshape(-1, FEATURES)
+    y = np.array([toxic[i] for h in reversed(halves) for i in h], float)
+    model = _ratios(texts, toxic)
     model.weights = _logistic(x, y)
     return model
 
