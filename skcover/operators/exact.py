@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 from ..functions.cost import pair_bound
 from ..functions.geometry import distance, loose
 from ..plans.planner import choose_strategy
-from ..plans.shared import everywhere, hold
+from ..plans.shared import everywhere, hold, settle
 from .approx import owner_approx
 from .baselines import cover_enumeration
 from .kernel import DEFAULT, Group, answer, every_owner_group, per_group, search
@@ -54,17 +54,17 @@ def _owner_rows(groups: DataFrame, kind: str, alpha: float | None, prune: frozen
 def _in_rounds(cands: DataFrame, kind: str, alpha: float | None, prune: frozenset, pair_search: str, time_limit: float | None, first: int = 8) -> DataFrame:
     """Owners in doubling batches by distance; the best known cost is refreshed between batches."""
     place = "row_number() over (partition by query_id order by dq, object_id)"
-    owners = hold(ring(cands).selectExpr("query_id", "object_id", "dq", f"{place} as place"))
+    owners = settle(ring(cands).selectExpr("query_id", "object_id", "dq", f"{place} as place"))
     known, rows = cands, None
     low, size = 0, first
     while True:
         batch = owners.where((F.col("place") > low) & (F.col("place") <= low + size)).select("query_id", F.col("object_id").alias("owner"))
         groups = _around_owners(known, kind, alpha).join(everywhere(batch), ["query_id", "owner"], "left_semi")
-        got = hold(_owner_rows(groups, kind, alpha, prune, pair_search, time_limit))
+        got = settle(_owner_rows(groups, kind, alpha, prune, pair_search, time_limit))
         rows = got if rows is None else rows.union(got)
         better = got.where("members is not null").groupBy("query_id").agg(F.min("cost").alias("better"))
         # a query's owners and candidates end where the best known cost lies nearer
-        known = hold(known.join(everywhere(better), "query_id", "left").withColumn("best", F.least("best", F.coalesce("better", "best"))).drop("better"))
+        known = settle(known.join(everywhere(better), "query_id", "left").withColumn("best", F.least("best", F.coalesce("better", "best"))).drop("better"))
         low, size = low + size, size * 2
         left = owners.where(F.col("place") > low).join(everywhere(known.select("query_id", "best").distinct()), "query_id")
         factor = 1.0 if alpha is None or kind == "diameter" else alpha

@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from ..functions.geometry import distance, loose, morton
 from ..model import validate_objects, validate_queries
-from ..plans.shared import everywhere, hold
+from ..plans.shared import everywhere, settle
 from .nearest import terms
 
 #: Levels 0 (leaves) to LEVELS - 1 (one cell); leaf cells a side; width of the plane.
@@ -42,7 +42,7 @@ def pyramid_nn(objects: DataFrame, pyramid: DataFrame, queries: DataFrame, level
     At each level a frontier cell stays if its nearest edge is not beyond the least farthest corner of the
     frontier; the leaves left are joined with their objects only."""
     objects, queries = validate_objects(objects), validate_queries(queries)
-    pyramid = pyramid.join(everywhere(terms(queries).select("keyword").distinct()), "keyword", "left_semi")
+    pyramid = settle(pyramid.join(everywhere(terms(queries).select("keyword").distinct()), "keyword", "left_semi"))
     t = terms(queries)
     out = lambda low, high, q: F.greatest(F.col(low) - F.col(q), F.col(q) - F.col(high), F.lit(0.0))
     far = lambda low, high, q: F.greatest(F.abs(F.col(q) - F.col(low)), F.abs(F.col(q) - F.col(high)))
@@ -57,10 +57,10 @@ def pyramid_nn(objects: DataFrame, pyramid: DataFrame, queries: DataFrame, level
         else:
             down = frontier.select("query_id", "qx", "qy", "bit", "keyword", F.explode(F.array(*(F.struct((F.col("cx") * 2 + i).alias("cx"), (F.col("cy") * 2 + j).alias("cy")) for i in (0, 1) for j in (0, 1)))).alias("c"))
             seen = cells.join(everywhere(down.select("query_id", "qx", "qy", "bit", "keyword", "c.cx", "c.cy")), ["keyword", "cx", "cy"])
-        seen = seen.withColumn("near", near_d).withColumn("far", far_d)
+        seen = settle(seen.withColumn("near", near_d).withColumn("far", far_d))
         reach = seen.groupBy("query_id", "bit").agg(F.min("far").alias("reach"))
         # a few cells a query keyword
-        frontier = hold(seen.join(everywhere(reach), ["query_id", "bit"]).where(F.col("near") <= loose(F.col("reach"))).select("query_id", "qx", "qy", "bit", "keyword", "cx", "cy"))
+        frontier = (seen.join(everywhere(reach), ["query_id", "bit"]).where(F.col("near") <= loose(F.col("reach"))).select("query_id", "qx", "qy", "bit", "keyword", "cx", "cy"))
     leaf = _cells(objects, 1 << (levels - 1), extent)
     hits = leaf.join(everywhere(frontier), ["keyword", "cx", "cy"])
     best = hits.groupBy("query_id", "bit").agg(F.min(F.struct(distance("x", "y", "qx", "qy").alias("d"), "object_id", "x", "y")).alias("n"))

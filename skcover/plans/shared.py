@@ -2,8 +2,11 @@
 
 from __future__ import annotations
 
+import tempfile
+import uuid
+
 from pyspark import StorageLevel
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Rows up to which a side is broadcast; above, the join is shuffled.
@@ -27,3 +30,15 @@ def let_go() -> None:
 def everywhere(df: DataFrame, most: int = BROADCAST_ROWS) -> DataFrame:
     """``df`` with a broadcast hint if it has ``most`` rows or fewer, counted first."""
     return F.broadcast(df) if df.limit(most + 1).count() <= most else df
+
+
+def shared_folder(spark: SparkSession) -> str:
+    """The folder that driver and executors share; a local one only where none is configured."""
+    return spark.conf.get("spark.checkpoint.dir", None) or f"{tempfile.gettempdir()}/skcover-shared"
+
+
+def settle(df: DataFrame) -> DataFrame:
+    """``df`` written to the shared folder and read back: for loops, whose plans would grow with every round."""
+    path = f"{shared_folder(df.sparkSession)}/skcover/settled-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)

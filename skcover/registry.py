@@ -187,7 +187,7 @@ PYRAMID = f"""leaves AS (SELECT keyword, least(greatest(floor(x * {index.SIDE} /
 pyramid AS (SELECT l AS level, keyword, cx >> l AS cx, cy >> l AS cy, count(*) AS n, min(x) AS min_x, max(x) AS max_x, min(y) AS min_y, max(y) AS max_y
   FROM leaves, range({index.LEVELS}) t(l) GROUP BY ALL)"""
 add("pyramid", lambda s, d: index.build_pyramid(datasets.catalog_like(s, d)).select("level", "keyword", "cx", "cy", "n", *(r6(c) for c in ("min_x", "max_x", "min_y", "max_y"))), with_(sql.CATALOG, sql.POSTINGS, PYRAMID, then="SELECT level::INTEGER AS level, keyword, cx, cy, n, round(min_x, 6) AS min_x, round(max_x, 6) AS max_x, round(min_y, 6) AS min_y, round(max_y, 6) AS max_y FROM pyramid"))
-block("pyramid_nn", lambda o, q: index.pyramid_nn(o, hold(index.build_pyramid(o)), q).select("query_id", "bit", "object_id", F.round("d", 6).alias("d")), "SELECT query_id, bit::INTEGER AS bit, object_id, round(dq, 6) AS d FROM nn")
+block("pyramid_nn", lambda o, q: index.pyramid_nn(o, index.build_pyramid(o), q).select("query_id", "bit", "object_id", F.round("d", 6).alias("d")), "SELECT query_id, bit::INTEGER AS bit, object_id, round(dq, 6) AS d FROM nn")
 add("rollup_levels", lambda s, d: index.build_pyramid(datasets.catalog_like(s, d)).rollup("level", "keyword").agg(F.sum("n").alias("n"), F.count("*").alias("cells")), with_(sql.CATALOG, sql.POSTINGS, PYRAMID, then="SELECT level::INTEGER AS level, keyword, sum(n)::BIGINT AS n, count(*) AS cells FROM pyramid GROUP BY ROLLUP (level, keyword)"))
 
 # ---- costs

@@ -6,7 +6,6 @@ return that table, so each can be compared with its batch twin.
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 from collections.abc import Callable, Iterator
 
@@ -18,7 +17,7 @@ from pyspark.sql import types as T
 
 from ..functions.geometry import distance
 from ..operators.nearest import terms
-from ..plans.shared import everywhere
+from ..plans.shared import everywhere, shared_folder
 from ..sources.datasets import events_like, read
 
 LATE = "10 minutes"
@@ -31,8 +30,7 @@ def standing(spark: SparkSession) -> DataFrame:
 
 
 def _folder(spark: SparkSession) -> str:
-    base = spark.conf.get("spark.checkpoint.dir", None) or f"{tempfile.gettempdir()}/skcover-shared"
-    return f"{base}/skcover-stream/{uuid.uuid4().hex}"
+    return f"{shared_folder(spark)}/skcover-stream/{uuid.uuid4().hex}"
 
 
 def events(spark: SparkSession, sf_dir: str) -> DataFrame:
