@@ -96,9 +96,26 @@ class Model:
         return 1 / (1 + np.exp(-np.clip(z, -40, 40)))
 
 
-def _counts(texts: list[list[bytes]]) -> np.ndarray:
-    every = [_grams(*_stream(w), ORDER) for w in texts if w]
-    return np.concatenate(every) if every else np.empty(0, np.int64)
+def _summed(keys: list[np.ndarray], n: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    if not keys:
+        return np.empty(0, np.int64), np.empty(0, np.int64)
+    every, at = np.unique(np.concatenate(keys), return_inverse=True)
+    return every, np.bincount(at, np.concatenate(n), len(every)).astype(np.int64)
+
+
+def _counts(texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
+    """Different grams of the texts and their counts, summed text by text in batches."""
+    keys: list[np.ndarray] = []
+    n: list[np.ndarray] = []
+    for t in texts:
+        if w := words_of(t):
+            k, c = np.unique(_grams(*_stream(w), ORDER), return_counts=True)
+            keys.append(k)
+            n.append(c)
+            if len(keys) == 500:
+                k, c = _summed(keys, n)
+                keys, n = [k], [c]
+    return _summed(keys, n)
 
 
 def _shared(grams: np.ndarray) -> dict:
@@ -140,18 +157,17 @@ def _p_shared(levels, grams: np.ndarray, level: int = 0) -> np.ndarray:
     return np.where(known, p, lower)
 
 
-def _ratios(texts: list[list[bytes]], toxic: list[int]) -> Model | None:
+def _ratios(texts: list[str | None], toxic: list[int]) -> Model | None:
     """The two models' log-ratios; None without texts of both classes."""
     sides = [_counts([t for t, y in zip(texts, toxic, strict=True) if y == c]) for c in (1, 0)]
-    if not len(sides[0]) or not len(sides[1]):
+    if not len(sides[0][0]) or not len(sides[1][0]):
         return None
-    levels = _shared(np.concatenate(sides))
-    grams = np.unique(np.concatenate(sides))
+    grams = np.union1d(sides[0][0], sides[1][0])
+    levels = _shared(grams)
     histories = np.unique(grams // 256)
     lower = _p_shared(levels, grams)
     logs, escapes = [], []
-    for own in sides:
-        keys, n = np.unique(own, return_counts=True)
+    for keys, n in sides:
         h, at = np.unique(keys // 256, return_inverse=True)
         total, kinds = np.bincount(at, n), np.bincount(at)
         g = np.minimum(np.searchsorted(keys, grams), len(keys) - 1)
@@ -165,7 +181,7 @@ def _ratios(texts: list[list[bytes]], toxic: list[int]) -> Model | None:
     return Model(grams, (logs[0] - logs[1]).astype(np.float32), histories, (escapes[0] - escapes[1]).astype(np.float32), np.zeros(FEATURES + 1))
 
 
-def fit_model(texts: list[list[bytes]], toxic: list[int]) -> Model:
+def fit_model(texts: list[str | None], toxic: list[int]) -> Model:
     """Counts from all rows; the logistic curve from the even rows scored by the odd ones' counts and the
     reverse.  Where a half has not both classes, a constant: the share of toxic rows."""
     none = np.empty(0, np.int64)
@@ -175,7 +191,7 @@ def fit_model(texts: list[list[bytes]], toxic: list[int]) -> Model:
         share = (sum(toxic) + 0.5) / (len(toxic) + 1) if toxic else 0.0
         z = np.log(share / (1 - share)) if 0 < share < 1 else -40.0
         return Model(none, np.empty(0), none, np.empty(0), np.array([z] + [0.0] * FEATURES))
-    x = np.array([m.features(*m.words(texts[i])) for m, h in zip(models, reversed(halves), strict=True) for i in h]).reshape(-1, FEATURES)
+    x = np.array([m.features(*m.words(words_of(texts[i]))) for m, h in zip(models, reversed(halves), strict=True) for i in h]).reshape(-1, FEATURES)
     y = np.array([toxic[i] for h in reversed(halves) for i in h], float)
     model = _ratios(texts, toxic)
     model.weights = _logistic(x, y)
@@ -220,7 +236,7 @@ def fit(docs: DataFrame, labels: DataFrame, usable: Column | None = None, most_r
         texts, toxic = [], []
         for side in (0, 1):
             own = sorted((o, t) for o, t, y in found if y == side)
-            texts += [words_of(t) for _, t in own]
+            texts += [t for _, t in own]
             toxic += [side] * len(own)
         blob = pickle.dumps(fit_model(texts, toxic).__dict__)
         yield pa.record_batch([pa.array([blob], pa.binary())], names=["model"])
