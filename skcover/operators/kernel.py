@@ -73,9 +73,10 @@ class Group:
     def between(self, among: np.ndarray) -> np.ndarray:
         return np.hypot(self.x[among][:, None] - self.x[among], self.y[among][:, None] - self.y[among])
 
-    def cover(self, missing: int, among: np.ndarray, d: np.ndarray, limit: float, open_: np.ndarray) -> list[int] | None:
+    def cover(self, missing: int, among: np.ndarray, d: np.ndarray, limit: float, open_: np.ndarray, anchors: tuple[int, ...] = ()) -> list[int] | None:
         """Places in ``among`` that hold ``missing`` and lie within ``limit`` of each other (``d``: their distances;
-        ``open_``: those within the limit of all that is chosen already), rarest keyword first."""
+        ``open_``: those that may be taken), rarest keyword first.  ``anchors``: chosen already, and not looked at in
+        ``open_``; who lies beyond the limit of one is turned down when met."""
         if not missing:
             return []
         masks = self.mask[among]
@@ -90,7 +91,9 @@ class Group:
                 rarest, fewest = holders, len(holders)
         for p in rarest.tolist():
             self.counts["covers"] += 1
-            more = self.cover(missing & ~int(masks[p]), among, d, limit, open_ & (d[p] <= limit + EPS))
+            if anchors and (d[p, anchors] > limit + EPS).any():
+                continue
+            more = self.cover(missing & ~int(masks[p]), among, d, limit, open_ & (d[p] <= limit + EPS), anchors)
             if more is not None:
                 return [p, *more]
         return None
@@ -100,14 +103,15 @@ def _settle(g: Group, i: int, best: float, prune: frozenset) -> tuple[float, lis
     """The cheapest set under ``best`` whose farthest member is object i, or None."""
     top = g.longest(best, g.dq[i])
     hi = int(np.searchsorted(g.dq, g.dq[i] + EPS, side="right")) if "disk" in prune else len(g.dq)
-    among = np.flatnonzero(g.dq[:hi] <= g.dq[i] + EPS)
+    among = np.arange(hi)
     if "high" in prune:
         among = among[g.reach(i, among) <= top + EPS]
     own = int(np.searchsorted(among, i))
     if own >= len(among) or among[own] != i:
         return None
     masks = g.mask[among]
-    if int(np.bitwise_or.reduce(masks)) != g.full:
+    inside = g.dq[among] <= g.dq[i] + EPS
+    if int(np.bitwise_or.reduce(masks[inside])) != g.full:
         return None
     d = g.between(among)
     if g.mask[i] == g.full:
@@ -117,7 +121,7 @@ def _settle(g: Group, i: int, best: float, prune: frozenset) -> tuple[float, lis
     if g.diameter:
         # the diameter may be the way from the query to the owner
         g.counts["checks"] += 1
-        found = g.cover(missing, among, d, g.dq[i], to_owner <= g.dq[i] + EPS)
+        found = g.cover(missing, among, d, g.dq[i], inside & (to_owner <= g.dq[i] + EPS))
         if found is not None:
             return g.dq[i], [i, *among[found].tolist()]
     p, r = np.triu_indices(len(among), 1)
@@ -135,9 +139,13 @@ def _settle(g: Group, i: int, best: float, prune: frozenset) -> tuple[float, lis
         if g.cost(g.dq[i], s) >= best - EPS * (1 + abs(best)):
             return None
         g.counts["checks"] += 1
+        if not (inside[a] and inside[b]):
+            continue
         lacking = missing & ~int(masks[a]) & ~int(masks[b])
-        open_ = (d[a] <= s + EPS) & (d[b] <= s + EPS) & (to_owner <= s + EPS) if "region" in prune or lacking else np.ones(len(among), bool)
-        found = g.cover(lacking, among, d, s, open_)
+        if "region" in prune:
+            found = g.cover(lacking, among, d, s, inside & (d[a] <= s + EPS) & (d[b] <= s + EPS) & (to_owner <= s + EPS))
+        else:
+            found = g.cover(lacking, among, d, s, inside, (own, a, b))
         if found is not None:
             return g.cost(g.dq[i], s), sorted({i, int(among[a]), int(among[b]), *among[found].tolist()})
     return None
