@@ -22,35 +22,46 @@ GOLDEN = {
 }
 
 
-def frames(spark, name):
-    points, words, *_ = GOLDEN[name]
-    objects = spark.createDataFrame([(i + 1, float(x), float(y), list(k)) for i, (x, y, k) in enumerate(points)], "object_id bigint, x double, y double, kw array<string>")
-    queries = spark.createDataFrame([(7, 0.0, 0.0, list(words))], "query_id bigint, qx double, qy double, qkw array<string>")
-    return objects, queries
+NAMES = list(GOLDEN)
+
+
+@pytest.fixture(scope="module")
+def frames(spark):
+    """All examples side by side, each with keywords and ids of its own."""
+    objects, queries = [], []
+    for n, name in enumerate(NAMES):
+        points, words, *_ = GOLDEN[name]
+        objects += [(100 * n + i + 1, float(x), float(y), [f"{name}{w}" for w in k]) for i, (x, y, k) in enumerate(points)]
+        queries.append((n, 0.0, 0.0, [f"{name}{w}" for w in words]))
+    return spark.createDataFrame(objects, "object_id bigint, x double, y double, kw array<string>"), spark.createDataFrame(queries, "query_id bigint, qx double, qy double, qkw array<string>")
+
+
+RUNS = {
+    "per_query": (lambda *a: owner_exact(*a, strategy="per_query"), 0), "per_owner": (lambda *a: owner_exact(*a, strategy="per_owner"), 0), "enumeration": (cover_enumeration, 0), "brute_force": (brute_force, 0),
+    "all_groups": (all_owner_groups, 0), "approx": (owner_approx, 1), "union": (nearest_union, 2), "pivot": (pivot_search, None),
+}
 
 
 @pytest.mark.parametrize("kind", ["maxsum", "diameter"])
-@pytest.mark.parametrize("name", GOLDEN)
-def test_costs(spark, name, kind):
-    objects, queries = frames(spark, name)
-    want = GOLDEN[name][2 if kind == "maxsum" else 3]
-    exact = [owner_exact(objects, queries, kind, strategy="per_query"), owner_exact(objects, queries, kind, strategy="per_owner"), cover_enumeration(objects, queries, kind), brute_force(objects, queries, kind), all_owner_groups(objects, queries, kind)]
-    for df, place in [*((e, 0) for e in exact), (owner_approx(objects, queries, kind), 1), (nearest_union(objects, queries, kind), 2)]:
-        r = df.collect()
-        assert len(r) == 1
+@pytest.mark.parametrize("run", RUNS)
+def test_costs(frames, run, kind):
+    method, place = RUNS[run]
+    rows = {r["query_id"]: r for r in method(*frames, kind).collect()}
+    assert len(rows) == len(NAMES)
+    for n, name in enumerate(NAMES):
+        want, r = GOLDEN[name][2 if kind == "maxsum" else 3], rows[n]
         if want is None:
-            assert (r[0]["feasible"], r[0]["cost"], r[0]["status"]) == (False, None, "infeasible")
+            assert (r["feasible"], r["cost"], r["status"]) == (False, None, "infeasible")
+        elif place is None:
+            assert want[0] - 5e-5 <= r["cost"] <= want[2] + 5e-5
         else:
-            assert r[0]["feasible"] and r[0]["cost"] == pytest.approx(want[place], abs=5e-5)
-    p = pivot_search(objects, queries, kind).first()
-    if want is not None:
-        assert want[0] - 5e-5 <= p["cost"] <= want[2] + 5e-5
+            assert r["feasible"] and r["cost"] == pytest.approx(want[place], abs=5e-5), name
 
 
-def test_owners_and_members(spark):
-    r = owner_exact(*frames(spark, "A"), "maxsum").first()
+def test_owners_and_members(frames):
+    rows = {NAMES[r["query_id"]]: r for r in owner_exact(*frames, "maxsum").collect()}
+    r = rows["A"]
     assert r["members"] == [1, 2, 3] and r["query_owner"] == 1 and (r["pair_a"], r["pair_b"]) == (2, 3)
     assert r["query_dist"] == pytest.approx(2) and r["pair_dist"] == pytest.approx(math.dist((1, 0.5), (-1.5, 0.3)))
-    assert owner_exact(*frames(spark, "B"), "diameter").first()["members"] == [1, 3]
-    r = owner_exact(*frames(spark, "F5"), "maxsum").first()
-    assert r["members"] == [] and r["n_members"] == 0 and r["status"] == "ok"
+    assert rows["F5"]["members"] == [] and rows["F5"]["n_members"] == 0 and rows["F5"]["status"] == "ok"
+    assert {NAMES[r["query_id"]]: r["members"] for r in owner_exact(*frames, "diameter").collect()}["B"] == [101, 103]
