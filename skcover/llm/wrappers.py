@@ -57,6 +57,15 @@ _NAMED = re.compile(r"\b(class|id|role)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+
 _DIGITS = re.compile(r"\d+")
 
 
+def _short(key: str) -> str:
+    """Keys over 96 characters as their name, the words that ``rank`` knows and a hash of the whole key."""
+    if len(key) <= 96:
+        return key
+    name, *words = re.split(r"[.#@]", key)
+    known = sorted({w for w in words if w in SIDE_WORDS or w in MAIN_WORDS})
+    return ".".join([name, *known]) + f"#{xxhash.xxh64_hexdigest(key.encode('utf-8', 'surrogatepass'))}"
+
+
 def tokens(page: str) -> Iterator[tuple[str, str]]:
     """(kind, value): "<" a start tag's key, "/" an end tag's name, "#" raw text."""
     at, n = 0, len(page)
@@ -78,7 +87,13 @@ def tokens(page: str) -> Iterator[tuple[str, str]]:
             continue
         m = _TAG.match(page, lt) or _BARE.match(page, lt)
         if not m:
-            if nxt == "/" or nxt.isalpha():  # a tag that never ends
+            if nxt == "/":  # no name: a comment to the next ">"
+                end = page.find(">", lt)
+                if end < 0:
+                    return
+                at = end + 1
+                continue
+            if nxt.isascii() and nxt.isalpha():  # a tag that never ends
                 return
             yield "#", "<"
             at = lt + 1
@@ -94,7 +109,7 @@ def tokens(page: str) -> Iterator[tuple[str, str]]:
             if named:
                 words = sorted(set(named.get("class", "").lower().split()))
                 key += "".join(f".{w}" for w in words) + "".join(f"{s}{named[k].lower().strip()}" for s, k in (("#", "id"), ("@", "role")) if named.get(k))
-                key = _DIGITS.sub("0", re.sub(r"[\s/|]+", "_", key))[:96]
+                key = _short(_DIGITS.sub("0", re.sub(r"[\s/|]+", "_", key)))
         yield "<", key
         if name in RAW:
             end = re.compile(rf"</{name}(?=[\s/>])", re.I).search(page, at)

@@ -23,6 +23,15 @@ def test_main_text():
     assert wrappers.main_text("<article>x<script>if (a<b) '<p>'", {}) == "x"
 
 
+def test_odd_tags_and_long_class_lists_lose_nothing():
+    for odd in ("</3>", "</>", "</ div>", "</é>"):
+        assert wrappers.main_text(f"<p>a</p>{odd}<p>b</p>", {}) == "a\nb"
+    assert wrappers.main_text("<p>a <été> b</p><p>c</p>", {}) == "a <été> b\nc"
+    assert wrappers.main_text("<p>a</p></3 never ends", {}) == "a"
+    long = " ".join(f"aa-utility-{c}" for c in "abcdefghijkl")
+    assert wrappers.main_text(f"<div class='{long}' role=navigation>menu</div><div class='{long} sidebar'>side</div><div class='{long}' id=main-content>text</div><p>out</p>", {}) == "text"
+
+
 def test_alignment_makes_options_and_repeats():
     a, b = wrappers.tree("<ul><li>1</li><li>2</li></ul><p>x</p>"), wrappers.tree("<ul><li>1</li></ul><h2>y</h2><p>x</p>")
     found = wrappers.align([a], [b])[0]
