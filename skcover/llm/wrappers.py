@@ -8,9 +8,10 @@ texts become slots.  The result is a union-free regular expression of tags: lite
 pages, so every task folds its own pages, equal results unite, and a host's few different ones are
 folded at the end.
 
-A wrapper's slots are then judged once a host: by the elements they stand in, by the share of link
-text and by whether their text ever changes.  A page's text is what its wrapper's content slots
-hold, block by block.
+Every page is then read along its host's wrapper, so that each text falls into a unit (block element)
+of it, and units are judged once a host: by the elements they stand in, whether they are literals of
+the template, and by the share of link text in repeated groups.  A page's text is what its wrapper's
+content units hold, block by block.
 """
 
 from __future__ import annotations
@@ -19,6 +20,7 @@ import html
 import json
 import re
 from collections.abc import Iterator
+from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
@@ -281,69 +283,174 @@ def rank(path: tuple[str, ...]) -> int:
     return best
 
 
-def slots(page: str) -> dict[str, list]:
-    """For each slot path of the page: characters, of them in links, and a hash of the texts."""
-    found: dict[str, list] = {}
+@dataclass(eq=False, slots=True)
+class Place:
+    """An element of a wrapper: what its own text ranks, the unit (nearest block element) it belongs to,
+    whether a link holds it, whether it or an element around it is optional or repeats, whether it may
+    come again itself, and its children by key."""
+
+    key: str
+    unit: int
+    rank: int
+    link: bool
+    optional: bool
+    many: bool
+    again: bool
+    kids: list
+    at: dict
+
+
+def form(wrapper: list) -> Place:
+    """A wrapper as places, units numbered in its own order."""
+    n = 0
+
+    def place(node: list, path: tuple[str, ...], up: Place | None) -> Place:
+        nonlocal n
+        name = _name(node[0])
+        own = up is None or name in BLOCK
+        unit = n if own else up.unit
+        n += own
+        found = Place(node[0], unit, rank(path), name == "a" or bool(up and up.link), node[1] in ("?", "*") or bool(up and up.optional), node[1] in ("+", "*") or bool(up and up.many), node[1] in ("+", "*"), [], {})
+        for c in node[2]:
+            if c[0] != "#":
+                found.at.setdefault(c[0], []).append(len(found.kids))
+                found.kids.append(place(c, (*path, c[0]), found))
+        return found
+
+    return place(wrapper, (), None)
+
+
+def match(page: str, whole: Place | None) -> Iterator[tuple[str, tuple[str, ...], str, Place | None]]:
+    """``walk`` with the wrapper's place of every event, by reading the page along the wrapper's children:
+    the next child of that key, the same one again if it repeats, an earlier one where groups alternate.
+    What the wrapper does not know has no place."""
+    stack: list[list] = [[whole, 0]]
     for kind, path, value in walk(page):
-        if kind == "#" and (text := value.strip()):
-            key = "/".join(path)
-            s = found.setdefault(key, [0, 0, []])
-            s[0] += len(text)
-            s[1] += len(text) if any(k == "a" or k.startswith(("a.", "a#")) for k in path) else 0
-            s[2].append(text)
-    return {k: [c, links, xxhash.xxh64_intdigest("\n".join(t).encode("utf-8", "surrogatepass")) >> 1] for k, (c, links, t) in found.items()}
+        if kind == "<":
+            if len(stack) > DEPTH:
+                stack.append(stack[-1])
+            else:
+                top = stack[-1]
+                found = None
+                if top[0] is not None and (every := top[0].at.get(path[-1])):
+                    i = next((i for i in every if i >= top[1]), every[-1])
+                    found = top[0].kids[i]
+                    top[1] = i if found.again else i + 1
+                stack.append([found, 0])
+            yield kind, path, value, stack[-1][0]
+        elif kind == "/":
+            yield kind, path, value, stack[-1][0]
+            stack.pop()
+        else:
+            yield kind, path, value, stack[-1][0]
+
+
+def units(page: str, whole: Place) -> dict[tuple[int, int], list]:
+    """For each unit and rank of the page's matched text: characters, of them in links, a hash of the
+    texts, and whether the unit is optional and whether it repeats."""
+    found: dict[tuple[int, int], list] = {}
+    for kind, _, value, at in match(page, whole):
+        if kind == "#" and at is not None and at.rank and (text := value.strip()):
+            u = found.setdefault((at.unit, at.rank), [0, 0, [], at.optional, at.many])
+            u[0] += len(text)
+            u[1] += len(text) if at.link else 0
+            u[2].append(text)
+            u[4] |= at.many
+    return {k: [c, links, _mark("\n".join(t)), opt, many] for k, (c, links, t, opt, many) in found.items()}
+
+
+def _mark(text: str) -> int:
+    return xxhash.xxh64_intdigest(text.encode("utf-8", "surrogatepass")) >> 1
 
 
 def _gather(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """(host, text) to one wrapper for each host of the task and its slot figures."""
+    """(host, text) to one wrapper for each host of the task."""
     wrappers: dict[str, list] = {}
-    figures: dict[tuple[str, str], list] = {}
     for batch in slices(batches):
         for host, page in zip(batch.column("host").to_pylist(), batch.column("text").to_pylist(), strict=True):
             if not page:
                 continue
             own = tree(page)
             wrappers[host] = align([wrappers[host]], [own])[0] if host in wrappers else own
-            for path, (chars, links, mark) in slots(page).items():
-                f = figures.setdefault((host, path), [0, 0, 0, mark, mark])
-                f[0], f[1], f[2], f[3], f[4] = f[0] + 1, f[1] + chars, f[2] + links, min(f[3], mark), max(f[4], mark)
-    names = ["host", "wrapper", "path", "pages", "chars", "links", "low", "high"]
-    none = lambda n, kind: pa.nulls(n, kind)
-    n = len(wrappers)
-    yield pa.record_batch([pa.array(list(wrappers), pa.string()), pa.array([json.dumps(w, ensure_ascii=False) for w in wrappers.values()], pa.string()), none(n, pa.string()), *(none(n, pa.int64()) for _ in range(5))], names=names)
-    n = len(figures)
-    yield pa.record_batch([pa.array([h for h, _ in figures], pa.string()), none(n, pa.string()), pa.array([p for _, p in figures], pa.string()), *(pa.array([f[i] for f in figures.values()], pa.int64()) for i in range(5))], names=names)
+    yield pa.record_batch([pa.array(list(wrappers), pa.string()), pa.array([json.dumps(w, ensure_ascii=False) for w in wrappers.values()], pa.string())], names=["host", "form"])
 
 
 def _settle(rows: pd.DataFrame) -> pd.DataFrame:
-    """One host's different partial wrappers and slot figures to its wrapper and the ranks of its slots."""
+    """One host's different partial wrappers to its wrapper."""
     whole = None
-    for text in sorted(rows["wrapper"].dropna()):
+    for text in sorted(rows["form"]):
         own = json.loads(text)
         whole = own if whole is None else align([whole], [own])[0]
-    ranks = {}
-    for r in rows[rows["path"].notna()].itertuples():
-        k = rank(tuple(r.path.split("/")))
-        same = r.low == r.high and r.pages >= 3
-        if k == 1 and (same or 2 * r.links > r.chars):
-            k = 0
-        ranks[r.path] = k
-    return pd.DataFrame({"host": [rows["host"].iloc[0]], "wrapper": [expression(whole) if whole else ""], "ranks": [json.dumps(ranks, ensure_ascii=False)]})
+    return pd.DataFrame({"host": [rows["host"].iloc[0]], "form": [json.dumps(whole, ensure_ascii=False)]})
 
 
-def infer(pages: DataFrame, host_col: str = "host", html_col: str = "html") -> DataFrame:
-    """(host, wrapper, ranks): each host's wrapper as an expression, and its slots' ranks as JSON."""
-    slim = pages.select(F.coalesce(F.col(f"`{host_col}`"), F.lit("")).alias("host"), F.col(f"`{html_col}`").cast("string").alias("text"))
-    parts_ = cut(slim.mapInArrow(_gather, "host string, wrapper string, path string, pages long, chars long, links long, low long, high long"), "wrapper-parts")
-    partial = parts_.where("wrapper is not null").select("host", "wrapper").distinct()
-    figures = parts_.where("path is not null").groupBy("host", "path").agg(F.sum("pages").alias("pages"), F.sum("chars").alias("chars"), F.sum("links").alias("links"), F.min("low").alias("low"), F.max("high").alias("high"))
-    return partial.unionByName(figures, allowMissingColumns=True).groupBy("host").applyInPandas(_settle, "host string, wrapper string, ranks string")
+class _Forms:
+    """Wrappers by host as a task needs them, from a shared table or from the rows' own column."""
+
+    def __init__(self, shared) -> None:
+        self.shared, self.known = shared, {}
 
+    def get(self, host: str, own: str | None, read):
+        if host not in self.known:
+            if len(self.known) > 10_000:
+                self.known.clear()
+            text = self.shared.value.get(host) if self.shared else own
+            self.known[host] = read(text) if text else None
+        return self.known[host]
 
-def main_text(page: str | None, ranks: dict[str, int]) -> str:
-    """The blocks of the page's best-ranked slots, joined by line ends."""
+
+def _beside(rows: DataFrame, forms: DataFrame):
+    """``rows`` (with a host) beside the wrappers' column ``form``: (rows, broadcast or None)."""
+    size = forms.agg(F.sum(F.octet_length("form") + F.octet_length("host"))).first()[0] or 0
+    if size > BROADCAST_BYTES:
+        return rows.join(forms.select("host", "form"), "host", "left"), None
+    shared = rows.sparkSession.sparkContext.broadcast({r["host"]: r["form"] for r in forms.select("host", "form").collect()})
+    return rows.withColumn("form", F.lit(None).cast("string")), shared
+
+
+def _measured(batches: Iterator[pa.RecordBatch], shared) -> Iterator[pa.RecordBatch]:
+    """(host, text, form) to the figures of the units that the pages' texts stand in."""
+    figures: dict[tuple, list] = {}
+    forms = _Forms(shared)
+    for batch in slices(batches):
+        for host, page, own in zip(*(batch.column(c).to_pylist() for c in ("host", "text", "form")), strict=True):
+            whole = forms.get(host, own, lambda text: form(json.loads(text))) if page else None
+            if whole is None:
+                continue
+            for (unit, k), (chars, links, mark, opt, many) in units(page, whole).items():
+                f = figures.setdefault((host, unit, k), [0, 0, 0, mark, mark, opt, many])
+                f[:] = f[0] + 1, f[1] + chars, f[2] + links, min(f[3], mark), max(f[4], mark), f[5] or opt, f[6] or many
+    kinds = [pa.int64()] * 5 + [pa.bool_()] * 2
+    names = ["host", "unit", "k", "pages", "chars", "links", "low", "high", "opt", "many"]
+    yield pa.record_batch([pa.array([x[0] for x in figures], pa.string()), *(pa.array([x[i] for x in figures], pa.int64()) for i in (1, 2)), *(pa.array([f[i] for f in figures.values()], t) for i, t in enumerate(kinds))], names=names)
+
+
+def infer(pages: DataFrame, host_col: str = "host", html_col: str = "html") -> DataFrame:
+    """(host, wrapper, form, ranks): each host's wrapper as an expression and as JSON, and the units of it
+    (as "unit.rank" in a JSON list) that hold no main text.
+
+    Every page is read along its host's wrapper.  A unit is no main text if its text is a literal of the
+    template (in main regions only where no page may lack it), or mostly links (in main regions only
+    inside a repeated group)."""
+    slim = pages.select(F.coalesce(F.col(f"`{host_col}`"), F.lit("")).alias("host"), F.col(f"`{html_col}`").cast("string").alias("text"))
+    partial = cut(slim.mapInArrow(_gather, "host string, form string"), "wrapper-parts").distinct()
+    forms = cut(partial.groupBy("host").applyInPandas(_settle, "host string, form string"), "wrapper-forms")
+    rows, shared = _beside(slim, forms)
+    figures = rows.select("host", "text", "form").mapInArrow(lambda it: _measured(it, shared), "host string, unit long, k long, pages long, chars long, links long, low long, high long, opt boolean, many boolean")
+    judged = figures.groupBy("host", "unit", "k").agg(*(F.sum(c).alias(c) for c in ("pages", "chars", "links")), F.min("low").alias("low"), F.max("high").alias("high"), F.bool_or("opt").alias("opt"), F.bool_or("many").alias("many"))
+    literal = (F.col("low") == F.col("high")) & (F.col("pages") >= 3) & ((F.col("k") == 1) | ~F.col("opt"))
+    linked = (2 * F.col("links") > F.col("chars")) & ((F.col("k") == 1) | F.col("many"))
+    side = judged.where(literal | linked).groupBy("host").agg(F.to_json(F.array_sort(F.collect_list(F.concat_ws(".", "unit", "k")))).alias("ranks"))
+    shown = F.udf(lambda text: expression(json.loads(text)), "string")
+    return forms.join(side, "host", "left").select("host", shown("form").alias("wrapper"), "form", F.coalesce("ranks", F.lit("[]")).alias("ranks"))
+
+
+def main_text(page: str | None, found: tuple[Place, frozenset] | dict | None) -> str:
+    """The blocks of the page's best-ranked units, joined by line ends.  ``found`` is the host's wrapper and
+    its units without main text; without one the page is read by its own elements."""
     if not page:
         return ""
+    whole, side = found or (None, frozenset())
     blocks: list[tuple[int, str]] = []
     open_: dict[int, list[str]] = {}
 
@@ -354,11 +461,14 @@ def main_text(page: str | None, ranks: dict[str, int]) -> str:
         open_.clear()
 
     known: dict[tuple[str, ...], int] = {}
-    for kind, path, value in walk(page):
+    for kind, path, value, at in match(page, whole):
         if kind == "#":
-            if path not in known:
-                known[path] = ranks.get("/".join(path), rank(path))
-            k = known[path]
+            if at is not None:
+                k = 0 if (at.unit, at.rank) in side else at.rank
+            else:
+                if path not in known:
+                    known[path] = rank(path)
+                k = known[path]
             if k:
                 open_.setdefault(k, []).append(html.unescape(value) if "&" in value else value)
         else:
@@ -373,6 +483,11 @@ def main_text(page: str | None, ranks: dict[str, int]) -> str:
     return "\n".join(t for k, t in blocks if k == top)
 
 
+def _reader(text: str) -> tuple[Place, frozenset]:
+    wrapper, side = text.split("\n", 1)
+    return form(json.loads(wrapper)), frozenset(tuple(map(int, x.split("."))) for x in json.loads(side))
+
+
 #: Wrapper tables up to this size go to every executor; larger ones are joined by host.
 BROADCAST_BYTES = 32 << 20
 
@@ -383,27 +498,15 @@ def extract(pages: DataFrame, host_col: str = "host", html_col: str = "html", ke
     found = cut(infer(pages, host_col, html_col), "wrappers")
     slim = pages.select(*(F.col(f"`{c}`").alias(f"k{i}") for i, c in enumerate(keep)), F.coalesce(F.col(f"`{host_col}`"), F.lit("")).alias("host"), F.col(f"`{html_col}`").cast("string").alias("page"))
     kept = [f"k{i}" for i in range(len(keep))]
-    size = found.agg(F.sum(F.octet_length("ranks") + F.octet_length("host"))).first()[0] or 0
-    if size <= BROADCAST_BYTES:
-        shared = pages.sparkSession.sparkContext.broadcast({r["host"]: r["ranks"] for r in found.select("host", "ranks").collect()})
-        rows = slim.withColumn("ranks", F.lit(None).cast("string"))
-    else:
-        shared = None
-        rows = slim.join(found.select("host", "ranks"), "host", "left")
+    # JSON holds no line ends
+    rows, shared = _beside(slim, found.select("host", F.concat_ws("\n", "form", "ranks").alias("form")))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        parsed: dict[str, dict] = {}
+        forms = _Forms(shared)
         for batch in slices(batches, "page"):
-            hosts = batch.column("host").to_pylist()
-            texts = []
-            for host, page, own in zip(hosts, batch.column("page").to_pylist(), batch.column("ranks").to_pylist(), strict=True):
-                if host not in parsed:
-                    if len(parsed) > 10_000:
-                        parsed.clear()
-                    parsed[host] = json.loads((shared.value.get(host) if shared else own) or "{}")
-                texts.append(main_text(page, parsed[host]))
+            texts = [main_text(page, forms.get(host, own, _reader)) for host, page, own in zip(*(batch.column(c).to_pylist() for c in ("host", "page", "form")), strict=True)]
             yield pa.record_batch([*(batch.column(c) for c in kept), pa.array(texts, pa.string()), pa.array(list(map(len, texts)), pa.int64())], names=[*kept, "text", "n_chars"])
 
     types = dict(slim.dtypes)
     schema = ", ".join(f"{k} {types[k]}" for k in kept) + ", text string, n_chars long"
-    return rows.select(*kept, "host", "page", "ranks").mapInArrow(run, schema).withColumnsRenamed(dict(zip(kept, keep, strict=True)))
+    return rows.select(*kept, "host", "page", "form").mapInArrow(run, schema).withColumnsRenamed(dict(zip(kept, keep, strict=True)))

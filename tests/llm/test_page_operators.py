@@ -60,6 +60,21 @@ def test_extract_learns_constant_slots(spark):
         wrappers.BROADCAST_BYTES = wrappers_join
 
 
+def test_extract_reads_the_aligned_wrapper(spark):
+    # a menu and a notice with names that no list knows, inside the article, around a link in the text
+    page = "<html><body><article><div class=zz1>Our house rules</div><p>Story {0} has <a href=x>a link {0}</a> in it.</p><ul class=zz2><li><a href=y>more {0}</a></li><li><a href=z>even more {0}</a></li></ul></article></body></html>"
+    bare = "<html><body><div class=q1><p>Menu</p></div><h2>t{0}</h2><div class=q1><p>Story {0}.</p></div></body></html>"
+    rows = [(i, "u", page.format(i), "h") for i in range(4)] + [(10 + i, "u", bare.format(i), "b") for i in range(4)]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string, host string")
+    by = {r["page_id"]: r["text"] for r in wrappers.extract(pages).collect()}
+    assert by[2] == "Story 2 has a link 2 in it."
+    assert by[11] == "t1\nStory 1."  # the same path twice: only the wrapper tells them apart
+    tree = [["", "", [["p", "", [["#", "", []]]]]]]
+    place = wrappers.form(tree[0])
+    assert wrappers.main_text("<p>a</p><p>b</p>", (place, frozenset({(1, 1)}))) == ""
+    assert wrappers.main_text("<p>a</p><p>b</p>", (place, frozenset())) == "a\nb"
+
+
 def test_pages_of_the_tables(spark, sf):
     import html
     import re
