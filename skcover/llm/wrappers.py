@@ -53,6 +53,8 @@ SIDE_WORDS = frozenset(
 MAIN_WORDS = frozenset("article article-body article-content article-text content entry-content main main-content page-content post post-body post-content story story-body".split())
 
 DEPTH = 150
+#: A literal is the same in so many pages of different content; copies of a page count once.
+DIFFERENT = 3
 _TAG = re.compile(r"<(/?)([A-Za-z][^\s/>]*+)((?:\"[^\"]*+\"|'[^']*+'|[^'\">])*+)>")
 _BARE = re.compile(r"<(/?)([A-Za-z][^\s/>]*+)([^>]*+)>")
 _NAMED = re.compile(r"\b(class|id|role)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+))", re.I)
@@ -417,11 +419,15 @@ def _measured(batches: Iterator[pa.RecordBatch], shared) -> Iterator[pa.RecordBa
             whole = forms.get(host, own, lambda text: form(json.loads(text))) if page else None
             if whole is None:
                 continue
-            for (unit, k), (chars, links, mark, opt, many) in units(page, whole).items():
-                f = figures.setdefault((host, unit, k), [0, 0, 0, mark, mark, opt, many])
-                f[:] = f[0] + 1, f[1] + chars, f[2] + links, min(f[3], mark), max(f[4], mark), f[5] or opt, f[6] or many
-    kinds = [pa.int64()] * 5 + [pa.bool_()] * 2
-    names = ["host", "unit", "k", "pages", "chars", "links", "low", "high", "opt", "many"]
+            found = units(page, whole)
+            content = _mark(repr(sorted((*k, u[2]) for k, u in found.items())))
+            for (unit, k), (chars, links, mark, opt, many) in found.items():
+                f = figures.setdefault((host, unit, k), [[], 0, 0, mark, mark, opt, many])
+                if len(f[0]) < DIFFERENT and content not in f[0]:
+                    f[0].append(content)
+                f[1:] = f[1] + chars, f[2] + links, min(f[3], mark), max(f[4], mark), f[5] or opt, f[6] or many
+    kinds = [pa.list_(pa.int64())] + [pa.int64()] * 4 + [pa.bool_()] * 2
+    names = ["host", "unit", "k", "contents", "chars", "links", "low", "high", "opt", "many"]
     yield pa.record_batch([pa.array([x[0] for x in figures], pa.string()), *(pa.array([x[i] for x in figures], pa.int64()) for i in (1, 2)), *(pa.array([f[i] for f in figures.values()], t) for i, t in enumerate(kinds))], names=names)
 
 
@@ -430,15 +436,15 @@ def infer(pages: DataFrame, host_col: str = "host", html_col: str = "html") -> D
     (as "unit.rank" in a JSON list) that hold no main text.
 
     Every page is read along its host's wrapper.  A unit is no main text if its text is a literal of the
-    template (in main regions only where no page may lack it), or mostly links (in main regions only
+    template over pages of different content (in main regions only where no page may lack it), or mostly links (in main regions only
     inside a repeated group)."""
     slim = pages.select(F.coalesce(F.col(f"`{host_col}`"), F.lit("")).alias("host"), F.col(f"`{html_col}`").cast("string").alias("text"))
     partial = cut(slim.mapInArrow(_gather, "host string, form string"), "wrapper-parts").distinct()
     forms = cut(partial.groupBy("host").applyInPandas(_settle, "host string, form string"), "wrapper-forms")
     rows, shared = _beside(slim, forms)
-    figures = rows.select("host", "text", "form").mapInArrow(lambda it: _measured(it, shared), "host string, unit long, k long, pages long, chars long, links long, low long, high long, opt boolean, many boolean")
-    judged = figures.groupBy("host", "unit", "k").agg(*(F.sum(c).alias(c) for c in ("pages", "chars", "links")), F.min("low").alias("low"), F.max("high").alias("high"), F.bool_or("opt").alias("opt"), F.bool_or("many").alias("many"))
-    literal = (F.col("low") == F.col("high")) & (F.col("pages") >= 3) & ((F.col("k") == 1) | ~F.col("opt"))
+    figures = rows.select("host", "text", "form").mapInArrow(lambda it: _measured(it, shared), "host string, unit long, k long, contents array<long>, chars long, links long, low long, high long, opt boolean, many boolean")
+    judged = figures.groupBy("host", "unit", "k").agg(F.size(F.array_distinct(F.flatten(F.collect_list("contents")))).alias("pages"), *(F.sum(c).alias(c) for c in ("chars", "links")), F.min("low").alias("low"), F.max("high").alias("high"), F.bool_or("opt").alias("opt"), F.bool_or("many").alias("many"))
+    literal = (F.col("low") == F.col("high")) & (F.col("pages") >= DIFFERENT) & ((F.col("k") == 1) | ~F.col("opt"))
     linked = (2 * F.col("links") > F.col("chars")) & ((F.col("k") == 1) | F.col("many"))
     side = judged.where(literal | linked).groupBy("host").agg(F.to_json(F.array_sort(F.collect_list(F.concat_ws(".", "unit", "k")))).alias("ranks"))
     shown = F.udf(lambda text: expression(json.loads(text)), "string")

@@ -75,6 +75,15 @@ def test_extract_reads_the_aligned_wrapper(spark):
     assert wrappers.main_text("<p>a</p><p>b</p>", (place, frozenset())) == "a\nb"
 
 
+def test_copies_of_a_page_keep_their_text(spark):
+    one = "<html><body><div><p>The only page of this host.</p></div></body></html>"
+    also = "<html><body><div><p>Page {0} of a host.</p></div><section><p>Only here.</p></section></body></html>"
+    rows = [(i, "u", one, "h") for i in range(5)] + [(10 + i, "u", also.format(0) if i < 4 else f"<html><body><div><p>Page {i} of a host.</p></div></body></html>", "k") for i in range(8)]
+    by = {r["page_id"]: r["text"] for r in wrappers.extract(spark.createDataFrame(rows, "page_id long, url string, html string, host string")).collect()}
+    assert all(by[i] == "The only page of this host." for i in range(5))
+    assert all(by[10 + i] == "Page 0 of a host.\nOnly here." for i in range(4)) and by[15] == "Page 5 of a host."
+
+
 def test_pages_of_the_tables(spark, sf):
     import html
     import re
