@@ -1,7 +1,8 @@
 """Stages that prepare the documents table for training, each over all that the one before it kept.
 
 1. toxicity: documents that the class models find toxic go (labels of the table train them).
-2. near copies: of every group of SimHash near copies the document with the least id stays.
+2. near copies: of every group of documents linked by word shingles (five words, similarity 0.8 or
+   more) the document with the least id stays.
 3. personal data: spans are replaced by their kind, everything else stays as it is.
 4. mixing: rows are put in the order of the Pfair schedule of their sources.
 5. segmentation: sampled SentencePiece segmentations of every document.
@@ -13,7 +14,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from skcover.llm import mixing, pii, segment, simhash, toxicity
+from skcover.llm import mixing, pii, segment, shingles, toxicity
 from skcover.llm.common import table
 
 COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
@@ -29,7 +30,7 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def drop_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One row of each group: that with the least doc_id.  Rows without an id, which no group can name, stay."""
-    kept = simhash.near_duplicates(docs).where("id = component").select(F.col("id").alias("doc_id")).distinct()
+    kept = shingles.near_copies(docs).where("id = component").select(F.col("id").alias("doc_id")).distinct()
     named = docs.select(*COLUMNS).where("doc_id is not null").join(kept, "doc_id", "left_semi")
     once = named.withColumn("copy", F.row_number().over(W.partitionBy("doc_id").orderBy("doc_id"))).where("copy = 1").select(*COLUMNS)
     return once.union(docs.select(*COLUMNS).where("doc_id is null"))

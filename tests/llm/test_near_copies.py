@@ -6,7 +6,7 @@ import xxhash
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from skcover.llm import pii, segment, simhash, vectors
+from skcover.llm import pii, segment, shingles, simhash, vectors
 from skcover.llm.common import table, words_of
 from skcover.llm.components import components
 
@@ -121,6 +121,29 @@ def test_vectors(spark, limit):
     assert vectors.near_duplicates(df.limit(0)).count() == 0
 
 
+@pytest.mark.parametrize("limit", [shingles.LIMIT, 4])
+def test_near_copies_of_the_pipeline_are_the_definition(spark, limit):
+    r = np.random.default_rng(11)
+    texts = []
+    for _ in range(40):
+        base = [f"w{x}" for x in r.integers(0, 5000, r.integers(40, 400))]
+        for changes in (0, 1, 1, 2, 3, 5, 8):
+            own = list(base)
+            for at in r.integers(0, len(own), changes):
+                own[at] = f"x{r.integers(10**6)}"
+            texts.append(" ".join(own))
+    texts += [None, "", "one two", "ONE  two", "one two three", "a " * 300, "a " * 200]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").withColumn("lang", F.lit("")).withColumn("source", F.lit("")).withColumn("n_chars", F.lit(0))
+    sets = [{tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} if w else set() for w in map(words_of, texts)]
+    near = [(i, j) for i in range(len(texts)) for j in range(i) if sets[i] == sets[j] or len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j])]
+    want = roots(len(texts), near)
+    got = {x["id"]: x["component"] for x in shingles.near_copies(df, limit=limit).collect()}
+    assert [got[i] for i in range(len(texts))] == want
+    if limit == shingles.LIMIT:
+        assert {x["doc_id"] for x in corpus_pipeline.drop_copies(spark, df, "").collect()} == set(want)
+        assert shingles.near_copies(df.limit(0)).count() == 0
+
+
 def test_pipeline_stages(spark, sf):
     docs = table(spark, sf, "documents")
     kept = docs
