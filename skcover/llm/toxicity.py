@@ -10,7 +10,8 @@ expressions and its own length-normalised difference, which a logistic curve tur
 probability; the curve is fitted on labelled rows scored by counts that have not seen them.
 
 Fitting takes a bounded sample of labelled rows (``most_rows`` of each class, the smallest by md5 of
-their id) in one task.  Scoring covers whole texts of all rows.
+their id) in one task; the curve weighs each class by all its labelled rows over the sampled ones, so
+scores mean the same at every size.  Scoring covers whole texts of all rows.
 """
 
 from __future__ import annotations
@@ -181,31 +182,32 @@ def _ratios(texts: list[str | None], toxic: list[int]) -> Model | None:
     return Model(grams, (logs[0] - logs[1]).astype(np.float32), histories, (escapes[0] - escapes[1]).astype(np.float32), np.zeros(FEATURES + 1))
 
 
-def fit_model(texts: list[str | None], toxic: list[int]) -> Model:
+def fit_model(texts: list[str | None], toxic: list[int], weight: tuple[float, float] = (1.0, 1.0)) -> Model:
     """Counts from all rows; the logistic curve from the even rows scored by the odd ones' counts and the
-    reverse.  Where a half has not both classes, a constant: the share of toxic rows."""
+    reverse.  Where a half has not both classes, a constant: the share of toxic rows.  ``weight`` says for
+    how many labelled rows an ordinary and a toxic one of these stand."""
     none = np.empty(0, np.int64)
     halves = [range(i, len(texts), 2) for i in (0, 1)]
     models = [_ratios([texts[i] for i in h], [toxic[i] for i in h]) for h in halves]
     if not all(models):
-        share = (sum(toxic) + 0.5) / (len(toxic) + 1) if toxic else 0.0
+        share = (weight[1] * sum(toxic) + 0.5) / (sum(weight[y] for y in toxic) + 1) if toxic else 0.0
         z = np.log(share / (1 - share)) if 0 < share < 1 else -40.0
         return Model(none, np.empty(0), none, np.empty(0), np.array([z] + [0.0] * FEATURES))
     x = np.array([m.features(*m.words(words_of(texts[i]))) for m, h in zip(models, reversed(halves), strict=True) for i in h]).reshape(-1, FEATURES)
     y = np.array([toxic[i] for h in reversed(halves) for i in h], float)
     model = _ratios(texts, toxic)
-    model.weights = _logistic(x, y)
+    model.weights = _logistic(x, y, np.where(y > 0, weight[1], weight[0]))
     return model
 
 
-def _logistic(x: np.ndarray, y: np.ndarray, ridge: float = 0.1) -> np.ndarray:
-    """Ridge logistic regression by Newton steps."""
+def _logistic(x: np.ndarray, y: np.ndarray, weight: np.ndarray, ridge: float = 0.1) -> np.ndarray:
+    """Ridge logistic regression of weighted rows by Newton steps."""
     a = np.column_stack([np.ones(len(x)), x])
     w = np.zeros(a.shape[1])
     for _ in range(50):
         p = 1 / (1 + np.exp(-np.clip(a @ w, -30, 30)))
-        grad = a.T @ (p - y) + ridge * w
-        hess = (a * (p * (1 - p))[:, None]).T @ a + ridge * np.eye(len(w))
+        grad = a.T @ (weight * (p - y)) + ridge * w
+        hess = (a * (weight * p * (1 - p))[:, None]).T @ a + ridge * np.eye(len(w))
         step = np.linalg.solve(hess, grad)
         w -= step
         if np.abs(step).max() < 1e-8:
@@ -220,6 +222,8 @@ def fit(docs: DataFrame, labels: DataFrame, usable: Column | None = None, most_r
     """
     known = labels.where(usable) if usable is not None else labels
     known = known.select(F.col(id_col).alias("id"), F.col(label_col).cast("int").alias("toxic")).where("id is not null and toxic in (0, 1)").groupBy("id").agg(F.max("toxic").alias("toxic"))
+    labelled = dict(known.groupBy("toxic").count().collect())
+    weight = tuple(max(1.0, labelled.get(side, 0) / most_rows) for side in (0, 1))
     order = F.md5(F.col("id").cast("string").cast("binary"))
     picked = None
     for side in (0, 1):
@@ -238,7 +242,7 @@ def fit(docs: DataFrame, labels: DataFrame, usable: Column | None = None, most_r
             own = sorted((o, t) for o, t, y in found if y == side)
             texts += [t for _, t in own]
             toxic += [side] * len(own)
-        blob = pickle.dumps(fit_model(texts, toxic).__dict__)
+        blob = pickle.dumps(fit_model(texts, toxic, weight).__dict__)
         yield pa.record_batch([pa.array([blob], pa.binary())], names=["model"])
 
     blob = rows.select("order", "text", "toxic").coalesce(1).mapInArrow(run, "model binary").first()

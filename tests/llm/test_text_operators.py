@@ -137,6 +137,17 @@ def test_toxicity_held_out(spark):
     assert all(0 <= r["score"] <= 1 for r in rows)
 
 
+def test_toxicity_curve_keeps_the_share_of_a_sampled_class(spark):
+    # words that say nothing about the label: a calibrated score is near the share of toxic rows, 5 %
+    r = np.random.default_rng(8)
+    rows = [(i, " ".join(f"w{x}" for x in r.integers(0, 300, 30)), int(i % 20 == 0)) for i in range(2000)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, toxic int")
+    for most in (100, 5000):
+        model = toxicity.fit(df.select("doc_id", "text"), df.select("doc_id", "toxic"), most_rows=most)
+        mean = toxicity.score(df.where("doc_id < 400").select("doc_id", "text"), model, ["doc_id"]).agg(F.avg("score")).first()[0]
+        assert 0.005 < mean < 0.15, (most, mean)
+
+
 def test_toxicity_edges(spark, edges):
     labels = spark.createDataFrame([(4, 1), (4, 0), (5, 0), (None, 1), (6, None), (7, 3)], "doc_id long, toxic int")
     model = toxicity.fit(edges, labels)
