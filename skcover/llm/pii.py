@@ -19,6 +19,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -80,7 +81,7 @@ def base_spans(text: str) -> list[Span]:
 
 
 def _shape(token: str) -> str:
-    return "".join("9" if "0" <= c <= "9" else "A" if c.isupper() else "a" if c.isalpha() else c for c in token[:64])
+    return "".join("9" if "0" <= c <= "9" else "A" if c.isupper() else "a" if c.isalpha() else c for c in token)
 
 
 def features(token: str) -> list[str]:
@@ -105,10 +106,10 @@ class Field:
 
     def __init__(self, names: dict[str, int], emit: np.ndarray, step: np.ndarray):
         self.names, self.emit, self.step = names, emit, step
-        self.cache: dict[str, np.ndarray] = {}
+        self.cache: dict[str | bytes, np.ndarray] = {}
 
     def scores(self, token: str) -> np.ndarray:
-        key = token if len(token) <= 64 else token[:64] + str(min(len(token), 99))
+        key = token if len(token) <= 64 else xxhash.xxh3_128_digest(token.encode("utf-8", "surrogatepass"))
         found = self.cache.get(key)
         if found is None:
             ids = [self.names[f] for f in features(token) if f in self.names]

@@ -105,6 +105,17 @@ def test_random_field():
         assert score(field.decode([tokens])[0]) == pytest.approx(score(best))
 
 
+def test_long_tokens_are_judged_whole():
+    head = "http://example.com/" + "a" * 60
+    one, two = head + "b" * 60, head + "/?key=X9:Y8:Z7." + "1" * 45
+    assert pii.features(one) != pii.features(two) and "last=9" in pii.features(two)
+    field = pii.default_field()
+    alone = pii.Field(field.names, field.emit, field.step).scores(two)
+    after = pii.Field(field.names, field.emit, field.step)
+    after.scores(one)
+    assert np.array_equal(after.scores(two), alone)
+
+
 def test_spans_and_redaction(spark, edges):
     rows = spark.createDataFrame([(100 + i, t) for i, t in enumerate(TEXTS)] + EDGES, "doc_id long, text string").withColumn("spans", F.lit("clash"))
     got = pii.spans_of(rows).collect()
