@@ -20,8 +20,10 @@ from pyspark.sql import functions as F
 from .common import cut, parts
 from .components import components
 
+#: Passes at least; labels with more rows get as many as ``RECALL`` of a pair at the wanted cosine takes.
 PASSES = 12
 WINDOW = 12
+RECALL = 0.999
 SKETCH = 256
 #: Vectors of a candidate group that are compared in one block.
 LIMIT = 1024
@@ -36,8 +38,8 @@ def _matrix(column: pa.Array) -> np.ndarray:
     return np.asarray(column.flatten().to_numpy(zero_copy_only=False), np.float64)
 
 
-def _keys(batches: Iterator[pa.RecordBatch], passes: int) -> Iterator[pa.RecordBatch]:
-    """(id, label, vec) to one row a pass: (pass, label, dim, key long, id, sketch)."""
+def _keys(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(id, label, vec, passes) to one row a pass: (pass, label, dim, key long, id, sketch)."""
     for batch in batches:
         sizes = np.asarray(pa.compute.list_value_length(batch.column("vec")))
         for dim in np.unique(sizes).tolist():
@@ -45,12 +47,15 @@ def _keys(batches: Iterator[pa.RecordBatch], passes: int) -> Iterator[pa.RecordB
             x = _matrix(own.column("vec")).reshape(-1, dim)
             x = (x / np.abs(x).max(axis=1, keepdims=True)).astype(np.float32)
             sketch = np.packbits(x @ _planes(dim, SKETCH, 0) > 0, axis=1)
-            for p in range(passes):
-                signs = np.zeros((len(x), 64), np.uint8)
-                signs[:, 1:] = x @ _planes(dim, 63, p + 1) > 0
+            passes = own.column("passes").to_numpy()
+            for p in range(int(passes.max())):
+                held = passes > p
+                of, y = own.filter(pa.array(held)), x[held]
+                signs = np.zeros((len(y), 64), np.uint8)
+                signs[:, 1:] = y @ _planes(dim, 63, p + 1) > 0
                 key = np.packbits(signs, axis=1).view(">u8").astype(np.int64).ravel()
                 yield pa.record_batch(
-                    [pa.array(np.full(len(x), p, np.int32)), own.column("label"), pa.array(np.full(len(x), dim, np.int32)), pa.array(key), own.column("id"), pa.array([r.tobytes() for r in sketch], pa.binary())],
+                    [pa.array(np.full(len(y), p, np.int32)), of.column("label"), pa.array(np.full(len(y), dim, np.int32)), pa.array(key), of.column("id"), pa.array([r.tobytes() for r in sketch[held]], pa.binary())],
                     names=["pass", "label", "dim", "key", "id", "sketch"],
                 )
 
@@ -141,7 +146,7 @@ def near_duplicates(
     Only rows of equal, non-null label and equal length are compared.  Vectors that are null, empty,
     zero or hold null or non-finite components link with nothing.  A link is a pair with a cosine of
     ``cosine`` or more, computed in double precision; none below is linked.  Identical vectors are
-    always linked.  Rows without an id, or that repeat an id, are matched like others and named by
+    always linked.  ``passes`` is a minimum: larger labels get more.  Rows without an id, or that repeat an id, are matched like others and named by
     their id.  An empty table gives an empty one; further columns are ignored.
     """
     spark = vectors.sparkSession
@@ -156,10 +161,17 @@ def near_duplicates(
     slim = cut(rows.select("id", "same"), "vector-ids")
     reps = cut(rows.where("usable").groupBy("same").agg(F.min("id").alias("id"), F.count("*").alias("n"), F.first("label").alias("label"), F.first("vec").alias("vec")), "vectors")
 
-    keyed = reps.select("id", "label", "vec").mapInArrow(lambda it: _keys(it, passes), "pass int, label long, dim int, key long, id long, sketch binary")
-    keyed = keyed.repartitionByRange(parts(spark), "pass", "label", "dim", "key", "id").sortWithinPartitions("pass", "label", "dim", "key", "id")
-    # the share of differing signs is angle/pi; the cut lies six standard deviations above it
+    # the share of differing signs is angle/pi.  Of n rows about ``window`` agree in their first log2(n/window)
+    # signs, so one pass brings a pair together with about (1 - share)^log2(n/window)
     share = float(np.arccos(min(1.0, max(-1.0, cosine))) / np.pi)
+    met = F.pow(F.lit(1 - share), F.log2(F.col("rows") / window))
+    needed = F.when(met < 1, F.ceil(F.lit(float(np.log(1 - RECALL))) / F.log(1 - met))).cast("int")
+    # only labels of many rows are sent to all tasks
+    large = reps.groupBy("label", F.size("vec").alias("dim")).agg(F.count("*").alias("rows")).select("label", "dim", needed.alias("needed")).where(F.col("needed") > passes)
+    known = reps.select("id", "label", "vec", F.size("vec").alias("dim")).join(F.broadcast(large), ["label", "dim"], "left")
+    keyed = known.select("id", "label", "vec", F.coalesce("needed", F.lit(passes)).alias("passes")).mapInArrow(_keys, "pass int, label long, dim int, key long, id long, sketch binary")
+    keyed = keyed.repartitionByRange(parts(spark), "pass", "label", "dim", "key", "id").sortWithinPartitions("pass", "label", "dim", "key", "id")
+    # the cut lies six standard deviations above the share of differing signs
     most = int(np.ceil(SKETCH * share + 6 * np.sqrt(SKETCH * share * (1 - share)) + 1))
     near = cut(keyed.mapInArrow(lambda it: _neighbours(it, window, most), "a long, b long").distinct(), "neighbours")
     groups = components(near)

@@ -121,6 +121,20 @@ def test_vectors(spark, limit):
     assert vectors.near_duplicates(df.limit(0)).count() == 0
 
 
+def test_vector_passes_follow_the_rows_of_a_label(spark):
+    # isolated pairs at cosine 0.935 in one large label, found with a small window
+    r = np.random.default_rng(4)
+    x = r.standard_normal((6000, 48))
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    for i in range(300):
+        side = x[300 + i] - (x[300 + i] @ x[i]) * x[i]
+        x[300 + i] = 0.935 * x[i] + np.sqrt(1 - 0.935**2) * side / np.linalg.norm(side)
+    df = spark.createDataFrame([(i, v.tolist(), 0) for i, v in enumerate(x)], "vec_id long, embedding array<double>, label int")
+    got = {q["id"]: q["component"] for q in vectors.near_duplicates(df, window=2).where("id < 600").collect()}
+    found = sum(got[300 + i] == i for i in range(300))
+    assert found >= 297, found
+
+
 @pytest.mark.parametrize("limit", [shingles.LIMIT, 4])
 def test_near_copies_of_the_pipeline_are_the_definition(spark, limit):
     r = np.random.default_rng(11)
