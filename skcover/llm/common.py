@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import ctypes
+import gc
 import tempfile
 import uuid
 from collections import defaultdict
@@ -23,8 +25,11 @@ _made: list[str] = []
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a local one only where none is configured."""
-    return spark.conf.get("spark.checkpoint.dir", None) or f"{tempfile.gettempdir()}/skcover-shared"
+    """The folder that driver and executors share.  Only a local master may do without one that is configured."""
+    found = spark.conf.get("spark.checkpoint.dir", None)
+    if not found and not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
+    return found or f"{tempfile.gettempdir()}/skcover-shared"
 
 
 def cut(df: DataFrame, label: str) -> DataFrame:
@@ -80,6 +85,16 @@ def ascii_lower(col: str | Column) -> Column:
     return F.when(F.octet_length(col) == F.char_length(col), F.lower(col)).otherwise(F.translate(col, _UPPER, _UPPER.lower()))
 
 
+def trim() -> None:
+    """Give freed memory of this Python process back to the system: a reused worker would keep what earlier tasks took."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library has no such call
+        pass
+
+
 def words_of(text: str | None) -> list[bytes]:
     """Lower-cased (A-Z only) words of a text, as bytes."""
     return text.encode("utf-8", "surrogatepass").lower().split() if text else []
