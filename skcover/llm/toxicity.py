@@ -219,6 +219,8 @@ def fit(docs: DataFrame, labels: DataFrame, usable: Column | None = None, most_r
     """A model from labelled rows; ``usable`` restricts the labels (by their columns).
 
     Rows without an id, text or a 0/1 label are not used; an id with several labels counts as toxic if one is.
+    An id that repeats in ``docs`` gives each of its texts.  Empty tables, and labels of one class only, give a
+    model that says the share of toxic rows of every text.  Further columns are ignored.
     """
     known = labels.where(usable) if usable is not None else labels
     known = known.select(F.col(id_col).alias("id"), F.col(label_col).cast("int").alias("toxic")).where("id is not null and toxic in (0, 1)").groupBy("id").agg(F.max("toxic").alias("toxic"))
@@ -245,12 +247,17 @@ def fit(docs: DataFrame, labels: DataFrame, usable: Column | None = None, most_r
         blob = pickle.dumps(fit_model(texts, toxic, weight).__dict__)
         yield pa.record_batch([pa.array([blob], pa.binary())], names=["model"])
 
-    blob = rows.select("order", "text", "toxic").coalesce(1).mapInArrow(run, "model binary").first()
+    # only the picked rows move to the one task that fits
+    blob = rows.select("order", "text", "toxic").repartition(1).mapInArrow(run, "model binary").first()
     return Model(**pickle.loads(blob[0])) if blob else fit_model([], [])
 
 
 def score(docs: DataFrame, model: Model, id_cols: list[str], text_col: str = "text") -> DataFrame:
-    """``id_cols`` and ``score`` (0 to 1) for every row; null and empty texts are scored as texts without words."""
+    """``id_cols`` and ``score`` (0 to 1) for every row; null and empty texts are scored as texts without words.
+
+    Repeated rows stay and score alike; long texts are scored whole; an empty table gives an empty one.  Columns
+    that are not in ``id_cols``, one named like a column made here included, are ignored.
+    """
     shared = docs.sparkSession.sparkContext.broadcast(model.__dict__)  # bounded by the sampled rows
     schema = docs.select(*(F.col(f"`{c}`") for c in id_cols)).schema
     kept = [f"k{i}" for i in range(len(id_cols))]
