@@ -15,6 +15,7 @@ from __future__ import annotations
 import hashlib
 import random
 import re
+from bisect import bisect_left
 from collections.abc import Iterator
 
 import numpy as np
@@ -26,6 +27,8 @@ from pyspark.sql import functions as F
 from .common import slices
 
 KINDS = ("email", "ip", "card", "phone", "secret")
+#: Tokens that are decoded in one numpy batch.
+CELLS = 65_536
 TAGS = ("O", *(f"{p}-{k}" for k in KINDS for p in "BI"))
 
 _DOMAIN = re.compile(r"[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
@@ -35,6 +38,7 @@ _IP = re.compile(r"(?<![0-9])[0-9]+(?:\.[0-9]+){3}")
 _CARD = re.compile(r"[0-9](?:[\x20-]?[0-9])+")
 _PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 _TOUCHED = re.compile(r"[0-9@]")
+_BLANKS = re.compile(r"[ \t]*")
 _WHITE = frozenset("\x20\t\n\x0b\x0c\r")
 
 Span = tuple[int, int, int]  # start, kind, end
@@ -122,8 +126,13 @@ class Field:
         """The best tags of each sequence; outside tags stand before its first and after its last token."""
         out: list[list[int]] = [[] for _ in sequences]
         order = sorted(range(len(sequences)), key=lambda i: len(sequences[i]))
-        for s in range(0, len(order), 512):
-            own = order[s : s + 512]
+        s = 0
+        while s < len(order):
+            # as many as fill CELLS with the longest of them, or one longer sequence
+            e = s + 1
+            while e < len(order) and (e + 1 - s) * len(sequences[order[e]]) <= CELLS:
+                e += 1
+            own, s = order[s:e], e
             for i, tags in zip(own, self._batch([sequences[i] for i in own]), strict=True):
                 out[i] = tags
         return out
@@ -268,10 +277,8 @@ def _runs(text: str) -> Iterator[list[tuple[int, int]]]:
             start -= 1
         while stop < len(text) and text[stop] not in _WHITE:
             stop += 1
-        gap = text[end:start] if run and start - end <= 8 else "\n"
-        if gap.strip(" \t") or "\n" in gap:
-            if run:
-                yield run
+        if run and not _BLANKS.fullmatch(text, end, start):
+            yield run
             run = []
         run.append((start, stop))
         end = stop
@@ -311,12 +318,32 @@ def plausible(text: str, kind: int) -> bool:
     return len(text) >= 8 and bool(digits) and len(digits) < len(text)
 
 
+def _merged(spans: list[Span]) -> tuple[list[int], list[int]]:
+    """Starts and ends of what the sorted spans cover, overlapping ones as one."""
+    starts: list[int] = []
+    ends: list[int] = []
+    for s, _, e in spans:
+        if ends and s < ends[-1]:
+            ends[-1] = max(ends[-1], e)
+        else:
+            starts.append(s)
+            ends.append(e)
+    return starts, ends
+
+
+def _meets(taken: tuple[list[int], list[int]], a: int, b: int) -> bool:
+    starts, ends = taken
+    last = bisect_left(starts, b) - 1  # the last one that starts before b
+    return last >= 0 and ends[last] > a
+
+
 def find(texts: list[str], field: Field) -> list[tuple[list[Span], list[Span]]]:
     """For each text: (spans of the fixed patterns, all spans), sorted by start, then kind."""
     base = [base_spans(t) if t else [] for t in texts]
     runs = [(i, run) for i, t in enumerate(texts) if t for run in _runs(t)]
     tags = field.decode([[texts[i][a:b] for a, b in run] for i, run in runs]) if runs else []
     added: list[list[Span]] = [[] for _ in texts]
+    taken = [_merged(b) for b in base]
     for (i, run), path in zip(runs, tags, strict=True):
         open_: list[int] | None = None
         found = []
@@ -332,7 +359,7 @@ def find(texts: list[str], field: Field) -> list[tuple[list[Span], list[Span]]]:
         for kind, a, b in found:
             if cut := _trim(texts[i], kind, a, b):
                 a, b = cut
-                if plausible(texts[i][a:b], kind) and not any(s < b and a < e for s, _, e in base[i]):
+                if plausible(texts[i][a:b], kind) and not _meets(taken[i], a, b):
                     added[i].append((a, kind, b))
     return [(b, sorted(b + x)) for b, x in zip(base, added, strict=True)]
 
@@ -372,7 +399,9 @@ def _weights(field: Field | None) -> tuple:
 def spans_of(docs: DataFrame, field: Field | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Rows (id, n_email, n_ip, n_card, n_phone, base_sha256, spans, n_added) for every row of ``docs``.
 
-    Counts and digest are of the fixed patterns.  Offsets are code points.  Null texts have no spans.
+    Counts and digest are of the fixed patterns.  Offsets are code points.  Null and empty texts have no spans,
+    long ones are read whole.  Repeated rows and ids stay, an id may be null; an empty table gives an empty one.
+    Further columns, those named like a result included, are ignored.
     """
     weights = _weights(field)
 
@@ -392,7 +421,9 @@ def spans_of(docs: DataFrame, field: Field | None = None, id_col: str = "doc_id"
 
 
 def redact(docs: DataFrame, field: Field | None = None, text_col: str = "text") -> DataFrame:
-    """``docs`` with every span in ``text_col`` replaced by its kind; other columns and null texts stay."""
+    """``docs`` with every span in ``text_col`` replaced by its kind; other columns, null texts and repeated rows stay.
+
+    An empty table gives an empty one."""
     weights = _weights(field)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
