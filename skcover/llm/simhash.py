@@ -1,8 +1,9 @@
 """Near copies by SimHash: fingerprints, pigeonhole blocks, verified Hamming links, components.
 
-A 64-bit fingerprint is cut into ``BLOCKS`` blocks.  Fingerprints that differ in at most
-``distance`` bits leave at least ``BLOCKS - distance`` blocks untouched, so they meet in one of the
-C(BLOCKS, distance) tables keyed by that many blocks.  Rows that meet are compared bit by bit.  A
+A 64-bit fingerprint is cut into k + ``distance`` blocks.  Fingerprints that differ in at most
+``distance`` bits leave at least k blocks untouched, so they meet in one of the C(k + distance, k)
+tables keyed by k blocks.  More fingerprints take a larger k: longer keys in more tables, so that a
+key has few fingerprints at every size; every k finds the same links.  Rows that meet are compared bit by bit.  A
 key with more than ``LIMIT`` fingerprints is cut into chunks that are compared two by two in tasks
 of their own, so no task holds more than two chunks of a key and nothing is left out.  What leaves
 a comparison is a spanning forest of the links found, never all pairs.
@@ -24,8 +25,9 @@ from pyspark.sql import functions as F
 from .common import cut, parts, slices, words_of
 from .components import components
 
-#: Blocks of a fingerprint: with 4 differing bits, three of seven stay equal (35 tables).
-BLOCKS = 7
+#: Fingerprints that a key may have on average; and the most blocks a key may have (at 4 bits 210 tables).
+A_KEY = 16
+MOST_KEPT = 6
 #: Fingerprints of one key that are compared in one piece.
 LIMIT = 1024
 SEED = 42
@@ -62,12 +64,21 @@ def fingerprints(docs: DataFrame, shingle: int = 4, id_col: str = "doc_id", text
     return docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text")).mapInArrow(run, "id long, fp long")
 
 
-def _masks(distance: int) -> list[int]:
-    """One mask for each choice of the blocks that stay equal, as signed longs."""
-    edge = [round(64 * i / BLOCKS) for i in range(BLOCKS + 1)]
-    block = [sum(1 << b for b in range(edge[i], edge[i + 1])) for i in range(BLOCKS)]
-    kept = [sum(block[i] for i in held) for held in combinations(range(BLOCKS), BLOCKS - distance)]
-    return [m - (1 << 64) if m >> 63 else m for m in kept]
+def _kept(n: int, distance: int) -> int:
+    """The fewest blocks a key must have for ``A_KEY`` of n fingerprints or fewer on average, two at least."""
+    k = 2
+    while k < MOST_KEPT and n > A_KEY << (64 * k // (k + distance)):
+        k += 1
+    return k
+
+
+def _masks(distance: int, kept: int) -> list[int]:
+    """One mask for each choice of the ``kept`` blocks that stay equal, as signed longs."""
+    blocks = kept + distance
+    edge = [round(64 * i / blocks) for i in range(blocks + 1)]
+    block = [sum(1 << b for b in range(edge[i], edge[i + 1])) for i in range(blocks)]
+    masks = [sum(block[i] for i in held) for held in combinations(range(blocks), kept)]
+    return [m - (1 << 64) if m >> 63 else m for m in masks]
 
 
 def _forest(fp: np.ndarray, other: np.ndarray | None, distance: int) -> list[tuple[int, int]]:
@@ -125,10 +136,11 @@ def _meet(batches: Iterator[pa.RecordBatch], distance: int) -> Iterator[pa.Recor
         yield linked(*held)
 
 
-def hamming_links(fps: DataFrame, distance: int = 4, limit: int = LIMIT) -> DataFrame:
+def hamming_links(fps: DataFrame, distance: int = 4, limit: int = LIMIT, kept: int | None = None) -> DataFrame:
     """Distinct fingerprints (fp long) to links (a, b) that join the same components as all pairs
-    within ``distance`` bits do; every link returned is such a pair."""
-    masks = _masks(distance)
+    within ``distance`` bits do; every link returned is such a pair.  ``kept`` is the number of blocks of
+    a key, by default from the number of fingerprints."""
+    masks = _masks(distance, kept or _kept(fps.count(), distance))
     keys = F.array(*(F.struct(F.xxhash64(F.lit(i), F.col("fp").bitwiseAND(F.lit(m).cast("long"))).alias("key")) for i, m in enumerate(masks)))
     rows = fps.select("fp", F.explode(keys).alias("k")).select("fp", "k.key")
     shared = cut(rows.groupBy("key").count().where("count > 1").select("key", F.ceil(F.col("count") / limit).cast("int").alias("chunks")), "blocks")
