@@ -49,8 +49,18 @@ def test_hash_is_sparks(spark):
     assert got % 2**64 == xxhash.xxh64_intdigest(b"a b c d", 42)
 
 
-@pytest.mark.parametrize("limit", [simhash.LIMIT, 8])
-def test_hamming_links_join_all_close_pairs(spark, limit):
+def test_blocks_of_a_key_follow_the_fingerprints():
+    assert [simhash._kept(n, 4) for n in (0, 10**6, 10**8, 10**10, 10**11, 10**15)] == [2, 2, 3, 4, 5, 6]
+    for kept in (2, 3, 5):  # any four bits leave the blocks of some mask untouched
+        masks = [m % 2**64 for m in simhash._masks(4, kept)]
+        r = np.random.default_rng(kept)
+        for _ in range(200):
+            flipped = sum(1 << int(b) for b in r.choice(64, 4, replace=False))
+            assert any(not m & flipped for m in masks)
+
+
+@pytest.mark.parametrize(("limit", "kept"), [(simhash.LIMIT, None), (8, None), (8, 3), (simhash.LIMIT, 4)])
+def test_hamming_links_join_all_close_pairs(spark, limit, kept):
     r = np.random.default_rng(5)
     base = r.integers(0, 2**63, 120, dtype=np.uint64)
     fps = set(base.tolist())
@@ -64,7 +74,7 @@ def test_hamming_links_join_all_close_pairs(spark, limit):
     close = np.bitwise_count(fps[:, None] ^ fps) <= 4
     want = roots(len(fps), np.argwhere(np.triu(close, 1)).tolist())
     place = {int(f): i for i, f in enumerate(fps.view(np.int64))}
-    rows = simhash.hamming_links(spark.createDataFrame([(int(f),) for f in fps.view(np.int64)], "fp long"), 4, limit).collect()
+    rows = simhash.hamming_links(spark.createDataFrame([(int(f),) for f in fps.view(np.int64)], "fp long"), 4, limit, kept).collect()
     links = [(place[x["a"]], place[x["b"]]) for x in rows]
     assert all(close[a, b] for a, b in links)
     assert roots(len(fps), links) == want
@@ -116,11 +126,60 @@ def test_vectors(spark, limit):
     assert len(got) == len(rows)
     links = np.array([got[i]["n_links"] for i in range(len(rows))])
     assert (links <= want.sum(1)).all()
+    print("op10 recall against brute force", links.sum() / want.sum())
     assert links.sum() >= 0.98 * want.sum()
     assert np.mean([got[i]["component"] == comp[i] for i in range(len(rows))]) > 0.98
     assert vectors.near_duplicates(df.limit(0)).count() == 0
 
 
+def test_vectors_are_linked_by_row_and_not_by_id(spark):
+    rows = [(1, [1.0, 0.0], "a"), (2, [0.0, 1.0], "a"), (2, [1.0, 0.01], "a"), (None, [1.0, 0.02], "a"), (None, [-1.0, 0.0], "a"), (5, [0.0, 2.0], "b"), (6, [0.0, 2.0], None), (7, [1.0, 0.0], "b"), (8, [1.0, 0.0], "b"), (8, [1.0, 0.0], "b")]
+    got = [(r["id"], r["n_links"], r["component"]) for r in vectors.near_duplicates(spark.createDataFrame(rows, "vec_id long, embedding array<double>, label string")).collect()]
+    want = [(1, 2, 1), (2, 0, 2), (2, 2, 1), (None, 2, 1), (None, 0, None), (5, 0, 5), (6, 0, 6), (7, 2, 7), (8, 2, 7), (8, 2, 7)]
+    assert sorted(got, key=str) == sorted(want, key=str)
+    # labels of other types keep their values
+    df = spark.createDataFrame([(1, [1.0, 0.0], 1.2), (2, [1.0, 0.0], 1.7), (3, [1.0, 0.0], 1.7)], "vec_id long, embedding array<double>, label double")
+    assert {r["id"]: r["n_links"] for r in vectors.near_duplicates(df).collect()} == {1: 0, 2: 1, 3: 1}
+
+
+def test_vectors_around_one_centre_are_no_group(spark):
+    # 1,500 vectors at cosine about 0.8 to each other: alike in most signs, but no pair reaches 0.93
+    r = np.random.default_rng(6)
+    x = r.standard_normal((1500, 64))
+    x = x / np.linalg.norm(x, axis=1, keepdims=True) + 2 * np.eye(64)[0]
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    most = (x @ x.T - np.eye(len(x))).max()
+    df = spark.createDataFrame([(i, v.tolist(), 0) for i, v in enumerate(x)], "vec_id long, embedding array<double>, label int")
+    seen = []
+    own = vectors.components
+    vectors.components = lambda links: (seen.append(links.count()), own(links))[1]
+    try:
+        got = vectors.near_duplicates(df, cosine=float(most) + 1e-6).collect()
+    finally:
+        vectors.components = own
+    assert seen[0] == 0 and all(r["n_links"] == 0 for r in got)
+
+
+def test_windows_reach_over_partition_edges():
+    import pyarrow as pa
+
+    n = 40
+    rows = pa.record_batch([pa.array(np.zeros(n, np.int32)), pa.array(np.zeros(n, np.int64)), pa.array(np.arange(n)), pa.array(np.arange(n)), pa.array([b"\0" * 32] * n, pa.binary())], names=["pass", "grp", "key", "node", "sketch"])
+    want = {(a, b) for a in range(n) for b in range(a + 1, min(n, a + 4))}
+    for cuts in ([0, 10, 25, 40], [0, 2, 3, 20, 21, 40], [0, 40]):
+        found, edge = set(), []
+        for a, b in zip(cuts[:-1], cuts[1:], strict=True):
+            for out in vectors._neighbours(iter([rows.slice(a, (b - a) // 2), rows.slice(a + (b - a) // 2, b - a - (b - a) // 2)]), 3, 0):
+                for r in out.to_pylist():
+                    found.add((r["a"], r["b"])) if r["b"] is not None else edge.append(r)
+        assert len({r["a"] for r in edge}) == len(edge)
+        ends = pa.Table.from_pylist(sorted(edge, key=lambda r: r["key"]), schema=pa.schema([("a", pa.int64()), ("b", pa.int64()), ("pass", pa.int32()), ("grp", pa.int64()), ("key", pa.int64()), ("sketch", pa.binary())]))
+        ends = ends.drop_columns(["b"]).rename_columns(["node", "pass", "grp", "key", "sketch"]).to_batches()
+        for out in vectors._neighbours(iter(ends), 3, 0):
+            found |= {(r["a"], r["b"]) for r in out.to_pylist() if r["b"] is not None}
+        assert want <= found
+
+
 def test_vector_passes_follow_the_rows_of_a_label(spark):
     # isolated pairs at cosine 0.935 in one large label, found with a small window
     r = np.random.default_rng(4)
@@ -171,9 +230,13 @@ def test_pipeline_stages(spark, sf):
     toxic = {r[0] for r in table(spark, sf, "labels").where("toxic = 1").select("doc_id").collect()}
     left = {r["doc_id"] for r in seen["toxicity"][1].collect()}
     assert len(toxic & left) <= 0.3 * len(toxic)
+    # the near copies by brute force: five-word shingles, similarity 0.8 or more
+    texts = {r["doc_id"]: r["text"] for r in seen["toxicity"][1].collect()}
+    ids = sorted(texts)
+    sets = [{tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} if w else set() for w in (words_of(texts[i]) for i in ids)]
+    near = [(i, j) for i in range(len(ids)) for j in range(i) if sets[i] == sets[j] or len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j])]
     once = {r["doc_id"] for r in seen["near_copies"][1].collect()}
-    comp = {r["id"]: r["component"] for r in simhash.near_duplicates(seen["toxicity"][1]).collect()}
-    assert once == set(comp.values())
+    assert once == {ids[r] for r in roots(len(ids), near)}
     clean = {r["doc_id"]: r for r in seen["personal_data"][1].collect()}
     field = pii.default_field()
     for r in seen["near_copies"][1].collect():

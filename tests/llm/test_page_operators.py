@@ -172,3 +172,19 @@ def test_interleave(spark):
     assert mixing.mixed(df, weights={"hot": 3}, block_rows=4).columns == df.columns
     with pytest.raises(ValueError):
         mixing.interleave(df, {"hot": 0})
+
+
+def test_interleave_deals_a_repeated_key(spark):
+    # a key and the missing key on a third of the rows each, other columns with a map and clashing names
+    rows = [(None if i % 3 == 0 else 7 if i % 3 == 1 else i, "a", f"text {i // 2}", {"k": i}) for i in range(900)]
+    df = spark.createDataFrame(rows, "doc_id long, source string, mark string, bucket map<string,int>")
+    got = mixing.interleave(df, {"a": 2}, block_rows=4, bucket_rows=20).collect()
+    places = sorted((r["mix_slot"], r["mix_row"]) for r in got)
+    assert len(got) == 900 and len(set(places)) == 900 and places == [(i // 4, i % 4) for i in range(900)]
+    import hashlib
+
+    order = [r["doc_id"] for r in sorted(got, key=lambda r: (r["mix_slot"], r["mix_row"]))]
+    mark = lambda i: hashlib.md5(("" if i is None else str(i)).encode()).hexdigest()
+    assert [mark(i) for i in order] == sorted(map(mark, order))
+    again = mixing.interleave(df.repartition(7), {"a": 2}, block_rows=4, bucket_rows=20).collect()
+    assert sorted((r["mix_slot"], r["mix_row"], str(r["bucket"])) for r in got) == sorted((r["mix_slot"], r["mix_row"], str(r["bucket"])) for r in again)
