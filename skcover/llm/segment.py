@@ -30,8 +30,9 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import numbering, slices
+from .common import numbering, slices, trim
 
+#: Where ``load`` looks unless it is told.
 MODEL_PATH = "/opt/tokenizers/piece_bpe_32k.model"
 SAMPLES = 2
 #: Bytes of text whose lattices are built together.
@@ -431,12 +432,14 @@ def encode(docs: DataFrame, k: int = SAMPLES, vocabulary: Vocabulary | None = No
     """Rows (id, sample, ids, n_ids, log_prob, perturbed, log_inclusion): up to ``k`` distinct segmentations a row.
 
     A text with fewer segmentations than k gives all it has, with inclusion 1.  Null and empty texts
-    give one empty segmentation.  A repeated row repeats its samples; the id (null: empty) is the seed.
+    give one empty segmentation.  A repeated row repeats its samples; the id (null: empty) is the seed.  Long
+    texts are segmented whole; an empty table gives an empty one; further columns are ignored.
     """
     vocabulary = vocabulary or load()
     pieces, first_byte, weight = vocabulary.pieces, vocabulary.first_byte, vocabulary.weight
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        trim()
         own = Vocabulary(pieces, first_byte, weight)
         trie = Trie(own)
         frequent = Frequent(trie, own)

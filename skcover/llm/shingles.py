@@ -1,11 +1,15 @@
-"""Near copies by word shingles: MinHash bands find groups, true similarities link inside them.
-
-A text's shingles are the different runs of ``shingle`` words.  ``BANDS`` keys of ``ROWS`` minima
-each are drawn from them; texts that share a key are joined to candidate groups by a star to the
-key's least id, so a common key costs as many links as it has texts.  A pair of similarity s shares
-a key with probability 1 - (1 - s^5)^24: 0.99992 at 0.8, 0.999999 at 0.85.  Inside a group every
-pair that is not yet connected is compared by its shingles themselves, in blocks of bounded size.
-Texts of the same words are one row from the start.
+"""Near copies by SimHash, verified by the similarity of word shingles.
+
+A text's shingles are the different runs of ``shingle`` words; its SimHash is the majority of their
+hashes' bits.  Fingerprints within ``distance`` bits, found by pigeonhole blocks (``simhash``), are
+candidates.  Few bits stand for a high similarity: two texts of similarity 0.8 differ in about ten
+of 64, which no number of pigeonhole blocks finds at a bearable cost.  So keys of minima complete
+the candidates: ``BANDS`` keys of ``ROWS`` minima each, and texts that share a key are joined by a
+star to the key's least id, so a common key costs as many links as it has texts.  A pair of
+similarity s shares a key with probability 1 - (1 - s^5)^24: 0.99992 at 0.8, 0.999999 at 0.85.
+Inside a group of candidates every pair that is not yet connected is compared by its shingles
+themselves, in blocks of bounded size, so no link rests on a hash.  Texts of the same words are one
+row from the start.
 """
 
 from __future__ import annotations
@@ -18,15 +22,16 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, parts, slices, words_of
+from .common import cut, parts, slices, trim, words_of
 from .components import components
+from .simhash import hamming_links, majority
 
 BANDS = 24
 ROWS = 5
 SEED = 42
 #: Texts, and shingles in all, of a candidate group that are compared in one block.
 LIMIT = 1024
-LIMIT_SHINGLES = 2_000_000
+LIMIT_SHINGLES = 1_000_000
 
 _draw = np.random.default_rng(SEED)
 _FACTOR = _draw.integers(0, 2**63, BANDS * ROWS, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
@@ -60,16 +65,20 @@ def band_keys(hashes: np.ndarray) -> np.ndarray:
 
 
 def _marked(batches: Iterator[pa.RecordBatch], shingle: int) -> Iterator[pa.RecordBatch]:
-    """(id, text) to (id, digest of the words, number of shingles, band keys)."""
+    """(id, text) to (id, digest of the words, number of shingles, band keys, SimHash)."""
     for batch in slices(batches):
-        digests, n, keys = [], [], []
+        digests, n, keys, fps = [], [], [], []
         for text in batch.column("text").to_pylist():
             words = words_of(text)
             found = shingles(words, shingle)
             digests.append(xxhash.xxh3_128_digest(b" ".join(words)))
             n.append(len(found))
             keys.append(band_keys(found) if len(found) else None)
-        yield pa.record_batch([batch.column("id"), pa.array(digests, pa.binary()), pa.array(n, pa.int64()), pa.array(keys, pa.list_(pa.int64()))], names=["id", "digest", "n", "keys"])
+            fps.append(majority(found))
+        yield pa.record_batch(
+            [batch.column("id"), pa.array(digests, pa.binary()), pa.array(n, pa.int64()), pa.array(keys, pa.list_(pa.int64())), pa.array(np.array(fps, np.uint64).view(np.int64))],
+            names=["id", "digest", "n", "keys", "fp"],
+        )
 
 
 def _links(left: list[np.ndarray], right: list[np.ndarray] | None, least: float) -> list[tuple[int, int]]:
@@ -109,6 +118,7 @@ def _verify(batches: Iterator[pa.RecordBatch], least: float) -> Iterator[pa.Reco
         ids = [i for i, _ in left + right]
         return pa.record_batch([pa.array([ids[i] for i, _ in links], pa.int64()), pa.array([ids[j] for _, j in links], pa.int64())], names=["a", "b"])
 
+    trim()
     now, held = None, []
     for batch in batches:
         hashes = batch.column("hashes")
@@ -122,24 +132,32 @@ def _verify(batches: Iterator[pa.RecordBatch], least: float) -> Iterator[pa.Reco
         yield flush(held)
 
 
-def near_copies(docs: DataFrame, shingle: int = 5, least: float = 0.8, limit: int = LIMIT, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def near_copies(docs: DataFrame, shingle: int = 5, least: float = 0.8, distance: int = 4, limit: int = LIMIT, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, component) for each row with an id: the least id reachable over pairs of texts whose sets of
     word shingles have a Jaccard similarity of ``least`` or more.
 
-    Texts are lower-cased (A-Z) and cut into words.  Null and empty texts are copies of each other.
+    Texts are lower-cased (A-Z) and cut into words; whole texts are read.  Null and empty texts are copies of
+    each other.  A repeated id joins its texts; rows without an id are not looked at.  An empty table gives an
+    empty one; further columns are ignored.
     """
     spark = docs.sparkSession
     slim = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text")).where("id is not null")
-    marked = cut(slim.mapInArrow(lambda it: _marked(it, shingle), "id long, digest binary, n long, keys array<long>"), "shingle-keys")
-    reps = cut(marked.groupBy("digest").agg(F.min("id").alias("node"), F.first("n").alias("n"), F.first("keys").alias("keys")), "shingle-nodes")
+    marked = cut(slim.mapInArrow(lambda it: _marked(it, shingle), "id long, digest binary, n long, keys array<long>, fp long"), "shingle-keys")
+    reps = cut(marked.groupBy("digest").agg(F.min("id").alias("node"), *(F.first(c).alias(c) for c in ("n", "keys", "fp"))), "shingle-nodes")
     rows = reps.select("node", F.explode("keys").alias("key"))
     stars = rows.join(rows.groupBy("key").agg(F.min("node").alias("least"), F.count("*").alias("texts")).where("texts > 1").select("key", "least"), "key")
+    # texts of one fingerprint are a star too, and linked fingerprints link their least texts
+    marks = cut(reps.where("n > 0").groupBy("fp").agg(F.min("node").alias("least")), "shingle-marks")
+    alike = reps.where("n > 0").select("node", "fp").join(marks, "fp").select("node", "least")
+    linked = hamming_links(marks.select("fp"), distance).join(marks.withColumnsRenamed({"fp": "a", "least": "node"}), "a").join(marks.withColumnsRenamed({"fp": "b"}), "b").select("node", "least")
+    stars = stars.select("node", "least").union(alike).union(linked)
     groups = components(cut(stars.where("node <> least").select(F.col("node").alias("a"), F.col("least").alias("b")).distinct(), "shingle-stars"))
     groups = cut(groups.union(groups.select(F.col("root").alias("id"), "root").distinct()), "shingle-groups")
     sized = groups.join(reps.select(F.col("node").alias("id"), "n"), "id").groupBy("root")
     sizes = cut(sized.agg(F.greatest(F.ceil(F.count("*") / limit), F.ceil(F.sum("n") / LIMIT_SHINGLES)).cast("int").alias("chunks")), "shingle-sizes")
 
     def hashed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        trim()
         for batch in slices(batches):
             found = [shingles(words_of(t), shingle).view(np.int64) for t in batch.column("text").to_pylist()]
             yield pa.record_batch([batch.column("id"), batch.column("root"), batch.column("chunks"), pa.array(found, pa.list_(pa.int64()))], names=["id", "root", "chunks", "hashes"])

@@ -46,7 +46,12 @@ def fingerprint(words: list[bytes], shingle: int = 4) -> int:
     ends = ends.tolist()
     one = xxhash.xxh64_intdigest
     n = len(words) - shingle + 1
-    hashes = np.fromiter((one(text[a:b], SEED) for a, b in zip(starts, ends[shingle - 1 :], strict=False)), np.uint64, n)
+    return majority(np.fromiter((one(text[a:b], SEED) for a, b in zip(starts, ends[shingle - 1 :], strict=False)), np.uint64, n))
+
+
+def majority(hashes: np.ndarray) -> int:
+    """The bits that are set in over half the hashes."""
+    n = len(hashes)
     set_in = np.zeros(64, np.int64)
     for i in range(0, n, 1 << 15):
         set_in += np.unpackbits(hashes[i : i + (1 << 15)].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
