@@ -30,8 +30,13 @@ def test_components(spark):
     r = np.random.default_rng(1)
     links = [(int(a), int(b)) for a, b in r.integers(0, 400, (250, 2))] + [(i, i + 1) for i in range(400, 500)] + [(600, i) for i in range(601, 900)] + [(7, 7)]
     want = roots(900, links)
-    got = {x["id"]: x["root"] for x in components(spark.createDataFrame([*links, (None, 3)], "a long, b long")).collect()}
-    assert all(got.get(i, i) == want[i] for i in range(900))
+    for one_task in (0, 10**6):
+        found = components(spark.createDataFrame([*links, (None, 3)], "a long, b long"), one_task=one_task)
+        got = {x["id"]: x["root"] for x in found.collect()}
+        assert all(got.get(i, i) == want[i] for i in range(900))
+        assert found.columns == ["id", "root"] and set(got) == {i for i in range(900) if want[i] != i}
+    chain = spark.range(5000).selectExpr("id as a", "id + 1 as b")
+    assert {x["root"] for x in components(chain).collect()} == {0}
     assert components(spark.createDataFrame([], "a long, b long")).count() == 0
 
 
