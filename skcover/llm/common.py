@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 import ctypes
-import gc
 import tempfile
 import uuid
 from collections import defaultdict
@@ -86,8 +85,8 @@ def ascii_lower(col: str | Column) -> Column:
 
 
 def trim() -> None:
-    """Give freed memory of this Python process back to the system: a reused worker would keep what earlier tasks took."""
-    gc.collect()
+    """Give freed memory of this Python process back to the system; what freed arrays leave behind would
+    otherwise stay with a worker for all its tasks."""
     pa.default_memory_pool().release_unused()
     try:
         ctypes.CDLL("libc.so.6").malloc_trim(0)
@@ -108,7 +107,8 @@ def numbering() -> defaultdict:
 
 
 def slices(batches: Iterable[pa.RecordBatch], text: str = "text", limit: int = SLICE_CHARS) -> Iterator[pa.RecordBatch]:
-    """Cut batches so that each piece has about ``limit`` bytes of text, or one longer row."""
+    """Cut batches so that each piece has about ``limit`` bytes of text, or one longer row.  Memory that the work
+    on a piece freed goes back to the system before the next one."""
     for batch in batches:
         if not batch.num_rows:
             continue
@@ -117,9 +117,12 @@ def slices(batches: Iterable[pa.RecordBatch], text: str = "text", limit: int = S
         for i, n in enumerate(sizes):
             if held and held + (n or 0) > limit:
                 yield batch.slice(start, i - start)
+                trim()
                 start, held = i, 0
             held += n or 0
         yield batch.slice(start)
+        if held > limit // 4:
+            trim()
 
 
 import pyarrow.compute  # noqa: E402,F401  (pa.compute is used above)

@@ -36,7 +36,7 @@ from .common import numbering, slices, trim
 MODEL_PATH = "/opt/tokenizers/piece_bpe_32k.model"
 SAMPLES = 2
 #: Bytes of text whose lattices are built together.
-SLICE = 1_800_000
+SLICE = 1_200_000
 #: Nats a byte that keep the sums over a unit's segmentations near 1.
 GAIN = 2.0
 BLANK = "▁"

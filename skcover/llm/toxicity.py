@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import numbering, slices, words_of
+from .common import numbering, slices, trim, words_of
 
 ORDER = 5
 DISCOUNT = 0.75
@@ -113,7 +113,7 @@ def _counts(texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
             k, c = np.unique(_grams(*_stream(w), ORDER), return_counts=True)
             keys.append(k)
             n.append(c)
-            if len(keys) == 500:
+            if len(keys) == 200:
                 k, c = _summed(keys, n)
                 keys, n = [k], [c]
     return _summed(keys, n)
@@ -245,6 +245,7 @@ def fit(docs: DataFrame, labels: DataFrame, usable: Column | None = None, most_r
             texts += [t for _, t in own]
             toxic += [side] * len(own)
         blob = pickle.dumps(fit_model(texts, toxic, weight).__dict__)
+        trim()
         yield pa.record_batch([pa.array([blob], pa.binary())], names=["model"])
 
     # only the picked rows move to the one task that fits
