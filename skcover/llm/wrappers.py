@@ -19,10 +19,11 @@ from __future__ import annotations
 import html
 import json
 import re
+from bisect import bisect_left, bisect_right
+from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
 
-import numpy as np
 import pandas as pd
 import pyarrow as pa
 import xxhash
@@ -53,6 +54,10 @@ SIDE_WORDS = frozenset(
 MAIN_WORDS = frozenset("article article-body article-content article-text content entry-content main main-content page-content post post-body post-content story story-body".split())
 
 DEPTH = 150
+#: Partial wrappers of a host are united in up to so many tasks before they are united in one.
+FAN = 64
+#: Hosts whose wrappers a task holds at once.
+HOSTS = 5_000
 #: A literal is the same in so many pages of different content; copies of a page count once.
 DIFFERENT = 3
 _TAG = re.compile(r"<(/?)([A-Za-z][^\s/>]*+)((?:\"[^\"]*+\"|'[^']*+'|[^'\">])*+)>")
@@ -223,39 +228,103 @@ def _union(a: list, b: list, repeated: bool = False) -> list:
     return [a[0], _times(a[1], b[1], repeated), align(a[2], b[2])]
 
 
-def align(a: list, b: list) -> list:
-    """Two children lists as one: matching keys in order (longest common subsequence), the rest optional."""
-    if not a and not b:
-        return []
-    i = 0
+#: Cells up to which a stretch of children is matched by its longest common subsequence.
+CELLS = 20_000
+
+
+def _pairs(a: list[str], b: list[str]) -> list[tuple[int, int]]:
+    """Places of equal keys, rising on both sides.  Long stretches are parted at the keys that each side has once
+    (the longest rising run of them), short ones matched by their longest common subsequence, and what is long
+    and has no such key in one pass, each key with its next one: the work stays near the number of children."""
+    out: list[tuple[int, int]] = []
+    todo = [(0, len(a), 0, len(b))]
+    while todo:
+        a0, a1, b0, b1 = todo.pop()
+        while a0 < a1 and b0 < b1 and a[a0] == b[b0]:
+            out.append((a0, b0))
+            a0, b0 = a0 + 1, b0 + 1
+        while a0 < a1 and b0 < b1 and a[a1 - 1] == b[b1 - 1]:
+            a1, b1 = a1 - 1, b1 - 1
+            out.append((a1, b1))
+        if a0 == a1 or b0 == b1:
+            continue
+        if (a1 - a0) * (b1 - b0) <= CELLS:
+            out += _common(a, b, a0, a1, b0, b1)
+            continue
+        times, where = Counter(a[a0:a1]), Counter(b[b0:b1])
+        at = {k: j for j, k in enumerate(b[b0:b1], b0) if where[k] == 1}
+        anchors = _rising([(i, at[k]) for i, k in enumerate(a[a0:a1], a0) if times[k] == 1 and k in at])
+        if anchors:
+            i0, j0 = a0, b0
+            for i, j in [*anchors, (a1, b1)]:
+                todo.append((i0, i, j0, j))
+                i0, j0 = i + 1, j + 1
+            out += anchors
+            continue
+        places: dict[str, list[int]] = {}
+        for j in range(b0, b1):
+            places.setdefault(b[j], []).append(j)
+        last = b0 - 1
+        for i in range(a0, a1):
+            own = places.get(a[i], ())
+            n = bisect_right(own, last)
+            if n < len(own):
+                last = own[n]
+                out.append((i, last))
+    return sorted(out)
+
+
+def _common(a: list[str], b: list[str], a0: int, a1: int, b0: int, b1: int) -> list[tuple[int, int]]:
+    """The longest common subsequence of two stretches, as places."""
+    best = [[0] * (b1 - b0 + 1) for _ in range(a1 - a0 + 1)]
+    for x in range(a1 - a0 - 1, -1, -1):
+        row, below, key = best[x], best[x + 1], a[a0 + x]
+        for y in range(b1 - b0 - 1, -1, -1):
+            row[y] = below[y + 1] + 1 if key == b[b0 + y] else max(below[y], row[y + 1])
+    x = y = 0
     out = []
-    while i < len(a) and i < len(b) and a[i][0] == b[i][0]:
-        out.append(_union(a[i], b[i]))
-        i += 1
-    a, b = a[i:], b[i:]
-    tail = []
-    while a and b and a[-1][0] == b[-1][0]:
-        tail.append(_union(a[-1], b[-1]))
-        a, b = a[:-1], b[:-1]
-    if a and b:
-        best = np.zeros((len(a) + 1, len(b) + 1), np.int32)
-        for x in range(len(a) - 1, -1, -1):
-            for y in range(len(b) - 1, -1, -1):
-                best[x, y] = best[x + 1, y + 1] + 1 if a[x][0] == b[y][0] else max(best[x + 1, y], best[x, y + 1])
-        x = y = 0
-        while x < len(a) and y < len(b):
-            if a[x][0] == b[y][0]:
-                out.append(_union(a[x], b[y]))
-                x, y = x + 1, y + 1
-            elif best[x + 1, y] >= best[x, y + 1]:
-                out.append(_optional(a[x]))
-                x += 1
-            else:
-                out.append(_optional(b[y]))
-                y += 1
-        a, b = a[x:], b[y:]
-    out += [_optional(c) for c in (*a, *b)]
-    return _fold(out + tail[::-1])
+    while x < a1 - a0 and y < b1 - b0:
+        if a[a0 + x] == b[b0 + y]:
+            out.append((a0 + x, b0 + y))
+            x, y = x + 1, y + 1
+        elif best[x + 1][y] >= best[x][y + 1]:
+            x += 1
+        else:
+            y += 1
+    return out
+
+
+def _rising(pairs: list[tuple[int, int]]) -> list[tuple[int, int]]:
+    """The longest run of pairs (sorted by their first) that rises in the second."""
+    tops: list[int] = []
+    ends: list[int] = []
+    back: list[int] = []
+    for n, (_, j) in enumerate(pairs):
+        k = bisect_left(tops, j)
+        back.append(ends[k - 1] if k else -1)
+        if k == len(tops):
+            tops.append(j)
+            ends.append(n)
+        else:
+            tops[k], ends[k] = j, n
+    out = []
+    n = ends[-1] if ends else -1
+    while n >= 0:
+        out.append(pairs[n])
+        n = back[n]
+    return out[::-1]
+
+
+def align(a: list, b: list) -> list:
+    """Two children lists as one: matching keys in order, the rest optional."""
+    out: list = []
+    x = y = 0
+    for i, j in [*_pairs([n[0] for n in a], [n[0] for n in b]), (len(a), len(b))]:
+        out += [_optional(c) for c in (*a[x:i], *b[y:j])]
+        if i < len(a):
+            out.append(_union(a[i], b[j]))
+        x, y = i + 1, j + 1
+    return _fold(out)
 
 
 def expression(node: list) -> str:
@@ -278,10 +347,10 @@ def rank(path: tuple[str, ...]) -> int:
         if name in ("article", "main"):
             best = max(best, 3 if name == "article" else 2)
         elif name not in ("html", "body") and words:
-            if any(w in SIDE_WORDS for w in words):
-                return 0
             if any(w in MAIN_WORDS for w in words):
                 best = max(best, 2)
+            elif any(w in SIDE_WORDS for w in words):
+                return 0
     return best
 
 
@@ -366,15 +435,23 @@ def _mark(text: str) -> int:
 
 
 def _gather(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """(host, text) to one wrapper for each host of the task."""
+    """(host, text) to one wrapper for each host of the task, or several where a task has over ``HOSTS``."""
     wrappers: dict[str, list] = {}
+
+    def flush() -> pa.RecordBatch:
+        out = pa.record_batch([pa.array(list(wrappers), pa.string()), pa.array([json.dumps(w, ensure_ascii=False) for w in wrappers.values()], pa.string())], names=["host", "form"])
+        wrappers.clear()
+        return out
+
     for batch in slices(batches):
         for host, page in zip(batch.column("host").to_pylist(), batch.column("text").to_pylist(), strict=True):
             if not page:
                 continue
             own = tree(page)
             wrappers[host] = align([wrappers[host]], [own])[0] if host in wrappers else own
-    yield pa.record_batch([pa.array(list(wrappers), pa.string()), pa.array([json.dumps(w, ensure_ascii=False) for w in wrappers.values()], pa.string())], names=["host", "form"])
+        if len(wrappers) > HOSTS:
+            yield flush()
+    yield flush()
 
 
 def _settle(rows: pd.DataFrame) -> pd.DataFrame:
@@ -414,7 +491,17 @@ def _measured(batches: Iterator[pa.RecordBatch], shared) -> Iterator[pa.RecordBa
     """(host, text, form) to the figures of the units that the pages' texts stand in."""
     figures: dict[tuple, list] = {}
     forms = _Forms(shared)
+    kinds = [pa.list_(pa.int64())] + [pa.int64()] * 4 + [pa.bool_()] * 2
+    names = ["host", "unit", "k", "contents", "chars", "links", "low", "high", "opt", "many"]
+
+    def flush() -> pa.RecordBatch:
+        columns = [pa.array([x[0] for x in figures], pa.string()), *(pa.array([x[i] for x in figures], pa.int64()) for i in (1, 2)), *(pa.array([f[i] for f in figures.values()], t) for i, t in enumerate(kinds))]
+        figures.clear()
+        return pa.record_batch(columns, names=names)
+
     for batch in slices(batches):
+        if len(figures) > 50 * HOSTS:
+            yield flush()
         for host, page, own in zip(*(batch.column(c).to_pylist() for c in ("host", "text", "form")), strict=True):
             whole = forms.get(host, own, lambda text: form(json.loads(text))) if page else None
             if whole is None:
@@ -426,9 +513,7 @@ def _measured(batches: Iterator[pa.RecordBatch], shared) -> Iterator[pa.RecordBa
                 if len(f[0]) < DIFFERENT and content not in f[0]:
                     f[0].append(content)
                 f[1:] = f[1] + chars, f[2] + links, min(f[3], mark), max(f[4], mark), f[5] or opt, f[6] or many
-    kinds = [pa.list_(pa.int64())] + [pa.int64()] * 4 + [pa.bool_()] * 2
-    names = ["host", "unit", "k", "contents", "chars", "links", "low", "high", "opt", "many"]
-    yield pa.record_batch([pa.array([x[0] for x in figures], pa.string()), *(pa.array([x[i] for x in figures], pa.int64()) for i in (1, 2)), *(pa.array([f[i] for f in figures.values()], t) for i, t in enumerate(kinds))], names=names)
+    yield flush()
 
 
 def infer(pages: DataFrame, host_col: str = "host", html_col: str = "html") -> DataFrame:
@@ -440,7 +525,9 @@ def infer(pages: DataFrame, host_col: str = "host", html_col: str = "html") -> D
     inside a repeated group)."""
     slim = pages.select(F.coalesce(F.col(f"`{host_col}`"), F.lit("")).alias("host"), F.col(f"`{html_col}`").cast("string").alias("text"))
     partial = cut(slim.mapInArrow(_gather, "host string, form string"), "wrapper-parts").distinct()
-    forms = cut(partial.groupBy("host").applyInPandas(_settle, "host string, form string"), "wrapper-forms")
+    # a host's partial wrappers are united in as many tasks first
+    some = partial.groupBy("host", F.pmod(F.xxhash64("form"), F.lit(FAN)).alias("part")).applyInPandas(_settle, "host string, form string").distinct()
+    forms = cut(some.groupBy("host").applyInPandas(_settle, "host string, form string"), "wrapper-forms")
     rows, shared = _beside(slim, forms)
     figures = rows.select("host", "text", "form").mapInArrow(lambda it: _measured(it, shared), "host string, unit long, k long, contents array<long>, chars long, links long, low long, high long, opt boolean, many boolean")
     judged = figures.groupBy("host", "unit", "k").agg(F.size(F.array_distinct(F.flatten(F.collect_list("contents")))).alias("pages"), *(F.sum(c).alias(c) for c in ("chars", "links")), F.min("low").alias("low"), F.max("high").alias("high"), F.bool_or("opt").alias("opt"), F.bool_or("many").alias("many"))

@@ -40,6 +40,40 @@ def test_alignment_makes_options_and_repeats():
     assert wrappers.expression(again) == "( <ul> ( <li> # </> )+ </> )? ( <h2> # </> )? ( <p> # </> )+"
 
 
+def test_alignment_of_many_children():
+    import random
+    import time
+
+    r = random.Random(3)
+    for _ in range(300):  # short stretches: as long as the longest common subsequence
+        a, b = ([r.choice("abcde") for _ in range(r.randint(0, 12))] for _ in range(2))
+        found = wrappers._pairs(a, b)
+        best = [[0] * (len(b) + 1) for _ in range(len(a) + 1)]
+        for i, x in enumerate(a):
+            for j, y in enumerate(b):
+                best[i + 1][j + 1] = best[i][j] + 1 if x == y else max(best[i][j + 1], best[i + 1][j])
+        assert len(found) == best[-1][-1]
+        assert all(a[i] == b[j] for i, j in found) and all(p[0] < q[0] and p[1] < q[1] for p, q in zip(found, found[1:]))
+    cells, wrappers.CELLS = wrappers.CELLS, 0
+    try:  # the ways of long stretches give common subsequences too
+        for _ in range(300):
+            a, b = ([r.choice("abcdefghijkl") for _ in range(r.randint(0, 12))] for _ in range(2))
+            found = wrappers._pairs(a, b)
+            assert all(a[i] == b[j] for i, j in found) and all(p[0] < q[0] and p[1] < q[1] for p, q in zip(found, found[1:]))
+    finally:
+        wrappers.CELLS = cells
+    began = time.perf_counter()
+    for names in ([lambda i: f"a{i}", lambda i: f"b{i}"], [lambda i: f"c{i}", lambda i: f"c{i * 7919 % 10_007}"], [lambda i: "ab"[i % 2] + "x" * (i % 3), lambda i: "ba"[i % 2] + "x" * (i % 5)]):
+        pages = ["".join(f"<div class='{wrappers.re.sub('[0-9]', lambda m: 'klmnopqrst'[int(m[0])], name(i))}'>t</div>" for i in range(10_000)) for name in names]
+        one, two = map(wrappers.tree, pages)
+        assert wrappers.expression(wrappers.align([one], [two])[0])
+    assert time.perf_counter() - began < 15
+
+
+def test_side_words_beside_main_words():
+    assert wrappers.main_text("<article><div class='tags story'>Body</div><div class='tags'>t</div></article>", {}) == "Body"
+
+
 def test_extract_learns_constant_slots(spark):
     rows = [(i, "u", f"<html><body><div>Always the same words</div><div><p>Body of page {i} is long enough.</p></div></body></html>", "h") for i in range(5)]
     rows += [(9, None, None, None), (10, "u", "", "h"), (1, "u", rows[1][2], "h")]
