@@ -116,15 +116,35 @@ def chain(objects: str, k: int, kind: str = "maxsum", alpha: float | None = None
 
 
 def pick(sets: str, kind: str, alpha: float | None, name: str = "sets") -> str:
-    """CTEs from member rows (query_id, set_id, object_id, x, y, dq) to the least cost a query."""
+    """CTEs from member rows (query_id, set_id, object_id, x, y, dq) to the best set a query: least cost, then fewer
+    members, then the smaller id list."""
     return f"""{name} AS ({sets}),
 {name}_parts AS (
   SELECT a.query_id, a.set_id, max(a.dq) AS dq, max({dist("a", "b")}) AS dp
   FROM {name} a JOIN {name} b ON a.query_id = b.query_id AND a.set_id = b.set_id GROUP BY a.query_id, a.set_id),
-{name}_best AS (SELECT query_id, min({weigh(kind, alpha, "dq", "dp")}) AS cost FROM {name}_parts GROUP BY query_id)"""
-
-
-ANSWER = "SELECT l.query_id, l.feasible, round(b.cost, 6) AS cost FROM limits l LEFT JOIN {name}_best b ON l.query_id = b.query_id"
+{name}_ids AS (SELECT query_id, set_id, count(*) AS n, list(object_id ORDER BY object_id) AS ids FROM {name} GROUP BY query_id, set_id),
+{name}_best AS (
+  SELECT query_id, set_id, cost, dq, dp, n, ids FROM (
+    SELECT p.query_id, p.set_id, {weigh(kind, alpha, "p.dq", "p.dp")} AS cost, p.dq, p.dp, i.n, i.ids,
+           row_number() OVER (PARTITION BY p.query_id ORDER BY {weigh(kind, alpha, "p.dq", "p.dp")}, i.n, i.ids, p.set_id) AS place
+    FROM {name}_parts p JOIN {name}_ids i ON p.query_id = i.query_id AND p.set_id = i.set_id) WHERE place = 1),
+{name}_owner AS (SELECT m.query_id, arg_min(m.object_id, (-m.dq, m.object_id)) AS query_owner FROM {name} m JOIN {name}_best b ON m.query_id = b.query_id AND m.set_id = b.set_id GROUP BY m.query_id),
+{name}_pair AS (
+  SELECT a.query_id, arg_min((a.object_id, b.object_id), (-({dist("a", "b")}), a.object_id, b.object_id)) AS pair
+  FROM {name} a JOIN {name} b ON a.query_id = b.query_id AND a.set_id = b.set_id AND a.object_id <= b.object_id
+  JOIN {name}_best f ON a.query_id = f.query_id AND a.set_id = f.set_id GROUP BY a.query_id)"""
+
+
+STATUS = "CASE WHEN l.feasible THEN 'ok' ELSE 'infeasible' END AS status"
+#: Whole result rows, for methods whose choice among equal costs is defined.
+ANSWER = "SELECT l.query_id, l.feasible, round(b.cost, 6) AS cost, round(b.dq, 6) AS query_dist, round(b.dp, 6) AS pair_dist, o.query_owner, p.pair[1] AS pair_a, p.pair[2] AS pair_b, b.n::INTEGER AS n_members, array_to_string(b.ids, ',') AS members, " + STATUS + """
+FROM limits l LEFT JOIN {name}_best b ON l.query_id = b.query_id LEFT JOIN {name}_owner o ON l.query_id = o.query_id LEFT JOIN {name}_pair p ON l.query_id = p.query_id"""
+#: Of an exact search: its cost, and under the sum the two distances (many sets can share a diameter).
+EXACT_ANSWER = {
+    "maxsum": "SELECT l.query_id, l.feasible, round(b.cost, 6) AS cost, round(b.dq, 6) AS query_dist, round(b.dp, 6) AS pair_dist, " + STATUS + " FROM limits l LEFT JOIN exact_best b ON l.query_id = b.query_id",
+    "diameter": "SELECT l.query_id, l.feasible, round(b.cost, 6) AS cost, " + STATUS + " FROM limits l LEFT JOIN exact_best b ON l.query_id = b.query_id",
+}
+COST_ANSWER = "SELECT l.query_id, l.feasible, round(b.cost, 6) AS cost FROM limits l LEFT JOIN exact_best b ON l.query_id = b.query_id"
 SEED_SETS = "SELECT query_id, -1::BIGINT AS set_id, object_id, x, y, dq FROM nn_members WHERE query_id IN (SELECT query_id FROM limits WHERE feasible)"
 
 
@@ -176,12 +196,13 @@ def exact_ctes(k: int, kind: str, alpha: float | None = None) -> str:
     SELECT s.query_id, s.best, s.mask | h.mask AS mask, list_append(s.xs, h.x) AS xs, list_append(s.ys, h.y) AS ys, greatest(s.dq, h.dq) AS dq, greatest(s.dp, {dp}) AS dp
     FROM s{i} s JOIN holders h ON s.query_id = h.query_id AND h.bit = {i} WHERE (s.mask >> {i}) & 1 = 0)
   WHERE {weigh(kind, alpha, "dq", "dp")} <= best * (1 + 1e-9) + 1e-9)""")
-    steps.append(f"exact_best AS (SELECT query_id, min({weigh(kind, alpha, 'dq', 'dp')}) AS cost FROM s{k} GROUP BY query_id)")
+    cost = weigh(kind, alpha, "dq", "dp")
+    steps.append(f"exact_best AS (SELECT query_id, min({cost}) AS cost, arg_min(dq, ({cost}, dq)) AS dq, arg_min(dp, ({cost}, dq)) AS dp FROM s{k} GROUP BY query_id)")
     return ",\n".join(steps)
 
 
-def exact(objects: str, k: int, kind: str, alpha: float | None = None, **kw) -> str:
-    return ",\n".join([chain(objects, k, kind, alpha, **kw), exact_ctes(k, kind, alpha)]) + "\n" + ANSWER.format(name="exact")
+def exact(objects: str, k: int, kind: str, alpha: float | None = None, answer: str | None = None, **kw) -> str:
+    return ",\n".join([chain(objects, k, kind, alpha, **kw), exact_ctes(k, kind, alpha)]) + "\n" + (answer or EXACT_ANSWER[kind])
 
 
 def curve(kind: str, steps: int = 200) -> str:

@@ -57,6 +57,16 @@ def costs(df: DataFrame) -> DataFrame:
     return df.select("query_id", "feasible", r6("cost"))
 
 
+def whole(df: DataFrame) -> DataFrame:
+    """Result rows as the twins say them, of methods whose choice among equal costs is defined."""
+    return df.select("query_id", "feasible", *(r6(c) for c in ("cost", "query_dist", "pair_dist")), "query_owner", "pair_a", "pair_b", "n_members", F.array_join("members", ",").alias("members"), "status")
+
+
+def exact_rows(df: DataFrame, kind: str) -> DataFrame:
+    """Cost and, under the sum, both distances: other sets may have the same."""
+    return df.select("query_id", "feasible", *(r6(c) for c in (("cost", "query_dist", "pair_dist") if kind == "maxsum" else ("cost",))), "status")
+
+
 def with_(*ctes: str, then: str) -> str:
     return "WITH RECURSIVE " + ",\n".join(ctes) + "\n" + then
 
@@ -202,24 +212,24 @@ JOIN (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY dq DESC, objec
 
 for _kind in KINDS:
     for _k in KS:
-        add(f"owner_approx_{_kind}_k{_k}", lambda s, d, k=_k, c=_kind: costs(owner_approx(*catalog(s, d, k), c)), sql.owner_approx(sql.CATALOG, _k, _kind))
-        add(f"owner_exact_{_kind}_k{_k}", lambda s, d, k=_k, c=_kind: costs(owner_exact(*catalog(s, d, k), c)), sql.exact(sql.CATALOG, _k, _kind) if (_k, _kind) != (15, "diameter") else None)
+        add(f"owner_approx_{_kind}_k{_k}", lambda s, d, k=_k, c=_kind: whole(owner_approx(*catalog(s, d, k), c)), sql.owner_approx(sql.CATALOG, _k, _kind))
+        add(f"owner_exact_{_kind}_k{_k}", lambda s, d, k=_k, c=_kind: exact_rows(owner_exact(*catalog(s, d, k), c), c), sql.exact(sql.CATALOG, _k, _kind) if (_k, _kind) != (15, "diameter") else None)
     _exact3 = sql.exact(sql.CATALOG, 3, _kind)
     for _name, _set in {"per_owner": {"strategy": "per_owner"}, "rounds": {"strategy": "rounds"}, "frames": {"strategy": "frames"}, "bisect": {"pair_search": "bisect"}, "incremental": {"prune": frozenset(PRUNINGS)}, "seed_approx": {"seed": "approx"}}.items():
-        add(f"owner_exact_{_kind}_{_name}", lambda s, d, c=_kind, x=_set: costs(owner_exact(*catalog(s, d), c, **x)), _exact3)
-    add(f"nearest_union_{_kind}", lambda s, d, c=_kind: costs(nearest_union(*catalog(s, d), c)), sql.nearest_union(sql.CATALOG, 3, _kind))
-    add(f"pivot_search_{_kind}", lambda s, d, c=_kind: costs(pivot_search(*catalog(s, d), c)), sql.pivot_search(sql.CATALOG, 3, _kind))
-    add(f"pivot_search_all_{_kind}", lambda s, d, c=_kind: costs(pivot_search(*catalog(s, d), c, pivot="all")), sql.pivot_search(sql.CATALOG, 3, _kind, every=True))
-    add(f"cover_enumeration_{_kind}", lambda s, d, c=_kind: costs(cover_enumeration(*catalog(s, d), c)), _exact3)
-    add(f"cover_enumeration_heap_{_kind}", lambda s, d, c=_kind: costs(cover_enumeration(*catalog(s, d), c, mode="heap")), _exact3)
-    add(f"brute_force_{_kind}", lambda s, d, c=_kind: costs(brute_force(*catalog(s, d), c)), _exact3)
-    add(f"all_owner_groups_{_kind}", lambda s, d, c=_kind: costs(all_owner_groups(*catalog(s, d), c)), _exact3)
-    add(f"grid_ties_exact_{_kind}", lambda s, d, c=_kind: costs(owner_exact(*_grid(s, d), c)), sql.exact(sql.CATALOG_GRID, 3, _kind))
-    add(f"orders_exact_{_kind}_k3", lambda s, d, c=_kind: costs(owner_exact(*_of(datasets.orders_like(s, d)), c)), sql.exact(sql.ORDERS, 3, _kind))
-    add(f"orders_approx_{_kind}_k3", lambda s, d, c=_kind: costs(owner_approx(*_of(datasets.orders_like(s, d)), c)), sql.owner_approx(sql.ORDERS, 3, _kind))
-    add(f"docs_exact_{_kind}_k3", lambda s, d, c=_kind: costs(owner_exact(*_of(datasets.docs_like(s, d), band=DOCS_BAND), c)), sql.exact(sql.DOCS, 3, _kind, band=DOCS_BAND))
-    add(f"docs_approx_{_kind}_k3", lambda s, d, c=_kind: costs(owner_approx(*_of(datasets.docs_like(s, d), band=DOCS_BAND), c)), sql.owner_approx(sql.DOCS, 3, _kind, band=DOCS_BAND))
-    add(f"supplier_exact_{_kind}_k3", lambda s, d, c=_kind: costs(owner_exact(*_of(datasets.supplier_like(s, d), n=20), c)), sql.exact(sql.SUPPLIERS, 3, _kind, n=20))
+        add(f"owner_exact_{_kind}_{_name}", lambda s, d, c=_kind, x=_set: exact_rows(owner_exact(*catalog(s, d), c, **x), c), _exact3)
+    add(f"nearest_union_{_kind}", lambda s, d, c=_kind: whole(nearest_union(*catalog(s, d), c)), sql.nearest_union(sql.CATALOG, 3, _kind))
+    add(f"pivot_search_{_kind}", lambda s, d, c=_kind: whole(pivot_search(*catalog(s, d), c)), sql.pivot_search(sql.CATALOG, 3, _kind))
+    add(f"pivot_search_all_{_kind}", lambda s, d, c=_kind: whole(pivot_search(*catalog(s, d), c, pivot="all")), sql.pivot_search(sql.CATALOG, 3, _kind, every=True))
+    add(f"cover_enumeration_{_kind}", lambda s, d, c=_kind: exact_rows(cover_enumeration(*catalog(s, d), c), c), _exact3)
+    add(f"cover_enumeration_heap_{_kind}", lambda s, d, c=_kind: exact_rows(cover_enumeration(*catalog(s, d), c, mode="heap"), c), _exact3)
+    add(f"brute_force_{_kind}", lambda s, d, c=_kind: exact_rows(brute_force(*catalog(s, d), c), c), _exact3)
+    add(f"all_owner_groups_{_kind}", lambda s, d, c=_kind: exact_rows(all_owner_groups(*catalog(s, d), c), c), _exact3)
+    add(f"grid_ties_exact_{_kind}", lambda s, d, c=_kind: costs(owner_exact(*_grid(s, d), c)), sql.exact(sql.CATALOG_GRID, 3, _kind, answer=sql.COST_ANSWER))
+    add(f"orders_exact_{_kind}_k3", lambda s, d, c=_kind: exact_rows(owner_exact(*_of(datasets.orders_like(s, d)), c), c), sql.exact(sql.ORDERS, 3, _kind))
+    add(f"orders_approx_{_kind}_k3", lambda s, d, c=_kind: whole(owner_approx(*_of(datasets.orders_like(s, d)), c)), sql.owner_approx(sql.ORDERS, 3, _kind))
+    add(f"docs_exact_{_kind}_k3", lambda s, d, c=_kind: exact_rows(owner_exact(*_of(datasets.docs_like(s, d), band=DOCS_BAND), c), c), sql.exact(sql.DOCS, 3, _kind, band=DOCS_BAND))
+    add(f"docs_approx_{_kind}_k3", lambda s, d, c=_kind: whole(owner_approx(*_of(datasets.docs_like(s, d), band=DOCS_BAND), c)), sql.owner_approx(sql.DOCS, 3, _kind, band=DOCS_BAND))
+    add(f"supplier_exact_{_kind}_k3", lambda s, d, c=_kind: exact_rows(owner_exact(*_of(datasets.supplier_like(s, d), n=20), c), c), sql.exact(sql.SUPPLIERS, 3, _kind, n=20))
 
 
 def _of(objects: DataFrame, k: int = 3, n: int = 50, band=(0.0, 0.4)) -> tuple[DataFrame, DataFrame]:
@@ -233,9 +243,9 @@ def _grid(s: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
 ALPHAS = (0.1, 0.3, 0.5, 0.7, 0.9, 1.0)
 for _a in ALPHAS:
     _tag = f"{round(_a * 100):03d}"
-    add(f"owner_exact_alpha_{_tag}", lambda s, d, a=_a: costs(owner_exact(*catalog(s, d), "maxsum", a)), sql.exact(sql.CATALOG, 3, "maxsum", _a))
-    add(f"owner_approx_alpha_{_tag}", lambda s, d, a=_a: costs(owner_approx(*catalog(s, d), "maxsum", a)), sql.owner_approx(sql.CATALOG, 3, "maxsum", _a))
-add("nearest_union_alpha", lambda s, d: costs(nearest_union(*catalog(s, d), "maxsum", 0.3)), sql.nearest_union(sql.CATALOG, 3, "maxsum", 0.3))
+    add(f"owner_exact_alpha_{_tag}", lambda s, d, a=_a: exact_rows(owner_exact(*catalog(s, d), "maxsum", a), "maxsum" if a < 1 else "diameter"), sql.exact(sql.CATALOG, 3, "maxsum", _a, answer=None if _a < 1 else sql.EXACT_ANSWER["diameter"]))
+    add(f"owner_approx_alpha_{_tag}", lambda s, d, a=_a: whole(owner_approx(*catalog(s, d), "maxsum", a)), sql.owner_approx(sql.CATALOG, 3, "maxsum", _a))
+add("nearest_union_alpha", lambda s, d: whole(nearest_union(*catalog(s, d), "maxsum", 0.3)), sql.nearest_union(sql.CATALOG, 3, "maxsum", 0.3))
 
 # ---- measures
 
@@ -377,9 +387,9 @@ add("json_event_keywords", lambda s, d: datasets.events_like(datasets.read(s, d,
 add("approx_distinct_keywords", lambda s, d: workload.postings(datasets.docs_like(s, d)).agg(F.approx_count_distinct("keyword", 0.02).alias("n_keywords")))
 add("udf_set_cost", lambda s, d: (lambda o, q: api.udf_costs(bounds(o, q, "maxsum").where("feasible")))(*catalog(s, d)), CHAIN + "\nSELECT query_id, round(best, 6) AS cost FROM limits WHERE feasible")
 add("udaf_diameter", lambda s, d: (lambda o, q: api.udaf_diameters(bounds(o, q, "maxsum").where("feasible")))(*catalog(s, d)), CHAIN + "\nSELECT query_id, round(dp, 6) AS diameter FROM nn_cost WHERE query_id IN (SELECT query_id FROM limits WHERE feasible)")
-add("udtf_collective_search", lambda s, d: api.search_by_sql(s, *catalog(s, d)).select("query_id", r6("cost")), sql.exact(sql.CATALOG, 3, "maxsum").replace("SELECT l.query_id, l.feasible, round(b.cost, 6)", "SELECT l.query_id, round(b.cost, 6)") + " WHERE l.feasible")
+add("udtf_collective_search", lambda s, d: api.search_by_sql(s, *catalog(s, d)).select("query_id", r6("cost")), sql.exact(sql.CATALOG, 3, "maxsum", answer="SELECT l.query_id, round(b.cost, 6) AS cost FROM limits l JOIN exact_best b ON l.query_id = b.query_id WHERE l.feasible"))
 add("data_source_queries", lambda s, d: api.queries_from_source(s, datasets.catalog_like(s, d), 3).select("query_id", F.array_join("qkw", ",").alias("qkw")), with_(sql.CATALOG, sql.POSTINGS, sql.DICTIONARY, sql.queries(3), then="SELECT query_id, list_aggregate(qkw, 'string_agg', ',') AS qkw FROM queries"))
-add("api_search", lambda s, d: costs(api.collective_search(*catalog(s, d), method="owner_exact")), sql.exact(sql.CATALOG, 3, "maxsum"))
+add("api_search", lambda s, d: exact_rows(api.collective_search(*catalog(s, d), method="owner_exact"), "maxsum"), sql.exact(sql.CATALOG, 3, "maxsum"))
 
 # ---- stream
 
