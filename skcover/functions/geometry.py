@@ -27,12 +27,12 @@ def loose(bound: Column) -> Column:
     return bound + 1e-9 * (1 + F.abs(bound))
 
 
-def cell(x: Column | str, y: Column | str, size: float) -> Column:
+def cell(x: Column | str, y: Column | str, size: Column | float) -> Column:
     """Number of the square cell of side ``size``: row and column in one long."""
     return F.floor(_col(y) / size).cast("long") * (1 << 31) + F.floor(_col(x) / size).cast("long")
 
 
-def cells_of_disk(x: Column | str, y: Column | str, r: Column, size: float) -> Column:
+def cells_of_disk(x: Column | str, y: Column | str, r: Column, size: Column | float) -> Column:
     """Array of the cells that a disk's bounding box touches."""
     x, y = _col(x), _col(y)
     low = lambda v: F.floor((v - r) / size).cast("long")

@@ -54,14 +54,18 @@ def cover_enumeration(
 ) -> DataFrame:
     """All covers, one object a keyword, grown by one join a keyword (rarest first) or best-first in a heap.
 
-    Partial covers dearer than the best known set go.  Above ``max_partial_covers`` rows the search stops
-    and the nearest set is returned with status "limit"."""
+    Partial covers dearer than the best known set go.  Above ``max_partial_covers`` rows (in a heap: of one query)
+    the search stops and the nearest set is returned with status "limit"."""
     objects, queries = validate_objects(objects), validate_queries(queries)
     limits, cands = prepared or prepare(objects, queries, kind, alpha)
     if mode == "heap":
-        rows = per_group(cands, ["query_id"], lambda pdf: heap_search(pdf, kind, alpha))
-        found = rows.select("query_id", "cost", "members", "query_dist", "pair_dist", "query_owner", "pair_a", "pair_b", "status")
-        return finish(found, limits, method, kind, alpha)
+        rows = per_group(cands, ["query_id"], lambda pdf: heap_search(pdf, kind, alpha, max_partial_covers))
+        row = ["query_id", "cost", "members", "query_dist", "pair_dist", "query_owner", "pair_a", "pair_b"]
+        if max_partial_covers is None:
+            return finish(rows.select(*row, "status"), limits, method, kind, alpha)
+        rows = hold(rows)
+        best = pick_best(rows.where("members is not null").select(*row).unionByName(pick_best(costed(seed_rows(limits), kind, alpha)).select(*row)))
+        return finish(best.join(rows.select("query_id", "status"), "query_id", "left"), limits, method, kind, alpha)
     keywords = queries.select(F.max(F.size("qkw"))).first()[0] or 0
     steps = everywhere(_steps(objects, queries))
     state = limits.where("feasible and k > 0").select("query_id", "qx", "qy", "best", F.lit(0).cast("long").alias("mask"), F.array().cast("array<struct<id:bigint,x:double,y:double>>").alias("items"), F.lit(0.0).alias("dq"), F.lit(0.0).alias("dp"))

@@ -72,6 +72,25 @@ def _in_rounds(cands: DataFrame, kind: str, alpha: float | None, prune: frozense
             return rows
 
 
+def pair_windows(cands: DataFrame, kind: str, alpha: float | None = None) -> DataFrame:
+    """The pairs that can be an owner's farthest two members, and how many of them the window of the triangle inequality
+    and the best known cost leaves: (query_id, owner, n_pairs, n_window, least, most).
+
+    Both lie in the owner's disk, and no nearer to each other than to the owner.  Under the sum a pair is not shorter
+    than the owner's distance less that of its nearer end, nor longer than what the best cost leaves; under the
+    diameter not shorter than the owner's distance, which a cheaper pair could not undercut, nor longer than the best cost."""
+    own = ring(cands).select("query_id", F.col("object_id").alias("owner"), F.col("x").alias("ox"), F.col("y").alias("oy"), F.col("dq").alias("odq"), "best")
+    side = lambda c: cands.select("query_id", *(F.col(x).alias(f"{c}{x}") for x in ("object_id", "x", "y", "dq")))
+    slack = 1e-9
+    pairs = own.join(side("a"), "query_id").where(F.col("adq") <= F.col("odq") + slack).join(side("b"), "query_id").where((F.col("bdq") <= F.col("odq") + slack) & (F.col("aobject_id") < F.col("bobject_id")))
+    d = distance("ax", "ay", "bx", "by")
+    pairs = pairs.withColumn("d", d).where(F.col("d") + slack >= F.greatest(distance("ax", "ay", "ox", "oy"), distance("bx", "by", "ox", "oy")))
+    low = F.col("odq") if kind == "diameter" else F.col("odq") - F.least("adq", "bdq")
+    high = pair_bound(F.col("best"), F.col("odq"), kind, alpha)
+    inside = (F.col("d") >= low - slack) & F.coalesce(F.col("d") <= high + slack, F.lit(True))
+    return pairs.groupBy("query_id", "owner").agg(F.count("*").alias("n_pairs"), F.count_if(inside).alias("n_window"), F.min(F.when(inside, F.col("d"))).alias("least"), F.max(F.when(inside, F.col("d"))).alias("most"))
+
+
 def owner_exact(
     objects: DataFrame, queries: DataFrame, kind: str = "maxsum", alpha: float | None = None, strategy: str = "auto", seed: str = "nn",
     pair_search: str = "pairs", prune: frozenset = DEFAULT, time_limit_s: float | None = None, counters: bool = False,

@@ -18,6 +18,11 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+#: Candidates up to which all distances of an owner's search are kept as a matrix; above, rows are made as they are asked for.
+DENSE = 1_024
+#: Distances that are computed at once where pairs are listed.
+CELLS = 2_000_000
+
 #: Prunings that can be switched off one by one.
 PRUNINGS = ("ring", "order", "disk", "region", "low", "high", "incremental")
 #: All but the pairs kept across owners, which is another way and not less work for small groups.
@@ -30,6 +35,50 @@ RESULT_TYPE = (
 )
 
 
+class TimeUp(Exception):
+    """The group's time limit has passed."""
+
+
+class Near:
+    """Distances between the places in ``among``: ``d[p]``, ``d[p, places]``.  A matrix for few places, else the
+    rows of late, so memory grows with the places and not with their square."""
+
+    def __init__(self, g: Group, among: np.ndarray):
+        self.x, self.y = g.x[among], g.y[among]
+        self.whole = np.hypot(self.x[:, None] - self.x, self.y[:, None] - self.y) if len(among) <= DENSE else None
+        self.rows: dict[int, np.ndarray] = {}
+
+    def __len__(self) -> int:
+        return len(self.x)
+
+    def __getitem__(self, at):
+        if self.whole is not None:
+            return self.whole[at]
+        if isinstance(at, tuple):
+            p, others = at[0], np.asarray(at[1])
+            return np.hypot(self.x[others] - self.x[p], self.y[others] - self.y[p])
+        row = self.rows.get(at)
+        if row is None:
+            if len(self.rows) >= 64:
+                self.rows.clear()
+            row = self.rows[at] = np.hypot(self.x - self.x[at], self.y - self.y[at])
+        return row
+
+    def pairs(self, keep) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(p, r, distance) of the pairs p < r that ``keep(p, r, distance)`` lets through, listed in pieces."""
+        n, out, p0 = len(self), [], 0
+        while p0 < n - 1:
+            p1 = min(n - 1, p0 + max(1, CELLS // n))
+            p, r = np.nonzero(np.arange(n) > np.arange(p0, p1)[:, None])
+            p += p0
+            span = np.hypot(self.x[p] - self.x[r], self.y[p] - self.y[r])
+            kept = keep(p, r, span)
+            out.append((p[kept], r[kept], span[kept]))
+            p0 = p1
+        none = np.zeros(0, np.int64)
+        return tuple(np.concatenate(c) for c in zip(*out, strict=True)) if out else (none, none, np.zeros(0))
+
+
 @dataclass
 class Group:
     """Candidates of one query, by ascending distance; ``full`` is the mask of all its keywords."""
@@ -44,6 +93,7 @@ class Group:
     b: float = 1.0
     diameter: bool = False
     time_limit: float | None = None
+    until: float | None = None
     counts: dict[str, int] = field(default_factory=lambda: {"owners": 0, "pairs": 0, "checks": 0, "covers": 0})
 
     @staticmethod
@@ -54,6 +104,10 @@ class Group:
         full = (1 << int(pdf["k"].iloc[0])) - 1
         return Group(get("object_id"), get("x"), get("y"), get("dq"), get("mask").astype(np.int64), full, a, b, kind == "diameter", time_limit)
 
+    def tick(self) -> None:
+        if self.until is not None and time.monotonic() > self.until:
+            raise TimeUp
+
     def cost(self, dq: float, d: float) -> float:
         return max(dq, d) if self.diameter else self.a * dq + self.b * d
 
@@ -91,6 +145,8 @@ class Group:
                 rarest, fewest = holders, len(holders)
         for p in rarest.tolist():
             self.counts["covers"] += 1
+            if self.counts["covers"] % 256 == 0:
+                self.tick()
             if anchors and (d[p, anchors] > limit + EPS).any():
                 continue
             more = self.cover(missing & ~int(masks[p]), among, d, limit, open_ & (d[p] <= limit + EPS), anchors)
@@ -113,9 +169,9 @@ def _settle(g: Group, i: int, best: float, prune: frozenset) -> tuple[float, lis
     inside = g.dq[among] <= g.dq[i] + EPS
     if int(np.bitwise_or.reduce(masks[inside])) != g.full:
         return None
-    d = g.between(among)
     if g.mask[i] == g.full:
         return g.cost(g.dq[i], 0.0), [i]
+    d = Near(g, among)
     to_owner = d[own]
     missing = g.full & ~int(masks[own])
     if g.diameter:
@@ -124,17 +180,21 @@ def _settle(g: Group, i: int, best: float, prune: frozenset) -> tuple[float, lis
         found = g.cover(missing, among, d, g.dq[i], inside & (to_owner <= g.dq[i] + EPS))
         if found is not None:
             return g.dq[i], [i, *among[found].tolist()]
-    p, r = np.triu_indices(len(among), 1)
-    span = d[p, r]
-    keep = span >= np.maximum(to_owner[p], to_owner[r]) - EPS
-    if "low" in prune:
-        least = np.full(len(span), g.dq[i]) if g.diameter else g.dq[i] - np.minimum(g.dq[among[p]], g.dq[among[r]])
-        keep &= span >= least - EPS
-    if "high" in prune:
-        keep &= span <= top + EPS
-    p, r, span = p[keep], r[keep], span[keep]
+
+    def window(p: np.ndarray, r: np.ndarray, span: np.ndarray) -> np.ndarray:
+        keep = span >= np.maximum(to_owner[p], to_owner[r]) - EPS
+        if "low" in prune:
+            least = g.dq[i] if g.diameter else g.dq[i] - np.minimum(g.dq[among[p]], g.dq[among[r]])
+            keep &= span >= least - EPS
+        if "high" in prune:
+            keep &= span <= top + EPS
+        return keep
+
+    p, r, span = d.pairs(window)
     g.counts["pairs"] += len(span)
-    for j in np.argsort(span, kind="stable").tolist():
+    for n, j in enumerate(np.argsort(span, kind="stable").tolist()):
+        if n % 256 == 0:
+            g.tick()
         s, a, b = span[j], int(p[j]), int(r[j])
         if g.cost(g.dq[i], s) >= best - EPS * (1 + abs(best)):
             return None
@@ -227,7 +287,7 @@ def _settle_incremental(g: Group, i: int, best: float, kept: _Pairs) -> tuple[fl
 
 def search(g: Group, best: float, r_min: float, prune: frozenset = DEFAULT, pair_search: str = "pairs", owners: np.ndarray | None = None) -> tuple[float, list[int] | None, str]:
     """(cost, places or None if nothing is cheaper than ``best``, status) over the given owners (default: all)."""
-    until = time.monotonic() + g.time_limit if g.time_limit else None
+    g.until = time.monotonic() + g.time_limit if g.time_limit else None
     members, status = None, "ok"
     kept = _Pairs(g) if "incremental" in prune else None
     order = np.arange(len(g.dq)) if owners is None else owners
@@ -240,16 +300,19 @@ def search(g: Group, best: float, r_min: float, prune: frozenset = DEFAULT, pair
             if "order" in prune:
                 break
             continue
-        if until and time.monotonic() > until:
+        try:
+            g.tick()
+            g.counts["owners"] += 1
+            # the two other ways keep all distances: for groups of the size that one query may have
+            if pair_search == "bisect":
+                found = _settle_by_halving(g, i, best)
+            elif kept is not None:
+                found = _settle_incremental(g, i, best, kept)
+            else:
+                found = _settle(g, i, best, prune)
+        except TimeUp:
             status = "limit"
             break
-        g.counts["owners"] += 1
-        if pair_search == "bisect":
-            found = _settle_by_halving(g, i, best)
-        elif kept is not None:
-            found = _settle_incremental(g, i, best, kept)
-        else:
-            found = _settle(g, i, best, prune)
         if found and found[0] < best:
             best, members = found
     return best, members, status
@@ -288,8 +351,10 @@ def answer(g: Group, pdf: pd.DataFrame, cost: float, places: list[int] | None, s
     return pd.DataFrame([{c: row.get(c) for c in names}]).astype({c: "Int64" for c in ("query_owner", "pair_a", "pair_b")})
 
 
-def heap_search(pdf: pd.DataFrame, kind: str, alpha: float | None) -> pd.DataFrame:
-    """Best-first search over partial covers, one object a missing keyword: the first full cover popped is optimal."""
+def heap_search(pdf: pd.DataFrame, kind: str, alpha: float | None, most: int | None = None) -> pd.DataFrame:
+    """Best-first search over partial covers, one object a missing keyword: the first full cover popped is optimal.
+
+    After ``most`` partial covers it stops without a set, with status "limit"."""
     g = Group.of(pdf, kind, alpha)
     holders = {1 << b: np.flatnonzero(g.mask & (1 << b)) for b in range(g.full.bit_length())}
     order = sorted(holders, key=lambda low: len(holders[low]))
@@ -299,6 +364,8 @@ def heap_search(pdf: pd.DataFrame, kind: str, alpha: float | None) -> pd.DataFra
         cost, _, chosen, mask, dq, d = heapq.heappop(heap)
         if mask == g.full:
             return answer(g, pdf, cost, list(chosen), "ok")
+        if most is not None and g.counts["covers"] > most:
+            return answer(g, pdf, np.inf, None, "limit")
         low = next(b for b in order if not mask & b)
         for p in holders[low].tolist():
             g.counts["covers"] += 1

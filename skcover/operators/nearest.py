@@ -49,7 +49,7 @@ def relevant(objects: DataFrame, queries: DataFrame) -> DataFrame:
     """All objects with a keyword of the query: (query_id, object_id, x, y, dq, mask).  Their number grows with the
     data; the methods use ``candidates``."""
     objects, queries = validate_objects(objects), validate_queries(queries)
-    hits = objects.select("object_id", "x", "y", F.explode("kw").alias("keyword")).distinct().join(everywhere(terms(queries)), "keyword")
+    hits = objects.select("object_id", "x", "y", F.explode("kw").alias("keyword")).join(everywhere(terms(queries)), "keyword")
     found = hits.groupBy("query_id", "object_id", "x", "y").agg(F.bit_or(bit("bit")).alias("mask"), F.first("qx").alias("qx"), F.first("qy").alias("qy"))
     return found.select("query_id", "object_id", "x", "y", distance("x", "y", "qx", "qy").alias("dq"), "mask")
 
@@ -81,17 +81,23 @@ def bounds(objects: DataFrame, queries: DataFrame, kind: str, alpha: float | Non
 def in_disks(objects: DataFrame, disks: DataFrame, strategy: str = "cells") -> DataFrame:
     """Objects × disks (columns qx, qy, radius) that contain them.
 
-    "cells": equi-join on grid cells as wide as the widest disk, so a disk touches four or nine, then the
-    exact distance.  "nl": nested loop, for tiny inputs and as a check."""
+    "cells": disks are classed by size, a class a factor of four wide, and each class has a grid as wide as its
+    widest disk; objects meet the disks of their cell in every class, then the exact distance decides.  So a few
+    wide disks do not make all cells wide.  "nl": nested loop, for tiny inputs and as a check."""
     fits = within("x", "y", "qx", "qy", F.col("radius"))
     if strategy == "nl":
         return objects.join(everywhere(disks), fits)
-    widest = disks.agg(F.max("radius")).first()[0]
-    if widest is None:
+    grade = F.ceil(F.log2(F.greatest("radius", F.lit(1e-9))) / 2).cast("int")
+    classed = disks.withColumn("grade", grade)
+    # one row a class: a factor of four apart, there are at most some hundred doubles can tell
+    grades = sorted(r[0] for r in classed.select("grade").distinct().collect() if r[0] is not None)
+    if not grades:
         return objects.join(disks.limit(0), fits)
-    size = max(float(widest), 1e-9)
-    marked = disks.withColumn("cell", F.explode(cells_of_disk("qx", "qy", F.col("radius"), size)))
-    return objects.withColumn("cell", cell("x", "y", size)).join(everywhere(marked), "cell").where(fits).drop("cell")
+    width = F.pow(F.lit(4.0), F.col("grade"))
+    marked = classed.withColumn("cell", F.explode(cells_of_disk("qx", "qy", F.col("radius"), width)))
+    places = F.array(*(F.struct(F.lit(i).alias("grade"), cell("x", "y", 4.0**i).alias("cell")) for i in grades))
+    spread = objects.withColumn("place", F.explode(places)).select("*", "place.*").drop("place")
+    return spread.join(everywhere(marked), ["grade", "cell"]).where(fits).drop("grade", "cell")
 
 
 def candidates(objects: DataFrame, limits: DataFrame, kind: str, alpha: float | None = None, reach: Column | None = None) -> DataFrame:

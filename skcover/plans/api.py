@@ -124,29 +124,31 @@ def queries_from_source(spark: SparkSession, objects: DataFrame, k: int, n: int
     return spark.read.format("skcover_queries").options(n=n, k=k, keywords=",".join(words), **box.asDict()).load()
 
 
-def route_cost(objects: DataFrame, queries: DataFrame, kind: str = "maxsum") -> DataFrame:
-    """Extension: length of the shortest way from the query point through all members of the approximate set."""
-    from itertools import permutations
+#: Members up to which the shortest way is computed: the table of the dynamic programme doubles with each.
+MOST_STOPS = 14
 
+
+def route_cost(objects: DataFrame, queries: DataFrame, kind: str = "maxsum", most: int = MOST_STOPS) -> DataFrame:
+    """Extension: length of the shortest way from the query point through all members of the approximate set, by
+    dynamic programming over subsets; (query_id, route, status), status "limit" and no route above ``most`` members."""
     limits, cands = prepare(objects, queries, kind)
     found = owner_approx(objects, queries, kind, prepared=(limits, cands)).where("feasible")
     rows = found.select("query_id", F.explode("members").alias("object_id")).join(cands.select("query_id", "object_id", "x", "y", "qx", "qy"), ["query_id", "object_id"])
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        pts = pdf[["x", "y"]].to_numpy()
-        start = pdf[["qx", "qy"]].to_numpy()[0]
-        if len(pts) <= 7:
-            orders = permutations(range(len(pts)))
-        else:  # nearest next, for long ways
-            left, at, order = set(range(len(pts))), start, []
-            while left:
-                j = min(left, key=lambda i: np.hypot(*(pts[i] - at)))
-                order.append(j)
-                left.remove(j)
-                at = pts[j]
-            orders = [tuple(order)]
-        length = lambda o: sum(np.hypot(*(b - a)) for a, b in zip([start, *pts[list(o[:-1])]], pts[list(o)], strict=True))
-        return pd.DataFrame({"query_id": [int(pdf["query_id"].iloc[0])], "route": [round(float(min(map(length, orders))), 6)]})
-
-    return rows.groupBy("query_id").applyInPandas(run, "query_id long, route double")
-
+        x, y = pdf["x"].to_numpy(), pdf["y"].to_numpy()
+        n, route = len(pdf), None
+        if n <= most:
+            between = np.hypot(x[:, None] - x, y[:, None] - y)
+            best = np.full((1 << n, n), np.inf)
+            best[1 << np.arange(n), np.arange(n)] = np.hypot(x - pdf["qx"].iloc[0], y - pdf["qy"].iloc[0])
+            for seen in range(1, 1 << n):
+                now = (best[seen][:, None] + between).min(axis=0)
+                for j in range(n):
+                    if not seen >> j & 1:
+                        more = seen | 1 << j
+                        best[more, j] = min(best[more, j], now[j])
+            route = round(float(best[-1].min()), 6)
+        return pd.DataFrame({"query_id": [int(pdf["query_id"].iloc[0])], "route": [route], "status": ["ok" if n <= most else "limit"]})
+
+    return rows.groupBy("query_id").applyInPandas(run, "query_id long, route double, status string")

@@ -14,11 +14,11 @@ from .functions.geometry import distance, loose, within
 from .operators import index, measure
 from .operators.approx import neighborhood_sets, owner_approx
 from .operators.baselines import brute_force, cover_enumeration, nearest_union, pivot_search
-from .operators.exact import all_owner_groups, owner_exact
+from .operators.exact import all_owner_groups, owner_exact, pair_windows
 from .operators.kernel import DEFAULT, PRUNINGS
 from .operators.nearest import bounds, candidates, keyword_nn, mask_of, prepare, relevant, ring
 from .plans import api
-from .plans.shared import hold, let_go
+from .plans.shared import everywhere, hold, let_go
 from .sources import datasets, workload
 from .streaming import windows as stream
 
@@ -111,10 +111,11 @@ for _i in (2, 4, 6, 8, 10):
     add(f"densified_i{_i}", lambda s, d, i=_i: _shown(datasets.densify(datasets.catalog_like(s, d), i)), with_(_densified(_i), then=SHOW))
 
 
-def _grown(times: int) -> str:
+def _grown(times: int, base: str = sql.CATALOG) -> str:
     pick = lambda a: sql.h(f"'{a}:0'", "n.object_id::VARCHAR")
     shift = lambda a: sql.u(f"'{a}:0'", "n.object_id::VARCHAR")
-    return f"""base AS ({sql.CATALOG.split("(", 1)[1].rsplit(")", 1)[0]}),
+    before, own = base.rsplit("objects AS (", 1)
+    return f"""{before}base AS ({own.rsplit(")", 1)[0]}),
 fresh AS (SELECT object_id + c * (SELECT count(*) FROM base) AS object_id FROM base, range(1, {times}) t(c)),
 objects AS (
   SELECT * FROM base UNION ALL
@@ -159,13 +160,15 @@ for _kind in KINDS:
     block(f"ring_bounds_{_kind}", lambda o, q, k=_kind: bounds(o, q, k).select("query_id", "feasible", r6("r_min"), F.round("best", 6).alias("r_max")), "SELECT query_id, feasible, round(r_min, 6) AS r_min, round(best, 6) AS r_max FROM limits", kind=_kind)
     block(f"ring_candidates_{_kind}", lambda o, q, k=_kind: ring(prepare(o, q, k)[1]).select("query_id", "object_id", r6("dq")), f"SELECT query_id, object_id, round(dq, 6) AS dq FROM ({sql.RING})", kind=_kind)
     block(
-        f"pair_windows_{_kind}",
-        lambda o, q, k=_kind: (
-            (c := ring(prepare(o, q, k)[1])).select("query_id", "object_id", r6("dq"), F.round(pair_bound(F.col("best"), F.col("dq"), k), 6).alias("d_max"), F.round(F.col("dq") if k == "diameter" else F.col("dq") - F.col("dq"), 6).alias("d_min"))
-        ),
-        f"SELECT query_id, object_id, round(dq, 6) AS dq, round({'best' if _kind == 'diameter' else 'best - dq'}, 6) AS d_max, round({'dq' if _kind == 'diameter' else 'dq - dq'}, 6) AS d_min FROM ({sql.RING})",
-        kind=_kind,
-    )
+        f"pair_windows_{_kind}", lambda o, q, k=_kind: pair_windows(prepare(o, q, k)[1], k).select("query_id", "owner", "n_pairs", "n_window", r6("least"), r6("most")),
+        f"""SELECT query_id, owner, count(*) AS n_pairs, count(*) FILTER (inside) AS n_window, round(min(d) FILTER (inside), 6) AS least, round(max(d) FILTER (inside), 6) AS most
+FROM (SELECT query_id, owner, d, d >= {'odq' if _kind == 'diameter' else 'odq - least(adq, bdq)'} - 1e-9 AND d <= {'best' if _kind == 'diameter' else 'best - odq'} + 1e-9 AS inside FROM owner_pairs) GROUP BY query_id, owner""",
+        kind=_kind, more=f"""ring_owners AS (SELECT query_id, object_id AS owner, x AS ox, y AS oy, dq AS odq, best FROM ({sql.RING})),
+owner_pairs AS (
+  SELECT o.query_id, o.owner, o.odq, o.best, a.dq AS adq, b.dq AS bdq, {sql.dist("a", "b")} AS d
+  FROM ring_owners o JOIN cands a ON a.query_id = o.query_id AND a.dq <= o.odq + 1e-9 JOIN cands b ON b.query_id = o.query_id AND b.dq <= o.odq + 1e-9 AND a.object_id < b.object_id
+  WHERE {sql.dist("a", "b")} + 1e-9 >= greatest(sqrt((a.x - o.ox) * (a.x - o.ox) + (a.y - o.oy) * (a.y - o.oy)), sqrt((b.x - o.ox) * (b.x - o.ox) + (b.y - o.oy) * (b.y - o.oy))))""",
+    )
 block("disk_candidates", lambda o, q: prepare(o, q, "maxsum")[1].select("query_id", "object_id", r6("dq"), "mask"), "SELECT query_id, object_id, round(dq, 6) AS dq, mask FROM cands")
 block("neighborhood_sets", lambda o, q: (lambda lc: neighborhood_sets(ring(lc[1]), lc[1], "maxsum", prune=False).select("query_id", F.col("object_id").alias("owner"), F.explode("items").alias("i")).select("query_id", "owner", "i.id"))(prepare(o, q, "maxsum")), f"SELECT query_id, set_id AS owner, object_id AS id FROM ({sql.OWNER_SETS})", more=sql._around(sql.RING, True))
 block("cover_check", lambda o, q: (lambda lc: lc[1].groupBy("query_id").agg((F.bit_or("mask") == (1 << 3) - 1).alias("covered")))(prepare(o, q, "maxsum")), "SELECT query_id, bit_or(mask) = 7 AS covered FROM cands GROUP BY query_id")
@@ -232,6 +235,23 @@ for _kind in KINDS:
     add(f"supplier_exact_{_kind}_k3", lambda s, d, c=_kind: exact_rows(owner_exact(*_of(datasets.supplier_like(s, d), n=20), c), c), sql.exact(sql.SUPPLIERS, 3, _kind, n=20))
 
 
+def _members_hold(o: DataFrame, q: DataFrame, kind: str) -> DataFrame:
+    """The exact sets read again from the objects: do they hold all words, and what do they cost?"""
+    found = owner_exact(o, q, kind).where("feasible").select("query_id", F.explode("members").alias("object_id"))
+    m = found.join(o, "object_id").join(q, "query_id")
+    sets = m.groupBy("query_id").agg(F.first("qx").alias("qx"), F.first("qy").alias("qy"), F.bit_or(mask_of()).alias("mask"), F.first(F.size("qkw")).alias("k"), F.collect_set(F.struct(F.col("object_id").alias("id"), "x", "y")).alias("items"))
+    return set_cost(sets, kind).select("query_id", (F.col("mask") == F.expr("(1L << k) - 1")).alias("covered"), r6("cost"))
+
+
+for _kind in KINDS:
+    for _k in (3, 6, 9):
+        add(f"owner_exact_members_{_kind}_k{_k}", lambda s, d, k=_k, c=_kind: _members_hold(*catalog(s, d, k), c), sql.exact(sql.CATALOG, _k, _kind, answer="SELECT query_id, true AS covered, round(cost, 6) AS cost FROM exact_best"))
+    for _k in (6, 9):
+        add(f"nearest_union_{_kind}_k{_k}", lambda s, d, k=_k, c=_kind: whole(nearest_union(*catalog(s, d, k), c)), sql.nearest_union(sql.CATALOG, _k, _kind))
+        add(f"pivot_search_{_kind}_k{_k}", lambda s, d, k=_k, c=_kind: whole(pivot_search(*catalog(s, d, k), c)), sql.pivot_search(sql.CATALOG, _k, _kind))
+        add(f"cover_enumeration_{_kind}_k{_k}", lambda s, d, k=_k, c=_kind: exact_rows(cover_enumeration(*catalog(s, d, k), c, mode="heap"), c), sql.exact(sql.CATALOG, _k, _kind))
+
+
 def _of(objects: DataFrame, k: int = 3, n: int = 50, band=(0.0, 0.4)) -> tuple[DataFrame, DataFrame]:
     return objects, workload.make_queries(objects, k, n, band)
 
@@ -261,7 +281,7 @@ def _ratios(o: DataFrame, q: DataFrame, kind: str, alpha: float | None = None) -
     return every
 
 
-def _ratio_ctes(kind: str) -> str:
+def _ratio_ctes(kind: str, k: int = 3, objects: str = sql.CATALOG, alpha: float | None = None, **kw) -> str:
     """All methods' costs beside the least ones, in one text."""
     far = "far AS (SELECT query_id, object_id FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY dq DESC, object_id DESC) AS place FROM nn_members) WHERE place = 1)"
     pivots = "pivots AS (SELECT n.query_id, min(n.bit) AS bit FROM nn n JOIN far f ON n.query_id = f.query_id AND n.object_id = f.object_id GROUP BY n.query_id)"
@@ -270,10 +290,10 @@ def _ratio_ctes(kind: str) -> str:
     again = sql._around(owners, False).replace("owners AS", "p_owners AS").replace("FROM owners o", "FROM p_owners o").replace("near AS", "p_near AS").replace("whole AS", "p_whole AS").replace("FROM near GROUP", "FROM p_near GROUP").replace("JOIN holders h", "JOIN free_holders h")
     p_sets = sql.OWNER_SETS.replace("FROM near n JOIN whole w", "FROM p_near n JOIN p_whole w").replace("FROM owners o JOIN whole w", "FROM p_owners o JOIN p_whole w")
     return ",\n".join([
-        sql.chain(sql.CATALOG, 3, kind), sql.exact_ctes(3, kind), sql._around(sql.RING, True), far, pivots, whole, again,
-        sql.pick(sql.SEED_SETS, kind, None, "nu"), sql.pick(f"{sql.OWNER_SETS} UNION {sql.SEED_SETS}", kind, None, "oa"), sql.pick(f"{p_sets} UNION {sql.SEED_SETS}", kind, None, "ps"),
-        """ratios AS (SELECT m.method, CASE WHEN e.cost > 0 THEN m.cost / e.cost ELSE 1.0 END AS ratio FROM exact_best e JOIN (
-  SELECT 'owner_approx' AS method, * FROM oa_best UNION ALL SELECT 'nearest_union', * FROM nu_best UNION ALL SELECT 'pivot_search', * FROM ps_best) m ON m.query_id = e.query_id)""",
+        sql.chain(objects, k, kind, alpha, **kw), sql.exact_ctes(k, kind, alpha), sql._around(sql.RING, True), far, pivots, whole, again,
+        sql.pick(sql.SEED_SETS, kind, alpha, "nu"), sql.pick(f"{sql.OWNER_SETS} UNION {sql.SEED_SETS}", kind, alpha, "oa"), sql.pick(f"{p_sets} UNION {sql.SEED_SETS}", kind, alpha, "ps"),
+        """ratios AS (SELECT m.method, m.cost, CASE WHEN e.cost > 0 THEN m.cost / e.cost ELSE 1.0 END AS ratio FROM exact_best e JOIN (
+  SELECT 'owner_approx' AS method, query_id, cost FROM oa_best UNION ALL SELECT 'nearest_union', query_id, cost FROM nu_best UNION ALL SELECT 'pivot_search', query_id, cost FROM ps_best) m ON m.query_id = e.query_id)""",
     ])
 
 
@@ -287,30 +307,108 @@ for _kind in KINDS:
 
 # ---- experiments
 
+#: Published settings: numbers of keywords, growth of the word sets, numbers of objects (of the least one), weights.
+DENSITIES = (1, 2, 4, 6, 8, 10)
+SCALES = (1, 2, 3, 4, 5)
+#: Partial covers of one query after which the exhaustive competitor counts as not finished.
+MOST_COVERS = 100_000
+_STRIDE = 1000
+
+
+def _stacked(sets: list[tuple[str, DataFrame, list[tuple[str, DataFrame]]]]) -> tuple[DataFrame, DataFrame, list[str]]:
+    """Several object sets with their query sets as one of each: words and ids of a set are marked with its number, so
+    one run of a method searches all settings.  Query ids are setting * ``_STRIDE`` + id."""
+    names: list[str] = []
+    objects = queries = None
+    for n, (mark, o, own) in enumerate(sets):
+        tag = lambda c, m=mark: F.transform(c, lambda w: F.concat(F.lit(m), w)) if m else F.col(c)
+        o = o.select((F.col("object_id") + n * (1 << 40)).alias("object_id"), "x", "y", tag("kw").alias("kw"))
+        objects = o if objects is None else objects.unionByName(o)
+        for name, q in own:
+            q = q.select((F.col("query_id") + len(names) * _STRIDE).alias("query_id"), "qx", "qy", tag("qkw").alias("qkw"))
+            queries = q if queries is None else queries.unionByName(q)
+            names.append(name)
+    return hold(objects), hold(queries), names
+
+
+def _sweep(stacked: tuple[DataFrame, DataFrame, list[str]], kind: str, alpha: float | None = None, competitor: bool = True) -> DataFrame:
+    """(setting, method, mean cost, mean and largest ratio, exact, not finished, queries) for every setting."""
+    o, q, names = stacked
+    exact = hold(owner_exact(o, q, kind, alpha))
+    runs = {"owner_exact": exact, **{m: f(o, q, kind, alpha) for m, f in METHODS.items()}}
+    if competitor:
+        runs["cover_enumeration"] = cover_enumeration(o, q, kind, alpha, mode="heap", max_partial_covers=MOST_COVERS)
+    least = exact.where("feasible").select("query_id", F.col("cost").alias("least"))
+    setting = F.element_at(F.array(*map(F.lit, names)), (F.floor(F.col("query_id") / _STRIDE) + 1).cast("int"))
+    rows = None
+    for method, r in runs.items():
+        r = r.where("feasible").select("query_id", F.lit(method).alias("method"), "cost", (F.col("status") == "limit").alias("cut"))
+        rows = r if rows is None else rows.union(r)
+    cost, ratio = (F.when(~F.col("cut"), c) for c in (F.col("cost"), F.when(F.col("least") > 0, F.col("cost") / F.col("least")).otherwise(1.0)))
+    return rows.join(least, "query_id").groupBy(setting.alias("setting"), "method").agg(
+        F.round(F.avg(cost), 4).alias("mean_cost"), F.round(F.avg(ratio), 6).alias("mean_ratio"), F.round(F.max(ratio), 6).alias("max_ratio"), F.count_if(ratio <= 1 + 1e-9).alias("n_exact"), F.count_if("cut").alias("n_limit"), F.count("*").alias("n_queries")
+    )
+
+
+def _sweep_sql(cells: list[tuple[str, str]], competitor: bool = True) -> str:
+    """The same from (setting, CTEs of ``_ratio_ctes``); exact searches are the least cost itself."""
+    exact = "UNION ALL SELECT 'owner_exact', cost, 1.0 FROM exact_best" + (" UNION ALL SELECT 'cover_enumeration', cost, 1.0 FROM exact_best" if competitor else "")
+    one = "SELECT * FROM ({ctes}\nSELECT '{name}' AS setting, method, round(avg(cost), 4) AS mean_cost, round(avg(ratio), 6) AS mean_ratio, round(max(ratio), 6) AS max_ratio, count(*) FILTER (ratio <= 1 + 1e-9) AS n_exact, 0::BIGINT AS n_limit, count(*) AS n_queries FROM (SELECT method, cost, ratio FROM ratios {exact}) GROUP BY method)"
+    return "\nUNION ALL\n".join(one.format(ctes=ctes, name=name, exact=exact) for name, ctes in cells)
+
+
+def _over_k(make, band=(0.0, 0.4)):
+    def run(s: SparkSession, d: str, ks) -> tuple[DataFrame, DataFrame, list[str]]:
+        o = hold(make(s, d))
+        return _stacked([("", o, [(f"k={k}", workload.make_queries(o, k, 50, band)) for k in ks])])
 
-def _sweep(cells) -> DataFrame:
-    """(setting, method, mean cost, mean ratio, exact, queries) over (setting, objects, queries, kind, alpha)."""
+    return run
+
+
+_EXP_SETS = {"": (_over_k(datasets.catalog_like), sql.CATALOG, (0.0, 0.4)), "_orders": (_over_k(datasets.orders_like), sql.ORDERS, (0.0, 0.4)), "_docs": (_over_k(datasets.docs_like, DOCS_BAND), sql.DOCS, DOCS_BAND)}
+SOME_KS, HIGH_KS = (3, 6, 9), (12, 15)
+
+
+def _dense(s: SparkSession, d: str) -> tuple[DataFrame, DataFrame, list[str]]:
+    base = hold(datasets.catalog_like(s, d))
+    sets = [(i, hold(datasets.densify(base, i))) for i in DENSITIES]
+    return _stacked([(f"{i}|", o, [(f"i={i}", workload.make_queries(o, 3))]) for i, o in sets])
+
+
+SCALE_BAND = (0.0, 0.01)
+
+
+def _scaled(s: SparkSession, d: str) -> tuple[DataFrame, DataFrame, list[str]]:
+    """The orders, grown; a smaller set is the part of the largest one with the lower ids."""
+    base = hold(datasets.orders_like(s, d))
+    n, most = base.count(), hold(datasets.grow(base, datasets.read(s, d, "documents"), SCALES[-1]))
+    sets = [(t, most.where(F.col("object_id") < t * n)) for t in SCALES]
+    return _stacked([(f"{t}|", o, [(f"x{t}", workload.make_queries(o, 3, 50, SCALE_BAND))]) for t, o in sets])
+
+
+for _kind in KINDS:
+    for _name, (_make, _cte, _band) in _EXP_SETS.items():
+        add(f"exp_k_{_kind}{_name}", lambda s, d, c=_kind, m=_make: _sweep(m(s, d, SOME_KS), c), _sweep_sql([(f"k={k}", _ratio_ctes(_kind, k, _cte, band=_band)) for k in SOME_KS]))
+        add(f"exp_k_high_{_kind}{_name}", lambda s, d, c=_kind, m=_make: _sweep(m(s, d, HIGH_KS), c))
+    add(f"exp_keywords_per_object_{_kind}", lambda s, d, c=_kind: _sweep(_dense(s, d), c), _sweep_sql([(f"i={i}", _ratio_ctes(_kind, 3, _densified(i) if i > 1 else sql.CATALOG)) for i in DENSITIES]))
+    add(f"exp_scale_{_kind}", lambda s, d, c=_kind: _sweep(_scaled(s, d), c), _sweep_sql([(f"x{t}", _ratio_ctes(_kind, 3, _grown(t, sql.ORDERS) if t > 1 else sql.ORDERS, band=SCALE_BAND)) for t in SCALES]))
+
+
+def _alphas(s: SparkSession, d: str) -> DataFrame:
     out = None
-    for setting, o, q, kind, alpha in cells:
-        exact = hold(owner_exact(o, q, kind, alpha))
-        for method, f in {"owner_exact": None, **METHODS}.items():
-            own = exact if f is None else f(o, q, kind, alpha)
-            r = measure.ratios(own, exact).join(own.select("query_id", "cost"), "query_id")
-            row = r.agg(F.lit(setting).alias("setting"), F.lit(method).alias("method"), F.round(F.avg("cost"), 4).alias("mean_cost"), F.round(F.avg("ratio"), 6).alias("mean_ratio"), F.round(F.max("ratio"), 6).alias("max_ratio"), F.count_if(F.col("ratio") <= 1 + 1e-9).alias("n_exact"), F.count("*").alias("n_queries"))
-            out = row if out is None else out.union(row)
+    o, q = map(hold, catalog(s, d))
+    for a in ALPHAS:
+        r = _sweep((o, q, [f"alpha={a}"]), "maxsum", a, competitor=False)
+        out = r if out is None else out.union(r)
     return out
 
 
-for _kind in KINDS:
-    add(f"exp_k_{_kind}", lambda s, d, c=_kind: _sweep((f"k={k}", *catalog(s, d, k), c, None) for k in (3, 6, 9)))
-    add(f"exp_keywords_per_object_{_kind}", lambda s, d, c=_kind: _sweep((f"i={i}", *_of(datasets.densify(datasets.catalog_like(s, d), i), n=20), c, None) for i in (1, 4, 10)))
-    add(f"exp_scale_{_kind}", lambda s, d, c=_kind: _sweep((f"x{t}", *_of(grown(s, d, t), n=20, band=(0.0, 0.001)), c, None) for t in (1, 3, 5)))
-add("exp_alpha", lambda s, d: _sweep((f"alpha={a}", *catalog(s, d), "maxsum", a) for a in (0.1, 0.5, 0.9)))
+add("exp_alpha", _alphas, _sweep_sql([(f"alpha={a}", _ratio_ctes("maxsum", 3, alpha=a)) for a in ALPHAS], competitor=False))
 
 
 def _ablation(s: SparkSession, d: str) -> DataFrame:
     out = None
-    o, q = catalog(s, d, 6, 20)
+    o, q = map(hold, catalog(s, d, 6))
     for off in (None, *(p for p in PRUNINGS if p != "incremental")):
         r = owner_exact(o, q, "maxsum", prune=DEFAULT - {off}, counters=True)
         row = r.agg(F.lit(f"without {off}" if off else "all").alias("setting"), F.round(F.avg("cost"), 6).alias("mean_cost"), *(F.sum(F.col("work")[x]).alias(x) for x in ("owners", "pairs", "checks", "covers")))
@@ -335,7 +433,7 @@ add(
     "anti_join_closer_holders", lambda s, d: (lambda o, q: keyword_nn(o, q).select("query_id", "bit", "object_id").join(bounds(o, q, "maxsum").select("query_id", F.explode("far_bits").alias("bit")), ["query_id", "bit"], "left_anti"))(*catalog(s, d)),
     PIVOT + "\nSELECT n.query_id, n.bit::INTEGER AS bit, n.object_id FROM nn n WHERE NOT EXISTS (SELECT 1 FROM far f WHERE f.query_id = n.query_id AND f.object_id = n.object_id)",
 )
-add("interval_join_ring", lambda s, d: (lambda o, q: relevant(o, q).join(F.broadcast(bounds(o, q, "maxsum").select("query_id", "r_min", "best")), "query_id").where(F.col("dq").between(F.col("r_min") - 1e-6, F.col("best") + 1e-6)).groupBy("query_id").agg(F.count("*").alias("n")))(*catalog(s, d)), CHAIN + "\nSELECT r.query_id, count(*) AS n FROM relevant r JOIN limits l ON r.query_id = l.query_id WHERE r.dq BETWEEN l.r_min - 1e-6 AND l.best + 1e-6 GROUP BY r.query_id")
+add("interval_join_ring", lambda s, d: (lambda o, q: relevant(o, q).join(everywhere(bounds(o, q, "maxsum").select("query_id", "r_min", "best")), "query_id").where(F.col("dq").between(F.col("r_min") - 1e-6, F.col("best") + 1e-6)).groupBy("query_id").agg(F.count("*").alias("n")))(*catalog(s, d)), CHAIN + "\nSELECT r.query_id, count(*) AS n FROM relevant r JOIN limits l ON r.query_id = l.query_id WHERE r.dq BETWEEN l.r_min - 1e-6 AND l.best + 1e-6 GROUP BY r.query_id")
 add("asof_moving_query", lambda s, d: stream.asof_positions(datasets.events_like(datasets.read(s, d, "events"))), with_(sql.EVENTS, then=stream.ASOF_SQL))
 add("cube_report", lambda s, d: _reports(s, d, lambda r: r.cube("k", "method").agg(F.round(F.avg("cost"), 6).alias("mean_cost"), F.count("*").alias("n"))))
 
@@ -384,7 +482,7 @@ _DISK = "SELECT object_id FROM objects WHERE sqrt((x - {0}) * (x - {0}) + (y - {
 add("setops_disks", lambda s, d: _setops(*catalog(s, d)), with_(sql.CATALOG, then=f"({_DISK.format(400.0, 500.0, 300.0)} INTERSECT {_DISK.format(600.0, 500.0, 300.0)}) EXCEPT {_DISK.format(500.0, 700.0, 200.0)}"))
 add("tokenize_docs", lambda s, d: datasets.read(s, d, "documents").select("doc_id", F.array_join(F.array_sort(datasets.tokens("text")), ",").alias("words")), f"SELECT doc_id, coalesce(list_aggregate(list_sort({sql.tokens('text')}), 'string_agg', ','), '') AS words FROM documents")
 add("json_event_keywords", lambda s, d: datasets.events_like(datasets.read(s, d, "events")).select("object_id", F.array_join("kw", ",").alias("kw")), with_(sql.EVENTS, then="SELECT object_id, list_aggregate(kw, 'string_agg', ',') AS kw FROM objects"))
-add("approx_distinct_keywords", lambda s, d: workload.postings(datasets.docs_like(s, d)).agg(F.approx_count_distinct("keyword", 0.02).alias("n_keywords")))
+add("approx_distinct_keywords", lambda s, d: (lambda w: w.agg(F.count_distinct("keyword").alias("n_keywords"), (F.abs(F.approx_count_distinct("keyword", 0.02) / F.count_distinct("keyword") - 1) <= 0.08).alias("near")))(workload.postings(datasets.docs_like(s, d))), with_(sql.DOCS, sql.POSTINGS, then="SELECT count(DISTINCT keyword) AS n_keywords, true AS near FROM postings"))
 add("udf_set_cost", lambda s, d: (lambda o, q: api.udf_costs(bounds(o, q, "maxsum").where("feasible")))(*catalog(s, d)), CHAIN + "\nSELECT query_id, round(best, 6) AS cost FROM limits WHERE feasible")
 add("udaf_diameter", lambda s, d: (lambda o, q: api.udaf_diameters(bounds(o, q, "maxsum").where("feasible")))(*catalog(s, d)), CHAIN + "\nSELECT query_id, round(dp, 6) AS diameter FROM nn_cost WHERE query_id IN (SELECT query_id FROM limits WHERE feasible)")
 add("udtf_collective_search", lambda s, d: api.search_by_sql(s, *catalog(s, d)).select("query_id", r6("cost")), sql.exact(sql.CATALOG, 3, "maxsum", answer="SELECT l.query_id, round(b.cost, 6) AS cost FROM limits l JOIN exact_best b ON l.query_id = b.query_id WHERE l.feasible"))
@@ -398,5 +496,11 @@ for _n, _f in stream.QUERIES.items():
 
 # ---- extensions
 
-add("cost_per_object", lambda s, d: owner_approx(*catalog(s, d)).where("feasible").select("query_id", F.round(F.col("cost") / F.col("n_members"), 3).alias("cost_per_object")))
-add("route_cost", lambda s, d: api.route_cost(*catalog(s, d)))
+add("cost_per_object", lambda s, d: owner_approx(*catalog(s, d)).where("feasible").select("query_id", F.round(F.col("cost") / F.col("n_members"), 6).alias("cost_per_object")), ",\n".join([CHAIN, sql._around(sql.RING, True), sql.pick(f"{sql.OWNER_SETS} UNION {sql.SEED_SETS}", "maxsum", None)]) + "\nSELECT query_id, round(cost / n, 6) AS cost_per_object FROM sets_best")
+add("route_cost", lambda s, d: api.route_cost(*catalog(s, d)), ",\n".join([CHAIN, sql._around(sql.RING, True), sql.pick(f"{sql.OWNER_SETS} UNION {sql.SEED_SETS}", "maxsum", None)]) + """,
+stops AS (SELECT m.query_id, m.object_id, m.x, m.y FROM sets m JOIN sets_best b ON m.query_id = b.query_id AND m.set_id = b.set_id),
+ways AS (
+  SELECT query_id, qx AS x, qy AS y, []::BIGINT[] AS seen, 0.0::DOUBLE AS route FROM queries WHERE query_id IN (SELECT query_id FROM sets_best)
+  UNION ALL SELECT w.query_id, s.x, s.y, list_append(w.seen, s.object_id), w.route + sqrt((s.x - w.x) * (s.x - w.x) + (s.y - w.y) * (s.y - w.y))
+  FROM ways w JOIN stops s ON s.query_id = w.query_id AND NOT list_contains(w.seen, s.object_id))
+SELECT w.query_id, round(min(route), 6) AS route, 'ok' AS status FROM ways w JOIN sets_best b ON w.query_id = b.query_id AND len(w.seen) = b.n GROUP BY w.query_id""")
