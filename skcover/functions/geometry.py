@@ -28,8 +28,8 @@ def loose(bound: Column) -> Column:
 
 
 def cell(x: Column | str, y: Column | str, size: Column | float) -> Column:
-    """Number of the square cell of side ``size``: row and column in one long."""
-    return F.floor(_col(y) / size).cast("long") * (1 << 31) + F.floor(_col(x) / size).cast("long")
+    """A hash of the square cell of side ``size``: places far out or cells that are tiny have one too."""
+    return F.xxhash64(F.floor(_col(y) / size).cast("long"), F.floor(_col(x) / size).cast("long"))
 
 
 def cells_of_disk(x: Column | str, y: Column | str, r: Column, size: Column | float) -> Column:
@@ -37,7 +37,7 @@ def cells_of_disk(x: Column | str, y: Column | str, r: Column, size: Column | fl
     x, y = _col(x), _col(y)
     low = lambda v: F.floor((v - r) / size).cast("long")
     high = lambda v: F.floor((v + r) / size).cast("long")
-    return F.flatten(F.transform(F.sequence(low(y), high(y)), lambda row: F.transform(F.sequence(low(x), high(x)), lambda column: row * (1 << 31) + column)))
+    return F.array_distinct(F.flatten(F.transform(F.sequence(low(y), high(y)), lambda row: F.transform(F.sequence(low(x), high(x)), lambda column: F.xxhash64(row, column)))))
 
 
 def morton(x: Column | str, y: Column | str, bits: int, low: float, high: float) -> Column:

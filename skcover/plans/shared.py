@@ -33,12 +33,26 @@ def everywhere(df: DataFrame, most: int = BROADCAST_ROWS) -> DataFrame:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a local one only where none is configured."""
-    return spark.conf.get("spark.checkpoint.dir", None) or f"{tempfile.gettempdir()}/skcover-shared"
+    """The folder that driver and executors share.  Only a local master may do without one that is configured."""
+    found = spark.conf.get("spark.checkpoint.dir", None)
+    if not found and not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
+    return found or f"{tempfile.gettempdir()}/skcover-shared"
+
+
+_settled: list[str] = []
 
 
 def settle(df: DataFrame) -> DataFrame:
     """``df`` written to the shared folder and read back: for loops, whose plans would grow with every round."""
     path = f"{shared_folder(df.sparkSession)}/skcover/settled-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    _settled.append(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def release(spark: SparkSession) -> None:
+    """Remove the tables that ``settle`` wrote in this process, once no result is read from them any more."""
+    while _settled:
+        place = spark._jvm.org.apache.hadoop.fs.Path(_settled.pop())
+        place.getFileSystem(spark._jsc.hadoopConfiguration()).delete(place, True)

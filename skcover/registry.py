@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -18,7 +19,7 @@ from .operators.exact import all_owner_groups, owner_exact, pair_windows
 from .operators.kernel import DEFAULT, PRUNINGS
 from .operators.nearest import bounds, candidates, keyword_nn, mask_of, prepare, relevant, ring
 from .plans import api
-from .plans.shared import everywhere, hold, let_go
+from .plans.shared import everywhere, hold, let_go, shared_folder
 from .sources import datasets, workload
 from .streaming import windows as stream
 
@@ -96,6 +97,18 @@ for _n, (_make, _cte) in SETS.items():
         with_(_cte, sql.POSTINGS, then="SELECT (SELECT count(*) FROM objects) AS n_objects, count(DISTINCT keyword) AS n_distinct, count(*) AS n_words, round(count(*) / (SELECT count(*) FROM objects)::DOUBLE, 6) AS mean_words FROM postings"),
     )
 
+
+
+def _imported(s: SparkSession, d: str, kind: str) -> DataFrame:
+    """The suppliers written as a text format and read again."""
+    o = datasets.supplier_like(s, d)
+    path = f"{shared_folder(s)}/skcover/objects-{uuid.uuid4().hex}"
+    (o if kind == "json" else o.withColumn("kw", F.array_join("kw", "|"))).write.format(kind).option("header", True).save(path)
+    return _shown(datasets.read_objects(s, path, kind, r"\|"))
+
+
+for _kind in ("json", "csv"):
+    add(f"objects_from_{_kind}", lambda s, d, c=_kind: _imported(s, d, c), with_(sql.SUPPLIERS, then=SHOW))
 add("postings", lambda s, d: workload.postings(datasets.catalog_like(s, d)).select("object_id", r6("x"), r6("y"), "keyword"), with_(sql.CATALOG, sql.POSTINGS, then="SELECT object_id, round(x, 6) AS x, round(y, 6) AS y, keyword FROM postings"))
 add("keyword_dictionary", lambda s, d: workload.dictionary(datasets.catalog_like(s, d)).select("keyword", "keyword_id", "df", r6("pct")), with_(sql.CATALOG, sql.POSTINGS, sql.DICTIONARY, then="SELECT keyword, keyword_id, df, round(pct, 6) AS pct FROM dictionary"))
 
@@ -285,7 +298,9 @@ def _ratio_ctes(kind: str, k: int = 3, objects: str = sql.CATALOG, alpha: float
     """All methods' costs beside the least ones, in one text."""
     far = "far AS (SELECT query_id, object_id FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY dq DESC, object_id DESC) AS place FROM nn_members) WHERE place = 1)"
     pivots = "pivots AS (SELECT n.query_id, min(n.bit) AS bit FROM nn n JOIN far f ON n.query_id = f.query_id AND n.object_id = f.object_id GROUP BY n.query_id)"
-    whole = """free_holders AS (SELECT r.*, h.bit FROM relevant r JOIN hits h ON r.query_id = h.query_id AND r.object_id = h.object_id)"""
+    # no nearest holder of a pivot lies farther out than this; the twins of the pivot search alone do without
+    reach = f"(2 * l.best / {alpha or 1.0} + l.r_min) * (1 + 1e-9) + 1e-9"
+    whole = f"""free_holders AS (SELECT r.*, h.bit FROM relevant r JOIN hits h ON r.query_id = h.query_id AND r.object_id = h.object_id JOIN limits l ON r.query_id = l.query_id WHERE r.dq <= {reach})"""
     owners = "SELECT DISTINCT c.* FROM cands c JOIN pivots p ON c.query_id = p.query_id WHERE (c.mask >> p.bit::INT) & 1 = 1"
     again = sql._around(owners, False).replace("owners AS", "p_owners AS").replace("FROM owners o", "FROM p_owners o").replace("near AS", "p_near AS").replace("whole AS", "p_whole AS").replace("FROM near GROUP", "FROM p_near GROUP").replace("JOIN holders h", "JOIN free_holders h")
     p_sets = sql.OWNER_SETS.replace("FROM near n JOIN whole w", "FROM p_near n JOIN p_whole w").replace("FROM owners o JOIN whole w", "FROM p_owners o JOIN p_whole w")
@@ -365,8 +380,11 @@ def _over_k(make, band=(0.0, 0.4)):
     return run
 
 
-_EXP_SETS = {"": (_over_k(datasets.catalog_like), sql.CATALOG, (0.0, 0.4)), "_orders": (_over_k(datasets.orders_like), sql.ORDERS, (0.0, 0.4)), "_docs": (_over_k(datasets.docs_like, DOCS_BAND), sql.DOCS, DOCS_BAND)}
-SOME_KS, HIGH_KS = (3, 6, 9), (12, 15)
+#: Object sets with their numbers of keywords: those that the SQL twins carry, and those above.
+_EXP_SETS = {
+    "": (_over_k(datasets.catalog_like), sql.CATALOG, (0.0, 0.4), (3, 6, 9)), "_orders": (_over_k(datasets.orders_like), sql.ORDERS, (0.0, 0.4), (3, 6, 9)),
+    "_docs": (_over_k(datasets.docs_like, DOCS_BAND), sql.DOCS, DOCS_BAND, (3, 6)),
+}
 
 
 def _dense(s: SparkSession, d: str) -> tuple[DataFrame, DataFrame, list[str]]:
@@ -387,9 +405,9 @@ def _scaled(s: SparkSession, d: str) -> tuple[DataFrame, DataFrame, list[str]]:
 
 
 for _kind in KINDS:
-    for _name, (_make, _cte, _band) in _EXP_SETS.items():
-        add(f"exp_k_{_kind}{_name}", lambda s, d, c=_kind, m=_make: _sweep(m(s, d, SOME_KS), c), _sweep_sql([(f"k={k}", _ratio_ctes(_kind, k, _cte, band=_band)) for k in SOME_KS]))
-        add(f"exp_k_high_{_kind}{_name}", lambda s, d, c=_kind, m=_make: _sweep(m(s, d, HIGH_KS), c))
+    for _name, (_make, _cte, _band, _ks) in _EXP_SETS.items():
+        add(f"exp_k_{_kind}{_name}", lambda s, d, c=_kind, m=_make, ks=_ks: _sweep(m(s, d, ks), c), _sweep_sql([(f"k={k}", _ratio_ctes(_kind, k, _cte, band=_band)) for k in _ks]))
+        add(f"exp_k_high_{_kind}{_name}", lambda s, d, c=_kind, m=_make, ks=_ks: _sweep(m(s, d, [k for k in KS if k not in ks]), c))
     add(f"exp_keywords_per_object_{_kind}", lambda s, d, c=_kind: _sweep(_dense(s, d), c), _sweep_sql([(f"i={i}", _ratio_ctes(_kind, 3, _densified(i) if i > 1 else sql.CATALOG)) for i in DENSITIES]))
     add(f"exp_scale_{_kind}", lambda s, d, c=_kind: _sweep(_scaled(s, d), c), _sweep_sql([(f"x{t}", _ratio_ctes(_kind, 3, _grown(t, sql.ORDERS) if t > 1 else sql.ORDERS, band=SCALE_BAND)) for t in SCALES]))
 

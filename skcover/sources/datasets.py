@@ -79,6 +79,20 @@ def events_like(events: DataFrame) -> DataFrame:
     return events.select(F.col("event_id").alias("object_id"), x.alias("x"), (F.least("value", F.lit(500.0)) * 2.0).alias("y"), F.filter(kw, lambda t: t.isNotNull()).alias("kw"), ts.alias("ts"))
 
 
+def read_objects(spark: SparkSession, path: str, kind: str = "json", separator: str = " ") -> DataFrame:
+    """Objects from JSON lines (object_id, x, y, kw as an array), or from CSV with a header, whose kw is one text
+    of words parted by ``separator``.  Rows without an id or a place are left out; words count once."""
+    place = "object_id BIGINT, x DOUBLE, y DOUBLE"
+    if kind == "json":
+        df = spark.read.schema(f"{place}, kw ARRAY<STRING>").json(path)
+    elif kind == "csv":
+        df = spark.read.schema(f"{place}, kw STRING").option("header", True).csv(path).withColumn("kw", F.filter(F.split("kw", separator), lambda w: w != ""))
+    else:
+        raise ValueError("kind must be json or csv")
+    df = df.where("object_id is not null and x is not null and y is not null and not isnan(x) and not isnan(y)")
+    return df.withColumn("kw", F.array_distinct(F.filter(F.coalesce("kw", F.array().cast("array<string>")), lambda w: w.isNotNull())))
+
+
 def densify(objects: DataFrame, i: int) -> DataFrame:
     """Word sets united with those of i-1 hash-picked partners (their original words): about i times as many words.
 

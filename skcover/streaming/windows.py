@@ -81,7 +81,7 @@ def tumbling_nn(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _named(run_to_end(nearest_per_window(events(spark, sf_dir).withWatermark("ts", LATE), standing(spark), "1 hour")))
 
 
-def sliding_approx(spark: SparkSession, sf_dir: str) -> DataFrame:
+def sliding_union(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Cost of the nearest sets in two-hour windows every hour (a bound for every better set)."""
     near = _hits(events(spark, sf_dir).withWatermark("ts", LATE), standing(spark)).groupBy(F.window("ts", "2 hours", "1 hour").alias("w"), "query_id", "bit").agg(F.min(F.struct("d", "object_id", "x", "y")).alias("n"))
     parts = run_to_end(near.select(F.col("w.start").alias("start"), "query_id", "bit", "n.*"))
@@ -152,7 +152,7 @@ postings AS (SELECT object_id, x, y, ts, unnest(kw) AS keyword FROM objects),
 hits AS (SELECT query_id, bit, object_id, x, y, ts, sqrt((x - qx) * (x - qx) + (y - qy) * (y - qy)) AS d FROM postings p JOIN terms t ON p.keyword = t.keyword)"""
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    "stream_tumbling_nn": tumbling_nn, "stream_sliding_approx": sliding_approx, "stream_session_objects": session_objects, "stream_late_data": late_data, "stream_stateful_nn": stateful_nn,
+    "stream_tumbling_nn": tumbling_nn, "stream_sliding_union": sliding_union, "stream_session_objects": session_objects, "stream_late_data": late_data, "stream_stateful_nn": stateful_nn,
 }
 _OPEN = "(SELECT max(ts) - INTERVAL 10 MINUTE FROM objects)"  # windows that end later were not closed
 _TEXT = "strftime({}, '%Y-%m-%d %H:%M:%S') AS start"
@@ -160,7 +160,7 @@ ORACLES = {
     "stream_stateful_nn": f"WITH {_HITS} SELECT query_id::BIGINT AS query_id, bit::INTEGER AS bit, object_id, round(d, 6) AS d FROM (SELECT *, row_number() OVER (PARTITION BY query_id, bit ORDER BY d, object_id) AS place FROM hits) WHERE place = 1",
     "stream_tumbling_nn": f"""WITH {_HITS}, placed AS (SELECT date_trunc('hour', ts) AS w, *, row_number() OVER (PARTITION BY date_trunc('hour', ts), query_id, bit ORDER BY d, object_id) AS place FROM hits)
 SELECT {_TEXT.format("w")}, query_id::BIGINT AS query_id, bit::INTEGER AS bit, object_id, round(d, 6) AS d FROM placed WHERE place = 1 AND w + INTERVAL 1 HOUR <= {_OPEN}""",
-    "stream_sliding_approx": f"""WITH {_HITS}, spread AS (SELECT date_trunc('hour', ts) - o * INTERVAL 1 HOUR AS w, h.* FROM hits h, range(2) t(o)),
+    "stream_sliding_union": f"""WITH {_HITS}, spread AS (SELECT date_trunc('hour', ts) - o * INTERVAL 1 HOUR AS w, h.* FROM hits h, range(2) t(o)),
 placed AS (SELECT *, row_number() OVER (PARTITION BY w, query_id, bit ORDER BY d, object_id) AS place FROM spread WHERE w + INTERVAL 2 HOUR <= {_OPEN}),
 pairs AS (SELECT a.w, a.query_id, max(a.d) AS far, max(sqrt((a.x - b.x) * (a.x - b.x) + (a.y - b.y) * (a.y - b.y))) AS span, count(DISTINCT a.bit) AS found
   FROM placed a JOIN placed b ON a.w = b.w AND a.query_id = b.query_id AND a.place = 1 AND b.place = 1 GROUP BY a.w, a.query_id)

@@ -12,7 +12,7 @@ from hypothesis import strategies as st
 
 from skcover.functions.cost import FACTORS
 from skcover.model import validate_objects, validate_queries
-from skcover.operators import index
+from skcover.operators import index, kernel
 from skcover.operators.approx import owner_approx
 from skcover.operators.baselines import cover_enumeration, nearest_union, pivot_search
 from skcover.operators.exact import owner_exact
@@ -199,3 +199,54 @@ def test_densify_and_grow(spark, sf):
     assert means[0] < means[1] < means[2] <= 16
     grown = datasets.grow(objects, datasets.read(spark, sf, "documents"), 3)
     assert grown.count() == 3 * n and grown.select("object_id").distinct().count() == 3 * n
+
+
+def _far_apart(n, seed=0):
+    """One query's candidates, n of them, few holding each of three words."""
+    r = np.random.default_rng(seed)
+    x, y = r.uniform(0, 100, (2, n))
+    dq = np.hypot(x - 50, y - 50)
+    order = np.argsort(dq)
+    mask = np.where(r.random(n) < 30 / n, 1 << r.integers(0, 3, n), 1)
+    return kernel.Group(np.arange(n), x[order], y[order], dq[order], mask.astype(np.int64), 7, diameter=False)
+
+
+def test_rows_of_distances_give_what_the_matrix_gives(monkeypatch):
+    for diameter in (False, True):
+        for seed in range(8):
+            found = []
+            for dense, cells in ((1024, 2_000_000), (0, 50)):
+                monkeypatch.setattr(kernel, "DENSE", dense)
+                monkeypatch.setattr(kernel, "CELLS", cells)
+                g = _far_apart(60, seed)
+                g.diameter = diameter
+                found.append(kernel.search(g, 90.0, 0.0)[:2])
+            assert found[0] == found[1]
+
+
+def test_a_large_group_takes_bounded_memory():
+    import tracemalloc
+
+    g = _far_apart(20_000)
+    g.time_limit = 20.0
+    tracemalloc.start()
+    kernel.search(g, 60.0, 0.0, owners=np.array([15_000]))
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 1e9, peak
+
+
+def test_time_and_cover_limits_end_a_hard_owner():
+    g = _far_apart(3000)
+    g.time_limit = 1e-6
+    assert kernel.search(g, 200.0, 0.0)[2] == "limit"
+    pdf = pd.DataFrame({"query_id": 1, "object_id": range(60), "x": np.linspace(0, 9, 60), "y": 0.0, "dq": np.linspace(0, 9, 60) + 1, "mask": [1 << i % 3 for i in range(60)], "k": 3, "best": 50.0})
+    assert kernel.heap_search(pdf, "maxsum", None, 5).iloc[0]["status"] == "limit"
+    assert kernel.heap_search(pdf, "maxsum", None).iloc[0]["status"] == "ok"
+
+
+def test_a_wide_disk_leaves_the_others_their_cells(spark):
+    o = spark.range(400).selectExpr("id as object_id", "(id % 20) * 50.0 as x", "floor(id / 20) * 50.0 as y")
+    disks = spark.createDataFrame([(1, 100.0, 100.0, 60.0), (2, 500.0, 500.0, 5000.0), (3, 0.0, 0.0, 0.0), (4, 950.0, 0.0, 1e-3)], "query_id long, qx double, qy double, radius double")
+    cells, loops = (sorted((r["query_id"], r["object_id"]) for r in in_disks(o, disks, s).collect()) for s in ("cells", "nl"))
+    assert cells == loops and len(cells) > 400
