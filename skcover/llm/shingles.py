@@ -32,6 +32,8 @@ SEED = 42
 #: Texts, and shingles in all, of a candidate group that are compared in one block.
 LIMIT = 1024
 LIMIT_SHINGLES = 1_000_000
+#: Groups over this size are cut into up to four chunks before they reach ``LIMIT``.
+SPREAD = 256
 
 _draw = np.random.default_rng(SEED)
 _FACTOR = _draw.integers(0, 2**63, BANDS * ROWS, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
@@ -154,7 +156,8 @@ def near_copies(docs: DataFrame, shingle: int = 5, least: float = 0.8, distance:
     groups = components(cut(stars.where("node <> least").select(F.col("node").alias("a"), F.col("least").alias("b")).distinct(), "shingle-stars"))
     groups = cut(groups.union(groups.select(F.col("root").alias("id"), "root").distinct()), "shingle-groups")
     sized = groups.join(reps.select(F.col("node").alias("id"), "n"), "id").groupBy("root")
-    sizes = cut(sized.agg(F.greatest(F.ceil(F.count("*") / limit), F.ceil(F.sum("n") / LIMIT_SHINGLES)).cast("int").alias("chunks")), "shingle-sizes")
+    chunks = F.greatest(F.ceil(F.count("*") / limit), F.ceil(F.sum("n") / LIMIT_SHINGLES), F.least(F.ceil(F.count("*") / SPREAD), F.lit(4)))
+    sizes = cut(sized.agg(chunks.cast("int").alias("chunks")), "shingle-sizes")
 
     def hashed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         trim()
