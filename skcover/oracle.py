@@ -187,13 +187,13 @@ def pivot_search(objects: str, k: int, kind: str, alpha: float | None = None, ev
 
 def exact_ctes(k: int, kind: str, alpha: float | None = None) -> str:
     """Covers grown keyword by keyword (one object a keyword is enough), cut at the nearest set's cost."""
-    steps = [f"s0 AS (SELECT query_id, best, 0::BIGINT AS mask, []::DOUBLE[] AS xs, []::DOUBLE[] AS ys, 0.0::DOUBLE AS dq, 0.0::DOUBLE AS dp FROM limits WHERE feasible AND k > 0)"]
+    steps = [f"s0 AS (SELECT query_id, best, k, 0::BIGINT AS mask, []::DOUBLE[] AS xs, []::DOUBLE[] AS ys, 0.0::DOUBLE AS dq, 0.0::DOUBLE AS dp FROM limits WHERE feasible AND k > 0)"]
     for i in range(k):
         dp = "coalesce(list_max(list_transform(range(1, len(s.xs) + 1), lambda j: sqrt((s.xs[j] - h.x) * (s.xs[j] - h.x) + (s.ys[j] - h.y) * (s.ys[j] - h.y)))), 0.0)"
         steps.append(f"""s{i + 1} AS (
-  SELECT * FROM s{i} WHERE (mask >> {i}) & 1 = 1
-  UNION ALL SELECT query_id, best, mask, xs, ys, dq, dp FROM (
-    SELECT s.query_id, s.best, s.mask | h.mask AS mask, list_append(s.xs, h.x) AS xs, list_append(s.ys, h.y) AS ys, greatest(s.dq, h.dq) AS dq, greatest(s.dp, {dp}) AS dp
+  SELECT * FROM s{i} WHERE (mask >> {i}) & 1 = 1 OR k <= {i}
+  UNION ALL SELECT query_id, best, k, mask, xs, ys, dq, dp FROM (
+    SELECT s.query_id, s.best, s.k, s.mask | h.mask AS mask, list_append(s.xs, h.x) AS xs, list_append(s.ys, h.y) AS ys, greatest(s.dq, h.dq) AS dq, greatest(s.dp, {dp}) AS dp
     FROM s{i} s JOIN holders h ON s.query_id = h.query_id AND h.bit = {i} WHERE (s.mask >> {i}) & 1 = 0)
   WHERE {weigh(kind, alpha, "dq", "dp")} <= best * (1 + 1e-9) + 1e-9)""")
     cost = weigh(kind, alpha, "dq", "dp")
