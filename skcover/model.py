@@ -19,6 +19,27 @@ MOST_KEYWORDS = 63
 SLACK = 1e-9
 
 
+class Layout:
+    """Objects that are stored for search: what a method asks of them in place of a scan of all."""
+
+    def nearest(self, queries: DataFrame) -> DataFrame:
+        """The nearest holder of each query keyword, as ``nearest.keyword_nn`` says it."""
+        raise NotImplementedError
+
+    def around(self, disks: DataFrame) -> DataFrame:
+        """At least the objects that lie in a disk (qx, qy, radius)."""
+        raise NotImplementedError
+
+    def every(self) -> DataFrame:
+        """All objects."""
+        raise NotImplementedError
+
+
+def plain(objects: DataFrame | Layout) -> DataFrame:
+    """The objects as a table."""
+    return objects.every() if isinstance(objects, Layout) else objects
+
+
 def _checked(df: DataFrame, wanted: dict[str, str], what: str) -> DataFrame:
     have = dict(df.dtypes)
     wrong = [f"{c} {t}" + (f" (is {have[c]})" if c in have else "") for c, t in wanted.items() if have.get(c) != t]
@@ -27,10 +48,13 @@ def _checked(df: DataFrame, wanted: dict[str, str], what: str) -> DataFrame:
     return df.select(*wanted)
 
 
-def validate_objects(df: DataFrame) -> DataFrame:
-    """The four columns of an object table; a missing or differently typed one raises TypeError.
+def validate_objects(df: DataFrame | Layout) -> DataFrame | Layout:
+    """The four columns of an object table; a missing or differently typed one raises TypeError.  A layout is checked
+    when it is written.
 
     Objects without a location are dropped (``count_unlocated`` counts them); null keywords are no keywords."""
+    if isinstance(df, Layout):
+        return df
     df = _checked(df, OBJECTS, "objects")
     return df.where("object_id is not null and x is not null and y is not null and not isnan(x) and not isnan(y)")
 

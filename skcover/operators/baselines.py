@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 
 from ..functions.cost import combine, weights
 from ..functions.geometry import distance, loose
-from ..model import validate_objects, validate_queries
+from ..model import plain, validate_objects, validate_queries
 from ..plans.shared import everywhere, hold
 from .approx import neighborhood_sets
 from .kernel import heap_search, per_group
@@ -67,7 +67,7 @@ def cover_enumeration(
         best = pick_best(rows.where("members is not null").select(*row).unionByName(pick_best(costed(seed_rows(limits), kind, alpha)).select(*row)))
         return finish(best.join(rows.select("query_id", "status"), "query_id", "left"), limits, method, kind, alpha)
     keywords = queries.select(F.max(F.size("qkw"))).first()[0] or 0
-    steps = everywhere(_steps(objects, queries))
+    steps = everywhere(_steps(plain(objects), queries))
     state = limits.where("feasible and k > 0").select("query_id", "qx", "qy", "best", F.lit(0).cast("long").alias("mask"), F.array().cast("array<struct<id:bigint,x:double,y:double>>").alias("items"), F.lit(0.0).alias("dq"), F.lit(0.0).alias("dp"))
     state = everywhere(state)
     holders = cands.select("query_id", F.col("object_id").alias("id"), "x", "y", F.col("dq").alias("pdq"), F.col("mask").alias("pmask"), F.explode(bits_of()).alias("bit"))

@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from ..functions.cost import combine, pair_parts, query_parts, radius_bound
 from ..functions.geometry import cell, cells_of_disk, distance, loose, within
-from ..model import validate_objects, validate_queries
+from ..model import Layout, plain, validate_objects, validate_queries
 from ..plans.shared import everywhere, hold
 
 
@@ -45,23 +45,25 @@ def bits_of(mask: str = "mask", k: str = "k") -> Column:
     return F.filter(F.sequence(F.lit(0), F.col(k) - 1), lambda b: has_bit(F.col(mask), b))
 
 
-def relevant(objects: DataFrame, queries: DataFrame) -> DataFrame:
+def relevant(objects: DataFrame | Layout, queries: DataFrame) -> DataFrame:
     """All objects with a keyword of the query: (query_id, object_id, x, y, dq, mask).  Their number grows with the
     data; the methods use ``candidates``."""
-    objects, queries = validate_objects(objects), validate_queries(queries)
+    objects, queries = plain(validate_objects(objects)), validate_queries(queries)
     hits = objects.select("object_id", "x", "y", F.explode("kw").alias("keyword")).join(everywhere(terms(queries)), "keyword")
     found = hits.groupBy("query_id", "object_id", "x", "y").agg(F.bit_or(bit("bit")).alias("mask"), F.first("qx").alias("qx"), F.first("qy").alias("qy"))
     return found.select("query_id", "object_id", "x", "y", distance("x", "y", "qx", "qy").alias("dq"), "mask")
 
 
-def keyword_nn(objects: DataFrame, queries: DataFrame) -> DataFrame:
+def keyword_nn(objects: DataFrame | Layout, queries: DataFrame) -> DataFrame:
     """Nearest holder of each query keyword: (query_id, bit, d, object_id, x, y); ties go to the smaller id."""
+    if isinstance(objects, Layout):
+        return objects.nearest(queries)
     hits = objects.select("object_id", "x", "y", F.explode("kw").alias("keyword")).join(everywhere(terms(queries)), "keyword")
     near = hits.groupBy("query_id", "bit").agg(F.min(F.struct(distance("x", "y", "qx", "qy").alias("d"), "object_id", "x", "y")).alias("n"))
     return near.select("query_id", "bit", "n.*")
 
 
-def bounds(objects: DataFrame, queries: DataFrame, kind: str, alpha: float | None = None) -> DataFrame:
+def bounds(objects: DataFrame | Layout, queries: DataFrame, kind: str, alpha: float | None = None) -> DataFrame:
     """A row a query: qx, qy, qkw, k, feasible, items (the nearest set), best (its cost), r_min, far_bits.
 
     ``far_bits`` are the keywords for which the farthest member of the nearest set is the nearest holder."""
@@ -100,7 +102,7 @@ def in_disks(objects: DataFrame, disks: DataFrame, strategy: str = "cells") -> D
     return spread.join(everywhere(marked), ["grade", "cell"]).where(fits).drop("grade", "cell")
 
 
-def candidates(objects: DataFrame, limits: DataFrame, kind: str, alpha: float | None = None, reach: Column | None = None) -> DataFrame:
+def candidates(objects: DataFrame | Layout, limits: DataFrame, kind: str, alpha: float | None = None, reach: Column | None = None) -> DataFrame:
     """Relevant objects within the radius that ``best`` allows (or ``reach``): (query_id, object_id, x, y, dq, mask, k,
     best, r_min, qx, qy).  Without a bound (alpha 0) all relevant ones."""
     wanted = limits.where("feasible and k > 0")
@@ -110,10 +112,12 @@ def candidates(objects: DataFrame, limits: DataFrame, kind: str, alpha: float |
         rel = relevant(objects, wanted.select("query_id", "qx", "qy", "qkw"))
         return rel.join(everywhere(wanted.select("query_id", "k", "best", "r_min", "qx", "qy")), "query_id").select("query_id", "object_id", "x", "y", "dq", "mask", "k", "best", "r_min", "qx", "qy")
     disks = wanted.select("query_id", "qx", "qy", "qkw", "k", "best", "r_min", loose(radius).alias("radius"))
+    if isinstance(objects, Layout):
+        objects = objects.around(disks)
     return in_disks(objects, disks).where(F.arrays_overlap("kw", "qkw")).select(*kept)
 
 
-def prepare(objects: DataFrame, queries: DataFrame, kind: str, alpha: float | None = None) -> tuple[DataFrame, DataFrame]:
+def prepare(objects: DataFrame | Layout, queries: DataFrame, kind: str, alpha: float | None = None) -> tuple[DataFrame, DataFrame]:
     """(bounds, candidates), both held: what every method starts from."""
     objects, queries = validate_objects(objects), validate_queries(queries)
     limits = hold(bounds(objects, queries, kind, alpha))

@@ -111,8 +111,9 @@ def cands(alpha: float | None = None, kind: str = "maxsum") -> str:
 holders AS (SELECT c.*, b.bit FROM cands c, LATERAL (SELECT unnest(range(c.k)) AS bit) b WHERE (c.mask >> b.bit::INT) & 1 = 1)"""
 
 
-def chain(objects: str, k: int, kind: str = "maxsum", alpha: float | None = None, band: tuple[float, float] = (0.0, 0.4), n: int = 50) -> str:
-    return "WITH RECURSIVE " + ",\n".join([objects, POSTINGS, DICTIONARY, queries(k, n, band), RELEVANT, bounds(kind, alpha), cands(alpha, kind)])
+def chain(objects: str, k: int, kind: str = "maxsum", alpha: float | None = None, band: tuple[float, float] = (0.0, 0.4), n: int = 50, asked: str | None = None) -> str:
+    """``asked``: a CTE of queries in place of the generated ones."""
+    return "WITH RECURSIVE " + ",\n".join([objects, POSTINGS, *([asked] if asked else [DICTIONARY, queries(k, n, band)]), RELEVANT, bounds(kind, alpha), cands(alpha, kind)])
 
 
 def pick(sets: str, kind: str, alpha: float | None, name: str = "sets") -> str:

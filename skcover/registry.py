@@ -214,6 +214,31 @@ pyramid AS (SELECT l AS level, keyword, cx >> l AS cx, cy >> l AS cy, count(*) A
   FROM leaves, range({index.LEVELS}) t(l) GROUP BY ALL)"""
 add("pyramid", lambda s, d: index.build_pyramid(datasets.catalog_like(s, d)).select("level", "keyword", "cx", "cy", "n", *(r6(c) for c in ("min_x", "max_x", "min_y", "max_y"))), with_(sql.CATALOG, sql.POSTINGS, PYRAMID, then="SELECT level::INTEGER AS level, keyword, cx, cy, n, round(min_x, 6) AS min_x, round(max_x, 6) AS max_x, round(min_y, 6) AS min_y, round(max_y, 6) AS max_y FROM pyramid"))
 block("pyramid_nn", lambda o, q: index.pyramid_nn(o, index.build_pyramid(o), q).select("query_id", "bit", "object_id", F.round("d", 6).alias("d")), "SELECT query_id, bit::INTEGER AS bit, object_id, round(dq, 6) AS d FROM nn")
+
+_layouts: dict[tuple[str, str], str] = {}
+
+
+def laid_out(s: SparkSession, d: str) -> index.Stored:
+    """The catalog as a stored layout, written once a session and folder."""
+    key = (s.sparkContext.applicationId, d)
+    if key not in _layouts:
+        path = f"{shared_folder(s)}/skcover/layout-{uuid.uuid4().hex}"
+        index.write_layout(datasets.catalog_like(s, d), path)
+        _layouts[key] = path
+    return index.open_layout(s, _layouts[key])
+
+
+def _on_layout(s: SparkSession, d: str, k: int = 3) -> tuple[index.Stored, DataFrame]:
+    return laid_out(s, d), catalog(s, d, k)[1]
+
+
+add("layout_nn", lambda s, d: keyword_nn(*_on_layout(s, d)).select("query_id", "bit", "object_id", F.round("d", 6).alias("d")), sql.chain(sql.CATALOG, 3) + "\nSELECT query_id, bit::INTEGER AS bit, object_id, round(dq, 6) AS d FROM nn")
+for _kind in KINDS:
+    add(f"layout_nearest_union_{_kind}", lambda s, d, c=_kind: whole(nearest_union(*_on_layout(s, d), c)), sql.nearest_union(sql.CATALOG, 3, _kind))
+    add(f"layout_pivot_search_{_kind}", lambda s, d, c=_kind: whole(pivot_search(*_on_layout(s, d), c)), sql.pivot_search(sql.CATALOG, 3, _kind))
+    for _k in (3, 9):
+        add(f"layout_approx_{_kind}_k{_k}", lambda s, d, k=_k, c=_kind: whole(owner_approx(*_on_layout(s, d, k), c)), sql.owner_approx(sql.CATALOG, _k, _kind))
+        add(f"layout_exact_{_kind}_k{_k}", lambda s, d, k=_k, c=_kind: exact_rows(owner_exact(*_on_layout(s, d, k), c), c), sql.exact(sql.CATALOG, _k, _kind))
 add("rollup_levels", lambda s, d: index.build_pyramid(datasets.catalog_like(s, d)).rollup("level", "keyword").agg(F.sum("n").alias("n"), F.count("*").alias("cells")), with_(sql.CATALOG, sql.POSTINGS, PYRAMID, then="SELECT level::INTEGER AS level, keyword, sum(n)::BIGINT AS n, count(*) AS cells FROM pyramid GROUP BY ROLLUP (level, keyword)"))
 
 # ---- costs
@@ -511,6 +536,9 @@ add("api_search", lambda s, d: exact_rows(api.collective_search(*catalog(s, d),
 
 for _n, _f in stream.QUERIES.items():
     add(_n, _f, stream.ORACLES.get(_n))
+for _kind in KINDS:
+    add(f"stream_window_approx_{_kind}", lambda s, d, c=_kind: whole(stream.window_approx(s, d, c)), sql.owner_approx(stream.HOURLY_SQL, 2, _kind, asked=stream.HOURLY_ASKED))
+    add(f"moving_search_{_kind}", lambda s, d, c=_kind: whole(stream.moving_search(s, d, c)), sql.owner_approx(sql.EVENTS, 3, _kind, asked=stream.MOVING_ASKED))
 
 # ---- extensions
 

@@ -7,6 +7,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..functions.portable import u
+from ..plans.shared import hold
 
 BAND = (0.0, 0.4)
 
@@ -30,14 +31,19 @@ def make_queries(objects: DataFrame, k: int, n: int = 50, band: tuple[float, flo
     """n queries of k keywords (fewer where the band has fewer words), the same for every engine."""
     spark = objects.sparkSession
     box = objects.agg(F.min("x").alias("x0"), F.max("x").alias("x1"), F.min("y").alias("y0"), F.max("y").alias("y1")).first()
-    words = [r[0] for r in dictionary(objects).where((F.col("pct") >= band[0]) & (F.col("pct") < band[1])).select("keyword").collect()]  # a band of the dictionary
+    words = dictionary(objects).where((F.col("pct") >= band[0]) & (F.col("pct") < band[1])).select("keyword")
     ids = spark.range(n).select(F.col("id").alias("query_id"))
     at = lambda low, high, axis: F.lit(low) + (F.lit(high) - F.lit(low)) * u(axis, seed, F.col("query_id"))
-    drawn = F.array_sort(F.transform(F.array(*map(F.lit, words)), lambda w: F.struct(F.md5(F.concat_ws(":", F.lit("qk"), F.lit(str(seed)), F.col("query_id").cast("string"), w).cast("binary")).alias("m"), w.alias("w"))))
-    qkw = F.transform(F.slice(drawn, 1, k), lambda s: s.w) if words else F.array().cast("array<string>")
+    # the band stays a table: every query ranks its words by hash, and k a query leave a task
+    asked = words.select("keyword", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(max(n, 1) - 1).cast("long"))).alias("query_id"))
+    mark = F.md5(F.concat_ws(":", F.lit("qk"), F.lit(str(seed)), F.col("query_id").cast("string"), "keyword").cast("binary"))
+    first = asked.withColumn("place", F.row_number().over(W.partitionBy("query_id").orderBy(mark, "keyword"))).where(F.col("place") <= k)
+    drawn = first.groupBy("query_id").agg(F.transform(F.array_sort(F.collect_list(F.struct("place", "keyword"))), lambda s: s.keyword).alias("qkw"))
+    none = F.array().cast("array<string>")
     if box["x0"] is None:
-        return ids.limit(0).select("query_id", F.lit(0.0).alias("qx"), F.lit(0.0).alias("qy"), qkw.alias("qkw"))
-    return ids.select("query_id", at(box["x0"], box["x1"], "qx").alias("qx"), at(box["y0"], box["y1"], "qy").alias("qy"), qkw.alias("qkw"))
+        return ids.limit(0).select("query_id", F.lit(0.0).alias("qx"), F.lit(0.0).alias("qy"), none.alias("qkw"))
+    placed = ids.select("query_id", at(box["x0"], box["x1"], "qx").alias("qx"), at(box["y0"], box["y1"], "qy").alias("qy"))
+    return hold(placed.join(drawn, "query_id", "left").withColumn("qkw", F.coalesce("qkw", none)))
 
 
 def queries_of_texts(objects: DataFrame, texts: DataFrame, id_col: str, text_col: str, k: int = 3, seed: int = 1) -> DataFrame:

@@ -15,9 +15,12 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from ..functions.geometry import distance
-from ..operators.nearest import terms
-from ..plans.shared import everywhere, shared_folder
+from ..functions.geometry import distance, loose, within
+from ..functions.cost import radius_bound
+from ..model import validate_objects
+from ..operators.approx import owner_approx
+from ..operators.nearest import bounds, mask_of, terms
+from ..plans.shared import everywhere, hold, shared_folder
 from ..sources.datasets import events_like, read
 
 LATE = "10 minutes"
@@ -138,6 +141,68 @@ def asof_positions(objects: DataFrame) -> DataFrame:
     return both.withColumn("from_object", seen).where("kind = 'error'").select("object_id", "from_object")
 
 
+def window_approx(spark: SparkSession, sf_dir: str, kind: str = "maxsum") -> DataFrame:
+    """The owner approximation of every standing query in every closed hour: result rows, query_id is hour * 1000 + query.
+
+    The stream says which hours are closed; their objects are then searched in one run, with all rows the table has of
+    them.  Words carry their hour, so hours do not meet; candidates join by hour with the few standing queries."""
+    hour = F.date_format("ts", "yyyyMMddHH").cast("long")
+    ends = events(spark, sf_dir).withWatermark("ts", LATE).groupBy(F.window("ts", "1 hour").alias("w")).agg(F.count("*").alias("n"))
+    closed = hold(run_to_end(ends.select(F.col("w.start").alias("ts"))).select(hour.alias("hour")))
+    tag = lambda words: F.transform(words, lambda w: F.concat_ws("|", F.col("hour").cast("string"), w))
+    objects = events_like(read(spark, sf_dir, "events")).withColumn("hour", hour).join(everywhere(closed), "hour", "left_semi").withColumn("kw", tag("kw"))
+    each = F.array(*(F.struct(F.lit(i).cast("long").alias("id"), F.lit(x).alias("qx"), F.lit(y).alias("qy"), F.array(*map(F.lit, kw)).alias("qkw")) for i, x, y, kw in STANDING))
+    queries = closed.select("hour", F.explode(each).alias("q")).select((F.col("hour") * 1000 + F.col("q.id")).alias("query_id"), "q.qx", "q.qy", tag("q.qkw").alias("qkw"))
+    limits = hold(bounds(validate_objects(objects.drop("ts", "hour")), queries, kind))
+    disks = limits.where("feasible and k > 0").select(F.expr("query_id div 1000").alias("hour"), "query_id", "qx", "qy", "qkw", "k", "best", "r_min", loose(radius_bound(F.col("best"), kind)).alias("radius"))
+    near = objects.join(everywhere(disks), "hour").where(within("x", "y", "qx", "qy", F.col("radius")) & F.arrays_overlap("kw", "qkw"))
+    cands = hold(near.select("query_id", "object_id", "x", "y", distance("x", "y", "qx", "qy").alias("dq"), mask_of().alias("mask"), "k", "best", "r_min", "qx", "qy"))
+    return owner_approx(objects, queries, kind, prepared=(limits, cands))
+
+
+#: What the moving points look for: a fixed value.
+WANTED = ["view", "purchase", "signup"]
+
+
+def tracks(objects: DataFrame) -> DataFrame:
+    """A moving query of each user, placed once a day: (query_id, qx, qy, qkw), query_id is user * 1000000 + day.
+
+    On every day the point stands where the user's latest click up to that day's end was; days before a first click
+    have none.  Clicks are reduced to one a user and day before anything is ordered."""
+    clicks = objects.where(F.array_contains("kw", "click"))
+    user = F.substring(F.element_at("kw", -1), 2, 9).cast("long")
+    day = F.datediff(F.to_date("ts"), F.lit("2024-01-01").cast("date"))
+    daily = clicks.groupBy(user.alias("user"), day.alias("day")).agg(F.max(F.struct("ts", "object_id", "x", "y")).alias("at"))
+    span = daily.groupBy("user").agg(F.min("day").alias("first")).join(F.broadcast(daily.agg(F.max("day").alias("last"))))  # one row
+    days = span.select("user", F.explode(F.sequence("first", "last")).alias("day"))
+    place = F.last("at", True).over(W.partitionBy("user").orderBy("day"))
+    points = days.join(daily, ["user", "day"], "left").withColumn("at", place)
+    return points.select((F.col("user") * 1000000 + F.col("day")).cast("long").alias("query_id"), F.col("at.x").alias("qx"), F.col("at.y").alias("qy"), F.array(*map(F.lit, WANTED)).alias("qkw"))
+
+
+def moving_search(spark: SparkSession, sf_dir: str, kind: str = "maxsum") -> DataFrame:
+    """The owner approximation at every point of the users' tracks."""
+    objects = events_like(read(spark, sf_dir, "events"))
+    return owner_approx(objects.drop("ts"), hold(tracks(objects)), kind)
+
+
+_WHOLE_EVENTS = """every_event AS (
+  SELECT event_id AS object_id, (hour(ts) * 60 + minute(ts)) * 1000.0 / 1440.0 AS x, least(value, 500.0) * 2.0 AS y,
+         list_filter([event_type, 'k' || floor((props::JSON ->> '$.k')::INT / 10)::BIGINT, 'u' || (user_id % 20)], lambda t: t IS NOT NULL) AS kw, ts, strftime(ts, '%Y%m%d%H')::BIGINT AS hour
+  FROM events)"""
+HOURLY_SQL = f"""{_WHOLE_EVENTS},
+objects AS (SELECT object_id, x, y, list_transform(kw, lambda w: hour || '|' || w) AS kw, hour FROM every_event WHERE date_trunc('hour', ts) + INTERVAL 1 HOUR <= (SELECT max(ts) - INTERVAL 10 MINUTE FROM every_event))"""
+HOURLY_ASKED = f"""queries AS (
+  SELECT hour * 1000 + id AS query_id, qx::DOUBLE AS qx, qy::DOUBLE AS qy, list_transform(qkw, lambda w: hour || '|' || w) AS qkw
+  FROM (SELECT DISTINCT hour FROM objects), (VALUES {", ".join(f"({i}, {x}, {y}, {list(k)!r})" for i, x, y, k in STANDING)}) q(id, qx, qy, qkw))"""
+MOVING_ASKED = f"""daily AS (
+  SELECT usr, day, max_by(object_id, (ts, object_id)) AS object_id
+  FROM (SELECT object_id, ts, substr(kw[-1], 2)::BIGINT AS usr, date_diff('day', DATE '2024-01-01', ts::DATE) AS day FROM objects WHERE kw[1] = 'click') GROUP BY usr, day),
+days AS (SELECT usr, unnest(range(min(day), (SELECT max(day) FROM daily) + 1)) AS day FROM daily GROUP BY usr),
+queries AS (
+  SELECT d.usr * 1000000 + d.day AS query_id, o.x AS qx, o.y AS qy, {WANTED!r} AS qkw
+  FROM days d ASOF JOIN daily c ON d.usr = c.usr AND d.day >= c.day JOIN objects o ON o.object_id = c.object_id)"""
+
 ASOF_SQL = """SELECT object_id, from_object FROM (
   SELECT object_id, kw[1] AS kind, last_value(CASE WHEN kw[1] = 'click' THEN object_id END IGNORE NULLS) OVER (PARTITION BY kw[-1] ORDER BY ts, object_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS from_object
   FROM objects WHERE kw[1] IN ('click', 'error')) WHERE kind = 'error'"""

@@ -15,7 +15,7 @@ SOME = [
     "relevant_objects", "ring_candidates_maxsum", "neighborhood_sets", "lens_candidates", "pyramid", "owners_of_sets", "owner_approx_maxsum_k6", "owner_approx_diameter_k3", "owner_exact_maxsum_k6",
     "owner_exact_diameter_per_owner", "pivot_search_all_maxsum", "cover_enumeration_heap_diameter", "owner_exact_alpha_030", "ratio_summary_maxsum", "bound_check_diameter", "cube_report", "grouping_sets_report",
     "pair_windows_maxsum", "pair_windows_diameter", "owner_exact_members_maxsum_k6", "cover_enumeration_diameter_k6", "pivot_search_maxsum_k6", "cost_per_object", "route_cost", "approx_distinct_keywords", "objects_from_json", "objects_from_csv", "exp_k_diameter",
-    "exp_keywords_per_object_maxsum", "window_running_best", "topk_sets", "setops_disks", "udtf_collective_search", "data_source_queries", "udaf_diameter", "stream_tumbling_nn", "stream_session_objects", "stream_stateful_nn", "asof_moving_query",
+    "exp_keywords_per_object_maxsum", "window_running_best", "topk_sets", "setops_disks", "udtf_collective_search", "data_source_queries", "udaf_diameter", "stream_tumbling_nn", "stream_session_objects", "stream_stateful_nn", "asof_moving_query", "stream_window_approx_maxsum", "moving_search_diameter", "layout_nn", "layout_exact_maxsum_k3", "layout_approx_diameter_k9", "layout_pivot_search_maxsum",
 ]
 
 

@@ -177,6 +177,38 @@ def test_index_and_disks(spark, sf, tmp_path):
     assert box.count() == objects.where("x between 0 and 100 and y between 0 and 500").count()
 
 
+def test_methods_on_a_stored_layout(spark, sf, tmp_path):
+    objects = datasets.catalog_like(spark, sf).selectExpr("object_id", "x - 700 as x", "3 * y + 40000 as y", "kw")  # no fixed plane
+    path = str(tmp_path / "layout")
+    index.write_layout(objects, path)
+    layout = index.open_layout(spark, path)
+    queries = workload.make_queries(objects, 3, 20)
+    for kind, methods in (("maxsum", (nearest_union, owner_exact)), ("diameter", (owner_approx,))):
+        for method in methods:
+            assert sorted(map(str, method(layout, queries, kind).collect())) == sorted(map(str, method(objects, queries, kind).collect()))
+    assert costs(owner_exact(layout, queries, "maxsum", 0.0)) == costs(owner_exact(objects, queries, "maxsum", 0.0))
+    # one narrow disk: the scan lists its areas and reads their files only
+    row = objects.first()
+    disk = spark.createDataFrame([(row["x"], row["y"], 1.0)], "qx double, qy double, radius double")
+    near = layout.around(disk)
+    plan = near._jdf.queryExecution().executedPlan().toString()
+    assert "(area#" in plan.split("PartitionFilters: [")[1].split("]")[0]
+    assert row["object_id"] in {r["object_id"] for r in near.collect()}
+    assert near.count() < objects.count() / 4
+    words = layout.pyramid(spark.createDataFrame([(row["kw"][0],)], "keyword string")).where("level = 0")._jdf.queryExecution().executedPlan().toString()
+    assert "(level#" in words.split("PartitionFilters: [")[1].split("]")[0] and "keyword" in words.split("PushedFilters: [")[1].split("]")[0]
+
+
+def test_a_layout_of_nothing_or_one_place(spark, tmp_path):
+    queries = spark.createDataFrame([(1, 0.0, 0.0, ["a", "b"])], "query_id long, qx double, qy double, qkw array<string>")
+    kinds = "object_id long, x double, y double, kw array<string>"
+    for n, rows in enumerate(([], [(i, 5.0, 5.0, ["a"] if i % 2 else ["b"]) for i in range(6)], [(1, None, 2.0, ["a"]), (2, 1.0, 1.0, None), (3, 3.0, 4.0, ["a", "b"])])):
+        objects = spark.createDataFrame(rows, kinds)
+        index.write_layout(objects, str(tmp_path / f"l{n}"))
+        layout = index.open_layout(spark, str(tmp_path / f"l{n}"))
+        assert [str(r) for r in owner_approx(layout, queries).collect()] == [str(r) for r in owner_approx(objects, queries).collect()]
+
+
 def test_plans(spark, sf):
     objects = datasets.catalog_like(spark, sf)
     queries = workload.make_queries(objects, 3, 20)
