@@ -1,20 +1,23 @@
 """Katz backoff model of whole corpora: count tables, exact backoff weights, recursive scores.
 
 Texts are read in blocks.  A block numbers its words once and then asks the shards of the count
-tables, which own disjoint words and word pairs, what they know about its different words (first
-exchange) and its different pairs (second exchange); a question and its answer are packed arrays,
-one row for each block and shard, so what moves is different n-grams a block and not tokens.
-
-Shards write the model's tables: words with counts, pairs with counts, both partitioned by shard,
-and count-of-count figures.  Counts up to ``K`` get Good-Turing discounts.  What a history h
-frees, divided by one minus the lower-order mass of the words seen after h, is its backoff weight,
-so the probabilities after every history sum to one exactly; a history whose counts are all over
-``K`` frees one imaginary token.  At the bottom, the mass of unseen words belongs to one unknown
-word.  A token is scored by its pair if that was seen, else by the weight of its history times the
-score of the word alone.
-
-Pairs live in the shard of their history.  A history with more than a shard's share of all tokens is
-dealt over all shards by pair; there are fewer such than shards, their sums meet at the driver.
+tables, which own disjoint words and n-grams, what they know about its different words (first
+exchange), its different pairs (second exchange), and so on, an exchange an order; a question and
+its answer are packed arrays, one row for each block and shard, so what moves is different n-grams
+a block and not tokens.
+
+Shards write the model's tables, partitioned by shard: words with counts, and for every order
+n-grams with numbers and counts and histories with what they free.  Counts up to ``K`` get
+Good-Turing discounts.  What a history h frees, divided by one minus the lower-order mass of the
+words seen after h, is its backoff weight, so the probabilities after every history sum to one
+exactly; a history whose counts are all over ``K`` frees one imaginary token.  At the bottom, the
+mass of unseen words belongs to one unknown word.  A token is scored by its longest n-gram if that
+was seen, else by the weight of its history times the score under the history without its first
+word.  Before a text stands one end: a token near the start has only the history that is there.
+
+An n-gram's history is the number that its shard gave the shorter n-gram, so keys are exact.
+N-grams live in the shard of their history.  A history with more than a shard's share of all tokens
+is dealt over all shards by n-gram; there are fewer such than shards, their sums meet at the driver.
 """
 
 from __future__ import annotations
@@ -35,6 +38,8 @@ from .common import cut, numbering, parts, slices, words_of
 
 #: Counts above are not discounted.
 K = 5
+#: Length of the longest n-gram.
+ORDER = 3
 #: Bytes of text in a block.
 BLOCK = 24_000_000
 END = b""  # no word is empty
@@ -199,7 +204,7 @@ def _frame(rows: list[tuple]) -> pd.DataFrame:
 
 
 def _count_words(rows: pd.DataFrame, shards: int) -> pd.DataFrame:
-    """One shard's questions to its answers "r", its table "words" and its figures "kinds"."""
+    """One shard's questions to its answers "r1", its table "words" and its figures "kinds"."""
     shard = int(rows["shard"].iloc[0])
     total: dict[bytes, int] = {}
     asked = []
@@ -212,55 +217,69 @@ def _count_words(rows: pd.DataFrame, shards: int) -> pd.DataFrame:
     seen = sorted((w for w, n in total.items() if n), key=lambda w: (-total[w], w))
     # numbers are unique over all shards, small for frequent words; 0 is the unknown word
     number = {w: (i + 1) * shards + shard for i, w in enumerate(seen)}
-    out = [("r", block, shard, _pack(_small(np.array([total[w] for w in words], np.int64)), _small(np.array([number.get(w, 0) for w in words], np.int64)))) for block, words in asked]
+    out = [("r1", block, shard, _pack(_small(np.array([total[w] for w in words], np.int64)), _small(np.array([number.get(w, 0) for w in words], np.int64)))) for block, words in asked]
     counts = np.array([total[w] for w in seen], np.int64)
     out.append(("words", None, shard, pickle.dumps((_pack_words(seen), _pack(_small(counts)))), int(counts.sum()), [len(seen), *(int((counts == r).sum()) for r in range(1, K + 2))]))
     return _frame(out)
 
 
-# ---- second exchange: pairs
+# ---- further exchanges: n-grams
+
+
+def _wire(history: np.ndarray, word: np.ndarray) -> list[np.ndarray]:
+    """N-grams sorted by history and word as small steps: different histories, then (rank of the history, word)."""
+    first = np.diff(history, prepend=-1) != 0
+    return [_small(np.diff(history[first], prepend=0)), np.diff((np.cumsum(first) - 1) << 32 | word, prepend=0)]
+
+
+def _unwire(names: np.ndarray, steps: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    key = np.cumsum(steps)
+    return np.cumsum(names.astype(np.int64))[key >> 32], key & 0xFFFFFFFF
+
+
+def _unique(history: np.ndarray, word: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Histories and words of the different n-grams, sorted; the first place of each; each one's place among them."""
+    if len(history) and history.max() >= 1 << 31:
+        names, rank = np.unique(history, return_inverse=True)
+    else:
+        names, rank = None, history
+    keys, first, place = np.unique(rank << 32 | word, return_index=True, return_inverse=True)
+    top = keys >> 32
+    return (top if names is None else names[top]), keys & 0xFFFFFFFF, first, place
 
 
 @dataclass
-class Block:
-    """A block with what the shards told it about its words."""
+class Level:
+    """What all shards of one order share: discounts, and kinds (1 .. K), mass and count of the divided histories."""
 
-    ids: np.ndarray
-    known: np.ndarray
-    size: np.ndarray
-    train: np.ndarray
-    tokens: np.ndarray
-    count: np.ndarray
-    number: np.ndarray
-    end: int
+    d: np.ndarray
+    divided: dict[int, tuple[list[int], float, int]]
 
-    @staticmethod
-    def of(rows: pd.DataFrame) -> Block:
-        ids, known, size, train, tokens, shard, end = _unpack(rows.loc[rows["kind"] == "text", "payload"].iloc[0])
-        count, number = np.zeros(len(shard), np.int64), np.zeros(len(shard), np.int64)
-        by = np.argsort(shard, kind="stable")
-        place = shard[by]
-        for r in rows[rows["kind"] == "r"].itertuples():
-            at = by[np.searchsorted(place, r.shard) : np.searchsorted(place, r.shard, side="right")]
-            count[at], number[at] = _unpack(r.payload)
-        return Block(ids, known, size.astype(np.int64), train, tokens.astype(np.int64), count, number, int(end[0]))
+    def weight(self, kinds: np.ndarray, mass: np.ndarray, freed: np.ndarray, count: np.ndarray) -> np.ndarray:
+        """Backoff weights of histories."""
+        loose = np.array([(1 - self.d[r]) * r for r in range(1, K + 1)])
+        left = np.where(freed, kinds @ loose / count, 1 / (count + 1))
+        return left / np.maximum(1 - mass, 1e-300)
 
-    def pairs(self) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-        """Different pairs (history number << 32 | word number), each token's pair, and for each pair
-        its count in training texts and the counts of its history and word.  A text's first history is the end."""
-        if len(self.number) and self.number.max() >= 1 << 32:
-            raise ValueError("over 2^32 different words")
-        before = np.concatenate([[self.end], self.tokens[:-1]])
-        keys, first, place = np.unique(self.number[before] << 32 | self.number[self.tokens], return_index=True, return_inverse=True)
-        n = np.bincount(place[np.repeat(self.train, self.size)], minlength=len(keys))
-        return keys, place, n, self.count[before[first]], self.count[self.tokens[first]]
-
-    def deal(self, keys: np.ndarray, history: np.ndarray, tokens: int, shards: int) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
-        """(shard, places of its pairs with a history of its own, places of those of divided histories)."""
-        hot = history * shards > tokens
-        shard = np.where(hot, _mix(keys), _mix(keys >> 32)) % np.uint64(shards)
-        asked = np.flatnonzero(history > 0)
-        by = asked[np.argsort(shard[asked], kind="stable")]
+
+@dataclass
+class Grams:
+    """The different n-grams of one order in a block whose history was seen, sorted by history and word."""
+
+    history: np.ndarray
+    word: np.ndarray
+    after: np.ndarray  # the history's count
+    n: np.ndarray  # counts in the block's training texts
+    lower: np.ndarray  # the word's probability after the shorter history
+    at: np.ndarray  # tokens that end one ...
+    place: np.ndarray  # ... and which
+
+    def deal(self, tokens: int, shards: int) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+        """(shard, places of its n-grams with a history of its own, places of those of divided histories)."""
+        hot = self.after * shards > tokens
+        mixed = _mix(self.history)
+        shard = np.where(hot, _mix(mixed + self.word.astype(np.uint64)), mixed) % np.uint64(shards)
+        by = np.argsort(shard, kind="stable")
         edge = np.searchsorted(shard[by], np.arange(shards + 1, dtype=np.uint64))
         for s in range(shards):
             at = by[edge[s] : edge[s + 1]]
@@ -268,99 +287,149 @@ class Block:
                 yield s, at[~hot[at]], at[hot[at]]
 
 
-def _ask_pairs(rows: pd.DataFrame, tokens: int, shards: int) -> pd.DataFrame:
-    own = Block.of(rows)
+class Block:
+    """A block's tokens with what the shards told it: of the n-gram that ends at each token, number, count and
+    probability, for rising orders (``climb``).  Number 0 is one never seen in training."""
+
+    def __init__(self, rows: pd.DataFrame, bottom: Bottom):
+        ids, known, size, train, tokens, shard, end = _unpack(rows.loc[rows["kind"] == "text", "payload"].iloc[0])
+        self.ids, self.known, self.size, self.train, self.tokens = ids, known, size.astype(np.int64), train, tokens
+        count, number = np.zeros(len(shard), np.int64), np.zeros(len(shard), np.int64)
+        by = np.argsort(shard, kind="stable")
+        place = shard[by]
+        for r in rows[rows["kind"] == "r1"].itertuples():
+            at = by[np.searchsorted(place, r.shard) : np.searchsorted(place, r.shard, side="right")]
+            count[at], number[at] = _unpack(r.payload)
+        if len(number) and number.max() >= 1 << 32:
+            raise ValueError("over 2^32 different words")
+        self.word_count, self.word_number, self.end = count, number, int(end[0])
+        self.number, self.count, self.p = number[tokens], count[tokens], bottom.p(count)[tokens]
+        self.bottom = bottom
+
+    def grams(self, m: int) -> Grams:
+        """The n-grams of order m, after ``climb`` to the order below."""
+        start = np.cumsum(self.size) - self.size
+        history, after = np.roll(self.number, 1), np.roll(self.count, 1)
+        history[start], after[start] = (self.word_number[self.end], self.word_count[self.end]) if m == 2 else (0, 0)
+        for i in range(1, m - 2):  # too near the start for a history of m - 1
+            history[start[self.size > i] + i] = 0
+        at = np.flatnonzero(history > 0)
+        own = self.word_number[self.tokens[at]]
+        history, word, first, place = _unique(history[at], own)
+        n = np.bincount(place[np.repeat(self.train, self.size)[at]], minlength=len(first))
+        return Grams(history, word, after[at[first]], n, self.p[at[first]], at, place)
+
+    def climb(self, m: int, answers: dict[int, bytes], level: Level, shards: int) -> None:
+        """Numbers, counts and probabilities of order m from the shards' answers."""
+        g = self.grams(m)
+        value, total, number = g.lower.copy(), np.zeros(len(g.n), np.int64), np.zeros(len(g.n), np.int64)
+        for s, cold, hot in g.deal(self.bottom.tokens, shards):
+            own, steps, freed, *stat, mass = _unpack(answers[s])
+            own = own.astype(np.int64)
+            at = np.concatenate([cold, hot])
+            total[at] = own
+            if len(steps):
+                number[at[own > 0]] = np.cumsum(steps.astype(np.int64))
+            names = g.history[hot].tolist()
+            known = np.array([level.divided[x][0] for x in names], np.int64).reshape(-1, K)
+            free = np.concatenate([freed, known.any(axis=1)])
+            count = g.after[at]
+            unseen = np.flatnonzero(own == 0)
+            in_hot = unseen[unseen >= len(cold)] - len(cold)
+            kinds = np.concatenate([np.stack(stat, axis=1).astype(np.int64), known[in_hot]])
+            mass = np.concatenate([mass, np.array([level.divided[names[i]][1] for i in in_hot])])
+            found = level.d[np.where(own <= K, own, 0)] * own / (count + ~free)
+            found[unseen] = level.weight(kinds, mass, free[unseen], count[unseen]) * g.lower[at[unseen]]
+            value[at] = found
+        self.number, self.count = np.zeros_like(self.number), np.zeros_like(self.count)
+        self.number[g.at], self.count[g.at], self.p[g.at] = number[g.place], total[g.place], value[g.place]
+
+
+def _climbed(rows: pd.DataFrame, bottom: Bottom, levels: dict[int, Level], shards: int) -> Block:
+    block = Block(rows, bottom)
+    for m, level in levels.items():
+        block.climb(m, {int(r.shard): r.payload for r in rows[rows["kind"] == f"r{m}"].itertuples()}, level, shards)
+    return block
+
+
+def _ask(rows: pd.DataFrame, m: int, bottom: Bottom, levels: dict[int, Level], shards: int) -> pd.DataFrame:
+    """A block's questions "q" about its n-grams of order m."""
     block = int(rows["block"].iloc[0])
-    keys, _, n, history, word = own.pairs()
+    own = _climbed(rows, bottom, levels, shards)
+    g = own.grams(m)
     out = []
-    for s, cold, hot in own.deal(keys, history, tokens, shards):
+    for s, cold, hot in g.deal(bottom.tokens, shards):
         at = np.concatenate([cold, hot])
-        steps = [np.diff(keys[x], prepend=0) for x in (cold, hot)]
-        out.append(("q", block, s, _pack(*steps, _small(n[at]), _small(word[at]))))
+        # the mass of a history needs the lower probabilities of what training saw
+        out.append(("q", block, s, _pack(*_wire(g.history[cold], g.word[cold]), *_wire(g.history[hot], g.word[hot]), _small(g.n[at]), g.lower[at][g.n[at] > 0])))
     return _frame(out)
 
 
-def _figures(keys: np.ndarray, total: np.ndarray, p: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """For sorted pairs: the place of each one's history, and the histories' kinds by count (1 .. K) and seen mass."""
-    history = keys >> 32
-    edge = np.concatenate([[0], np.flatnonzero(np.diff(history)) + 1]) if len(keys) else np.zeros(0, np.int64)
-    place = np.repeat(np.arange(len(edge)), np.diff(np.append(edge, len(keys))))
-    kinds = np.stack([np.bincount(place[total == r], minlength=len(edge)) for r in range(1, K + 1)], axis=1) if len(keys) else np.zeros((0, K), np.int64)
-    mass = np.bincount(place, np.where(total > 0, p, 0.0), minlength=len(edge))
-    return place, kinds, mass
+def _figures(history: np.ndarray, total: np.ndarray, p: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """For n-grams sorted by history: the place of each one's history, and the histories with their kinds by count
+    (1 .. K), seen mass and count."""
+    edge = np.flatnonzero(np.diff(history, prepend=-1))
+    place = np.repeat(np.arange(len(edge)), np.diff(np.append(edge, len(history))))
+    n = len(edge)
+    kinds = np.stack([np.bincount(place[total == r], minlength=n) for r in range(1, K + 1)], axis=1)
+    return place, history[edge], kinds, np.bincount(place, np.where(total > 0, p, 0.0), minlength=n), np.bincount(place, total, minlength=n).astype(np.int64)
 
 
-def _count_pairs(rows: pd.DataFrame, bottom: Bottom) -> pd.DataFrame:
-    """One shard's questions to its answers "r2", its table "pairs", and sums "h" of the divided histories."""
+def _count_grams(rows: pd.DataFrame, m: int, last: bool, shards: int) -> pd.DataFrame:
+    """One shard's questions to its answers "r<m>", its table "grams", and sums "h" of the divided histories."""
     shard = int(rows["shard"].iloc[0])
     asked = []
     for block, payload in zip(rows["block"], rows["payload"], strict=True):
-        cold, hot, n, word = _unpack(payload)
-        asked.append((block, np.cumsum(cold), np.cumsum(hot), n.astype(np.int64), word))
-    sides = []
-    for side in (1, 2):
-        keys = np.concatenate([a[side] for a in asked])
-        n = np.concatenate([a[3][: len(a[1])] if side == 1 else a[3][len(a[1]) :] for a in asked])
-        word = np.concatenate([a[4][: len(a[1])] if side == 1 else a[4][len(a[1]) :] for a in asked])
-        unique, first, place = np.unique(keys, return_index=True, return_inverse=True)
-        total = np.bincount(place, n, minlength=len(unique)).astype(np.int64)
-        sides.append((unique, total, bottom.p(word[first]), place))
-    (cold, cold_n, cold_p, cold_at), (hot, hot_n, hot_p, hot_at) = sides
-    place, kinds, mass = _figures(cold, cold_n, cold_p)
+        a, b, c, d, n, p = _unpack(payload)
+        sides = (_unwire(a, b), _unwire(c, d))
+        lower = np.zeros(len(n))
+        lower[n > 0] = p
+        cold = len(sides[0][0])
+        asked.append((block, [(*side, x, y) for side, x, y in zip(sides, np.split(n.astype(np.int64), [cold]), np.split(lower, [cold]), strict=True)]))
+    tables, seen = [], 0
+    for side in (0, 1):
+        history, word, n, lower = (np.concatenate([a[1][side][i] for a in asked]) for i in range(4))
+        history, word, _, place = _unique(history, word)
+        total = np.bincount(place, n, minlength=len(history)).astype(np.int64)
+        p = np.zeros(len(history))
+        p[place[n > 0]] = lower[n > 0]
+        found = total > 0
+        number = np.where(found, (np.cumsum(found) + seen) * shards + shard, 0)
+        seen += int(found.sum())
+        tables.append((history, word, total, number, place, _figures(history, total, p)))
+    (_, _, cold_n, cold_no, cold_at, (place, names, kinds, mass, count)), (_, _, hot_n, hot_no, hot_at, divided) = tables
     freed = kinds.any(axis=1)
     out = []
     c = h = 0
-    for block, a, b, _, _ in asked:
-        i, j = cold_at[c : c + len(a)], hot_at[h : h + len(b)]
-        c, h = c + len(a), h + len(b)
+    for block, (cold, hot) in asked:
+        i, j = cold_at[c : c + len(cold[0])], hot_at[h : h + len(hot[0])]
+        c, h = c + len(i), h + len(j)
         where = place[i[cold_n[i] == 0]]
         stat = kinds[where]
-        out.append(("r2", block, shard, _pack(_small(np.concatenate([cold_n[i], hot_n[j]])), freed[place[i]], *(_small(stat[:, r]) for r in range(K)), mass[where])))
+        total, number = np.concatenate([cold_n[i], hot_n[j]]), np.concatenate([cold_no[i], hot_no[j]])
+        # an n-gram of the highest order is nobody's history
+        steps = np.zeros(0, np.int64) if last else np.diff(number[total > 0], prepend=0)
+        out.append((f"r{m}", block, shard, _pack(_small(total), _small(steps), freed[place[i]], *(_small(stat[:, r]) for r in range(K)), mass[where])))
     every = np.concatenate([cold_n, hot_n])
-    seen = [(x[n > 0], n[n > 0]) for x, n in ((cold, cold_n), (hot, hot_n))]
-    table = _pack(*(np.diff(x, prepend=0) for x, _ in seen), *(_small(n) for _, n in seen))
-    out.append(("pairs", None, shard, table, int(every.sum()), [int((every > 0).sum()), *(int((every == r).sum()) for r in range(1, K + 2))]))
-    _, kinds, mass = _figures(hot, hot_n, hot_p)
-    for number, k, m in zip(np.unique(hot >> 32).tolist(), kinds.tolist(), mass.tolist(), strict=True):
-        out.append(("h", None, shard, None, number, k, m))
+    rows_of = [(x[t > 0], w[t > 0], t[t > 0]) for x, w, t, *_ in tables]
+    kept = count > 0
+    table = _pack(*_wire(*rows_of[0][:2]), *_wire(*rows_of[1][:2]), _small(np.concatenate([r[2] for r in rows_of])), np.diff(names[kept], prepend=0), *(_small(kinds[kept, r]) for r in range(K)), mass[kept], _small(count[kept]))
+    out.append(("grams", None, shard, table, int(every.sum()), [int((every > 0).sum()), *(int((every == r).sum()) for r in range(1, K + 2))]))
+    _, names, kinds, mass, count = divided
+    for name, k, x, n in zip(names.tolist(), kinds.tolist(), mass.tolist(), count.tolist(), strict=True):
+        out.append(("h", None, shard, None, name, [*k, n], x))
     return _frame(out)
 
 
 # ---- scores
 
 
-def _score(rows: pd.DataFrame, bottom: Bottom, d: np.ndarray, divided: dict[int, tuple[list[int], float]], shards: int) -> pd.DataFrame:
-    own = Block.of(rows[rows["kind"] != "r2"])
-    keys, place, _, history, word = own.pairs()
-    lower = bottom.p(word)
-    p = lower.copy()  # after an unknown history
-    answers = {int(r.shard): r.payload for r in rows[rows["kind"] == "r2"].itertuples()}
-    loose = np.array([(1 - d[r]) * r for r in range(1, K + 1)])
-
-    def weight(kinds: np.ndarray, mass: np.ndarray, freed: np.ndarray, count: np.ndarray) -> np.ndarray:
-        left = np.where(freed, kinds @ loose / count, 1 / (count + 1))
-        return left / np.maximum(1 - mass, 1e-300)
-
-    for s, cold, hot in own.deal(keys, history, bottom.tokens, shards):
-        total, freed, *stat, mass = _unpack(answers[s])
-        total = total.astype(np.int64)
-        kinds = np.stack(stat, axis=1).astype(np.int64)
-        numbers = (keys[hot] >> 32).tolist()
-        known = np.array([divided[x][0] for x in numbers], np.int64).reshape(-1, K)
-        at = np.concatenate([cold, hot])
-        free = np.concatenate([freed, known.any(axis=1)])
-        count = history[at]
-        unseen = np.flatnonzero(total == 0)
-        in_hot = unseen[unseen >= len(cold)] - len(cold)
-        kinds = np.concatenate([kinds, known[in_hot]])
-        mass = np.concatenate([mass, np.array([divided[numbers[i]][1] for i in in_hot])])
-        value = d[np.where(total <= K, total, 0)] * total / (count + ~free)
-        value[unseen] = weight(kinds, mass, free[unseen], count[unseen]) * lower[at[unseen]]
-        p[at] = value
+def _score(rows: pd.DataFrame, bottom: Bottom, levels: dict[int, Level], shards: int) -> pd.DataFrame:
+    own = _climbed(rows, bottom, levels, shards)
     text = np.repeat(np.arange(len(own.size)), own.size)
-    count = own.count[own.tokens]
+    count = own.word_count[own.tokens]
     n = len(own.size)
-    frame = pd.DataFrame({"id": pd.array(own.ids, dtype="Int64"), "n_tokens": own.size, "n_known": np.bincount(text[count > 0], minlength=n), "base_score": np.bincount(text, bottom.base(own.count)[own.tokens], minlength=n), "score": np.bincount(text, np.log10(p)[place], minlength=n)})
+    frame = pd.DataFrame({"id": pd.array(own.ids, dtype="Int64"), "n_tokens": own.size, "n_known": np.bincount(text[count > 0], minlength=n), "base_score": np.bincount(text, bottom.base(own.word_count)[own.tokens], minlength=n), "score": np.bincount(text, np.log10(own.p), minlength=n)})
     frame.loc[~own.known, "id"] = pd.NA
     return frame
 
@@ -369,48 +438,90 @@ def _score(rows: pd.DataFrame, bottom: Bottom, d: np.ndarray, divided: dict[int,
 class Katz:
     """What ``fit`` leaves: the tables of the shared folder and the figures that all of them share.
 
-    ``words`` and ``pairs`` are tables (kind, shard, payload ...) with one packed row a shard;
-    ``unigrams()`` spells the first out.
+    ``words`` and ``grams`` (by order) are tables (kind, shard, payload ...) with one packed row a shard;
+    ``unigrams()``, ``ngrams(m)`` and ``weights(m)`` spell them out, ``save`` stores them as rows.
     """
 
     blocks: DataFrame
     words: DataFrame
-    pairs: DataFrame
+    grams: dict[int, DataFrame]
     bottom: Bottom
-    d: np.ndarray
-    divided: dict[int, tuple[list[int], float]]
+    levels: dict[int, Level]
     shards: int
 
     def unigrams(self) -> DataFrame:
-        """(word binary, number long, count long) of every training word; the end of a text is the empty word."""
+        """(shard, word binary, number long, count long) of every training word; the end of a text is the empty word."""
         shards = self.shards
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for batch in batches:
-                for shard, payload in zip(batch.column("shard").to_pylist(), batch.column("payload").to_pylist(), strict=True):
-                    words, counts = pickle.loads(payload)
-                    words = _unpack_words(words)
-                    yield pa.record_batch([pa.array(words, pa.binary()), pa.array([(i + 1) * shards + shard for i in range(len(words))], pa.int64()), pa.array(_unpack(counts)[0].astype(np.int64))], names=["word", "number", "count"])
+            for shard, payload in _payloads(batches):
+                words, counts = pickle.loads(payload)
+                words = _unpack_words(words)
+                yield _table(shard, word=pa.array(words, pa.binary()), number=np.arange(1, len(words) + 1) * shards + shard, count=_unpack(counts)[0].astype(np.int64))
 
-        return self.words.where("kind = 'words'").select("shard", "payload").mapInArrow(run, "word binary, number long, count long")
+        return self.words.where("kind = 'words'").select("shard", "payload").mapInArrow(run, "shard int, word binary, number long, count long")
 
-    def bigrams(self) -> DataFrame:
-        """(history long, word long, count long) of every training pair, by the words' numbers."""
+    def ngrams(self, m: int) -> DataFrame:
+        """(shard, history long, word long, number long, count long) of every training n-gram of order m >= 2:
+        its word's number, and the number of the shorter n-gram before it."""
+        shards = self.shards
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for batch in batches:
-                for payload in batch.column("payload").to_pylist():
-                    cold, hot, n, m = _unpack(payload)
-                    keys = np.concatenate([np.cumsum(cold), np.cumsum(hot)])
-                    yield pa.record_batch([pa.array(keys >> 32), pa.array(keys & 0xFFFFFFFF), pa.array(np.concatenate([n, m]).astype(np.int64))], names=["history", "word", "count"])
+            for shard, payload in _payloads(batches):
+                a, b, c, d, n, *_ = _unpack(payload)
+                history, word = (np.concatenate(x) for x in zip(_unwire(a, b), _unwire(c, d), strict=True))
+                yield _table(shard, history=history, word=word, number=np.arange(1, len(n) + 1) * shards + shard, count=n.astype(np.int64))
+
+        return self.grams[m].where("kind = 'grams'").select("shard", "payload").mapInArrow(run, "shard int, history long, word long, number long, count long")
 
-        return self.pairs.where("kind = 'pairs'").select("payload").mapInArrow(run, "history long, word long, count long")
+    def weights(self, m: int) -> DataFrame:
+        """(shard, history long, count long, weight double): the backoff weight of every history of order m.
+        Divided histories are in shard -1."""
+        level = self.levels[m]
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for shard, payload in _payloads(batches):
+                names, *kinds, mass, count = _unpack(payload)[5:]
+                kinds, count = np.stack(kinds, axis=1).astype(np.int64), count.astype(np.int64)
+                yield _table(shard, history=np.cumsum(names), count=count, weight=level.weight(kinds, mass, kinds.any(axis=1), count))
+
+        schema = "shard int, history long, count long, weight double"
+        own = self.grams[m].where("kind = 'grams'").select("shard", "payload").mapInArrow(run, schema)
+        rows = []
+        for name, (kinds, mass, count) in level.divided.items():
+            k = np.array([kinds])
+            rows.append((-1, name, count, float(level.weight(k, np.array([mass]), k.any(axis=1), np.array([count]))[0])))
+        return own.union(own.sparkSession.createDataFrame(rows, schema))
+
+    def save(self, path: str) -> None:
+        """Tables of rows, partitioned by shard: ``words``, and ``ngrams`` and ``weights`` by order."""
+        self.unigrams().write.partitionBy("shard").parquet(f"{path}/words")
+        for m in self.grams:
+            self.ngrams(m).write.partitionBy("shard").parquet(f"{path}/ngrams/order={m}")
+            self.weights(m).write.partitionBy("shard").parquet(f"{path}/weights/order={m}")
 
     def scores(self) -> DataFrame:
         """(id, n_tokens, n_known, base_score, score) of every text that ``fit`` read, log10."""
-        bottom, d, divided, shards = self.bottom, self.d, self.divided, self.shards
-        rows = self.blocks.where("kind = 'text'").union(self.words.where("kind = 'r'")).union(self.pairs.where("kind = 'r2'")).select("kind", "block", "shard", "payload")
-        return rows.groupBy("block").applyInPandas(lambda x: _score(x, bottom, d, divided, shards), RESULT)
+        bottom, levels, shards = self.bottom, self.levels, self.shards
+        return _told(self.blocks, self.words, self.grams).groupBy("block").applyInPandas(lambda x: _score(x, bottom, levels, shards), RESULT)
+
+
+def _payloads(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, bytes]]:
+    for batch in batches:
+        yield from zip(batch.column("shard").to_pylist(), batch.column("payload").to_pylist(), strict=True)
+
+
+def _table(shard: int, **columns) -> pa.RecordBatch:
+    n = len(next(iter(columns.values())))
+    return pa.record_batch([pa.array(np.full(n, shard, np.int32)), *(c if isinstance(c, pa.Array) else pa.array(c) for c in columns.values())], names=["shard", *columns])
+
+
+def _told(blocks: DataFrame, words: DataFrame, grams: dict[int, DataFrame]) -> DataFrame:
+    """Every block's text and the answers it got."""
+    out = blocks.where("kind = 'text'").union(words.where("kind = 'r1'"))
+    for m, table in grams.items():
+        out = out.union(table.where(F.col("kind") == f"r{m}"))
+    return out.select("kind", "block", "shard", "payload")
 
 
 def _sum(rows: list, n: int) -> tuple[int, list[int]]:
@@ -418,12 +529,15 @@ def _sum(rows: list, n: int) -> tuple[int, list[int]]:
     return sum(r["a"] for r in rows), [sum(r["n"][i] for r in rows) for i in range(n)]
 
 
-def fit(docs: DataFrame, train: Column | None = None, id_col: str = "doc_id", text_col: str = "text") -> Katz:
+def fit(docs: DataFrame, train: Column | None = None, id_col: str = "doc_id", text_col: str = "text", order: int = ORDER) -> Katz:
     """The model of the texts that ``train`` selects (null: not; default all); all texts can then be scored.
 
     Texts are lower-cased (A-Z); tokens are their words and one end.  Null and empty texts are one
-    end.  Ids may be null or repeat.  An empty table gives an empty model.
+    end.  Ids may be null or repeat.  An empty table gives an empty model.  ``order`` is the length of
+    the longest n-gram, 1 or more.
     """
+    if order < 1:
+        raise ValueError("order must be 1 or more")
     spark = docs.sparkSession
     shards = parts(spark)
     use = F.coalesce(train, F.lit(False)) if train is not None else F.lit(True)
@@ -431,12 +545,19 @@ def fit(docs: DataFrame, train: Column | None = None, id_col: str = "doc_id", te
     blocks = cut(slim.mapInArrow(lambda it: _read(it, shards), EXCHANGE), "katz-blocks")
     words = cut(blocks.where("kind = 'q'").groupBy("shard").applyInPandas(lambda x: _count_words(x, shards), EXCHANGE), "katz-words")
     tokens, (types, *kinds) = _sum(words.where("kind = 'words'").select("a", "n").collect(), K + 2)  # a row a shard
-    bottom = Bottom.of(tokens, types, kinds)
-
-    told = blocks.where("kind = 'text'").union(words.where("kind = 'r'"))
-    asked = told.groupBy("block").applyInPandas(lambda x: _ask_pairs(x, tokens, shards), EXCHANGE)
-    pairs = cut(asked.groupBy("shard").applyInPandas(lambda x: _count_pairs(x, bottom), EXCHANGE), "katz-pairs")
-    _, (_, *kinds) = _sum(pairs.where("kind = 'pairs'").select("a", "n").collect(), K + 2)
-    sums = pairs.where("kind = 'h'").groupBy("a").agg(*(F.sum(F.get("n", F.lit(r))).alias(f"n{r}") for r in range(K)), F.sum("p").alias("p"))
-    divided = {r["a"]: ([r[f"n{i}"] for i in range(K)], r["p"]) for r in sums.collect()}  # fewer than shards
-    return Katz(blocks, words, pairs, bottom, discounts(kinds), divided, shards)
+    model = Katz(blocks, words, {}, Bottom.of(tokens, types, kinds), {}, shards)
+    for m in range(2, order + 1):
+        model.grams[m], model.levels[m] = _level(model, m, m == order)
+    return model
+
+
+def _level(model: Katz, m: int, last: bool) -> tuple[DataFrame, Level]:
+    """The exchange of order m, once the orders below are there."""
+    bottom, levels, shards = model.bottom, dict(model.levels), model.shards
+    told = _told(model.blocks, model.words, model.grams)
+    asked = told.groupBy("block").applyInPandas(lambda x: _ask(x, m, bottom, levels, shards), EXCHANGE)
+    grams = cut(asked.groupBy("shard").applyInPandas(lambda x: _count_grams(x, m, last, shards), EXCHANGE), f"katz-{m}-grams")
+    _, (_, *kinds) = _sum(grams.where("kind = 'grams'").select("a", "n").collect(), K + 2)
+    sums = grams.where("kind = 'h'").groupBy("a").agg(*(F.sum(F.get("n", F.lit(r))).alias(f"n{r}") for r in range(K + 1)), F.sum("p").alias("p"))
+    divided = {r["a"]: ([r[f"n{i}"] for i in range(K)], r["p"], r[f"n{K}"]) for r in sums.collect()}  # fewer than shards
+    return grams, Level(discounts(kinds), divided)
