@@ -114,6 +114,12 @@ def discounts(kinds: list[int]) -> np.ndarray:
     return d
 
 
+def _kept(d: np.ndarray, count: np.ndarray) -> np.ndarray:
+    """Discounted counts."""
+    count = count.astype(np.int64)
+    return d[np.where(count <= K, count, 0)] * count
+
+
 @dataclass
 class Bottom:
     """The model of single words: N tokens, V types, discounts, and the unknown word's probability."""
@@ -131,10 +137,12 @@ class Bottom:
         loose = sum((1 - d[r]) * r * kinds[r - 1] for r in range(1, K + 1))
         return Bottom(tokens, types, d, freed, loose / tokens if freed else 1 / (tokens + 1))
 
+    @property
+    def total(self) -> int:
+        return self.tokens + (not self.freed)
+
     def p(self, count: np.ndarray) -> np.ndarray:
-        count = count.astype(np.int64)
-        seen = self.d[np.where(count <= K, count, 0)] * count / (self.tokens + (not self.freed))
-        return np.where(count > 0, seen, self.unknown)
+        return np.where(count > 0, _kept(self.d, count) / self.total, self.unknown)
 
     def base(self, count: np.ndarray) -> np.ndarray:
         return np.log10((count + 0.1) / (self.tokens + 0.1 * (self.types + 1)))
@@ -232,9 +240,10 @@ def _wire(history: np.ndarray, word: np.ndarray) -> list[np.ndarray]:
     return [_small(np.diff(history[first], prepend=0)), np.diff((np.cumsum(first) - 1) << 32 | word, prepend=0)]
 
 
-def _unwire(names: np.ndarray, steps: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+def _unwire(names: np.ndarray, steps: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(history, word, rank of the history)"""
     key = np.cumsum(steps)
-    return np.cumsum(names.astype(np.int64))[key >> 32], key & 0xFFFFFFFF
+    return np.cumsum(names.astype(np.int64))[key >> 32], key & 0xFFFFFFFF, key >> 32
 
 
 def _unique(history: np.ndarray, word: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -271,6 +280,8 @@ class Grams:
     after: np.ndarray  # the history's count
     n: np.ndarray  # counts in the block's training texts
     lower: np.ndarray  # the word's probability after the shorter history
+    shorter: np.ndarray  # count of the n-gram without its first word
+    of: np.ndarray  # what discounted counts after the shorter history are divided by
     at: np.ndarray  # tokens that end one ...
     place: np.ndarray  # ... and which
 
@@ -288,8 +299,8 @@ class Grams:
 
 
 class Block:
-    """A block's tokens with what the shards told it: of the n-gram that ends at each token, number, count and
-    probability, for rising orders (``climb``).  Number 0 is one never seen in training."""
+    """A block's tokens with what the shards told it: of the n-gram that ends at each token, number, count,
+    divisor of its history and probability, for rising orders (``climb``).  Number 0 is one never seen in training."""
 
     def __init__(self, rows: pd.DataFrame, bottom: Bottom):
         ids, known, size, train, tokens, shard, end = _unpack(rows.loc[rows["kind"] == "text", "payload"].iloc[0])
@@ -304,6 +315,7 @@ class Block:
             raise ValueError("over 2^32 different words")
         self.word_count, self.word_number, self.end = count, number, int(end[0])
         self.number, self.count, self.p = number[tokens], count[tokens], bottom.p(count)[tokens]
+        self.of = np.broadcast_to(np.int64(bottom.total), len(tokens))
         self.bottom = bottom
 
     def grams(self, m: int) -> Grams:
@@ -317,14 +329,15 @@ class Block:
         own = self.word_number[self.tokens[at]]
         history, word, first, place = _unique(history[at], own)
         n = np.bincount(place[np.repeat(self.train, self.size)[at]], minlength=len(first))
-        return Grams(history, word, after[at[first]], n, self.p[at[first]], at, place)
+        return Grams(history, word, after[at[first]], n, self.p[at[first]], self.count[at[first]], self.of[at[first]], at, place)
 
-    def climb(self, m: int, answers: dict[int, bytes], level: Level, shards: int) -> None:
-        """Numbers, counts and probabilities of order m from the shards' answers."""
+    def climb(self, m: int, told: dict[int, bytes], rest: dict[int, bytes], level: Level, shards: int) -> None:
+        """Numbers and counts of order m from the shards' answers; probabilities if ``rest`` is given."""
         g = self.grams(m)
-        value, total, number = g.lower.copy(), np.zeros(len(g.n), np.int64), np.zeros(len(g.n), np.int64)
+        total, number, of = (np.zeros(len(g.n), np.int64) for _ in range(3))
+        value = g.lower.copy()
         for s, cold, hot in g.deal(self.bottom.tokens, shards):
-            own, steps, freed, *stat, mass = _unpack(answers[s])
+            own, steps, freed = _unpack(told[s])
             own = own.astype(np.int64)
             at = np.concatenate([cold, hot])
             total[at] = own
@@ -334,21 +347,26 @@ class Block:
             known = np.array([level.divided[x][0] for x in names], np.int64).reshape(-1, K)
             free = np.concatenate([freed, known.any(axis=1)])
             count = g.after[at]
+            of[at] = count + ~free
+            if not rest:
+                continue
+            *stat, mass = _unpack(rest[s])
             unseen = np.flatnonzero(own == 0)
             in_hot = unseen[unseen >= len(cold)] - len(cold)
             kinds = np.concatenate([np.stack(stat, axis=1).astype(np.int64), known[in_hot]])
             mass = np.concatenate([mass, np.array([level.divided[names[i]][1] for i in in_hot])])
-            found = level.d[np.where(own <= K, own, 0)] * own / (count + ~free)
+            found = _kept(level.d, own) / of[at]
             found[unseen] = level.weight(kinds, mass, free[unseen], count[unseen]) * g.lower[at[unseen]]
             value[at] = found
-        self.number, self.count = np.zeros_like(self.number), np.zeros_like(self.count)
-        self.number[g.at], self.count[g.at], self.p[g.at] = number[g.place], total[g.place], value[g.place]
+        self.number, self.count, self.of = (np.zeros(len(self.tokens), np.int64) for _ in range(3))
+        self.number[g.at], self.count[g.at], self.of[g.at], self.p[g.at] = number[g.place], total[g.place], of[g.place], value[g.place]
 
 
 def _climbed(rows: pd.DataFrame, bottom: Bottom, levels: dict[int, Level], shards: int) -> Block:
     block = Block(rows, bottom)
     for m, level in levels.items():
-        block.climb(m, {int(r.shard): r.payload for r in rows[rows["kind"] == f"r{m}"].itertuples()}, level, shards)
+        told, rest = ({int(r.shard): r.payload for r in rows[rows["kind"] == f"{kind}{m}"].itertuples()} for kind in "rs")
+        block.climb(m, told, rest, level, shards)
     return block
 
 
@@ -360,8 +378,10 @@ def _ask(rows: pd.DataFrame, m: int, bottom: Bottom, levels: dict[int, Level], s
     out = []
     for s, cold, hot in g.deal(bottom.tokens, shards):
         at = np.concatenate([cold, hot])
-        # the mass of a history needs the lower probabilities of what training saw
-        out.append(("q", block, s, _pack(*_wire(g.history[cold], g.word[cold]), *_wire(g.history[hot], g.word[hot]), _small(g.n[at]), g.lower[at][g.n[at] > 0])))
+        # the mass of a history needs the lower probabilities of what training saw: the counts of the
+        # shorter n-grams, and one divisor a history
+        of = [g.of[x][np.diff(g.history[x], prepend=-1) != 0] for x in (cold, hot)]
+        out.append(("q", block, s, _pack(*_wire(g.history[cold], g.word[cold]), *_wire(g.history[hot], g.word[hot]), _small(g.n[at]), _small(g.shorter[at][g.n[at] > 0]), *map(_small, of))))
     return _frame(out)
 
 
@@ -375,17 +395,17 @@ def _figures(history: np.ndarray, total: np.ndarray, p: np.ndarray) -> tuple[np.
     return place, history[edge], kinds, np.bincount(place, np.where(total > 0, p, 0.0), minlength=n), np.bincount(place, total, minlength=n).astype(np.int64)
 
 
-def _count_grams(rows: pd.DataFrame, m: int, last: bool, shards: int) -> pd.DataFrame:
-    """One shard's questions to its answers "r<m>", its table "grams", and sums "h" of the divided histories."""
+def _count_grams(rows: pd.DataFrame, m: int, below: np.ndarray, last: bool, shards: int) -> pd.DataFrame:
+    """One shard's questions to its answers "r<m>" and "s<m>" (what unseen n-grams back off by), its table "grams", and sums "h" of the divided histories."""
     shard = int(rows["shard"].iloc[0])
     asked = []
     for block, payload in zip(rows["block"], rows["payload"], strict=True):
-        a, b, c, d, n, p = _unpack(payload)
+        a, b, c, d, n, shorter, *of = _unpack(payload)
         sides = (_unwire(a, b), _unwire(c, d))
-        lower = np.zeros(len(n))
-        lower[n > 0] = p
         cold = len(sides[0][0])
-        asked.append((block, [(*side, x, y) for side, x, y in zip(sides, np.split(n.astype(np.int64), [cold]), np.split(lower, [cold]), strict=True)]))
+        lower = np.zeros(len(n))
+        lower[n > 0] = _kept(below, shorter) / np.concatenate([x[side[2]] for x, side in zip(of, sides, strict=True)])[n > 0]
+        asked.append((block, [(*side[:2], x, y) for side, x, y in zip(sides, np.split(n.astype(np.int64), [cold]), np.split(lower, [cold]), strict=True)]))
     tables, seen = [], 0
     for side in (0, 1):
         history, word, n, lower = (np.concatenate([a[1][side][i] for a in asked]) for i in range(4))
@@ -409,7 +429,8 @@ def _count_grams(rows: pd.DataFrame, m: int, last: bool, shards: int) -> pd.Data
         total, number = np.concatenate([cold_n[i], hot_n[j]]), np.concatenate([cold_no[i], hot_no[j]])
         # an n-gram of the highest order is nobody's history
         steps = np.zeros(0, np.int64) if last else np.diff(number[total > 0], prepend=0)
-        out.append((f"r{m}", block, shard, _pack(_small(total), _small(steps), freed[place[i]], *(_small(stat[:, r]) for r in range(K)), mass[where])))
+        out.append((f"r{m}", block, shard, _pack(_small(total), _small(steps), freed[place[i]])))
+        out.append((f"s{m}", block, shard, _pack(*(_small(stat[:, r]) for r in range(K)), mass[where])))
     every = np.concatenate([cold_n, hot_n])
     rows_of = [(x[t > 0], w[t > 0], t[t > 0]) for x, w, t, *_ in tables]
     kept = count > 0
@@ -469,7 +490,7 @@ class Katz:
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for shard, payload in _payloads(batches):
                 a, b, c, d, n, *_ = _unpack(payload)
-                history, word = (np.concatenate(x) for x in zip(_unwire(a, b), _unwire(c, d), strict=True))
+                history, word, _ = (np.concatenate(x) for x in zip(_unwire(a, b), _unwire(c, d), strict=True))
                 yield _table(shard, history=history, word=word, number=np.arange(1, len(n) + 1) * shards + shard, count=n.astype(np.int64))
 
         return self.grams[m].where("kind = 'grams'").select("shard", "payload").mapInArrow(run, "shard int, history long, word long, number long, count long")
@@ -503,7 +524,7 @@ class Katz:
     def scores(self) -> DataFrame:
         """(id, n_tokens, n_known, base_score, score) of every text that ``fit`` read, log10."""
         bottom, levels, shards = self.bottom, self.levels, self.shards
-        return _told(self.blocks, self.words, self.grams).groupBy("block").applyInPandas(lambda x: _score(x, bottom, levels, shards), RESULT)
+        return _told(self.blocks, self.words, self.grams, "rs").groupBy("block").applyInPandas(lambda x: _score(x, bottom, levels, shards), RESULT)
 
 
 def _payloads(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, bytes]]:
@@ -516,11 +537,11 @@ def _table(shard: int, **columns) -> pa.RecordBatch:
     return pa.record_batch([pa.array(np.full(n, shard, np.int32)), *(c if isinstance(c, pa.Array) else pa.array(c) for c in columns.values())], names=["shard", *columns])
 
 
-def _told(blocks: DataFrame, words: DataFrame, grams: dict[int, DataFrame]) -> DataFrame:
-    """Every block's text and the answers it got."""
+def _told(blocks: DataFrame, words: DataFrame, grams: dict[int, DataFrame], kinds: str) -> DataFrame:
+    """Every block's text and its answers of these kinds."""
     out = blocks.where("kind = 'text'").union(words.where("kind = 'r1'"))
     for m, table in grams.items():
-        out = out.union(table.where(F.col("kind") == f"r{m}"))
+        out = out.union(table.where(F.col("kind").isin([f"{k}{m}" for k in kinds])))
     return out.select("kind", "block", "shard", "payload")
 
 
@@ -554,9 +575,10 @@ def fit(docs: DataFrame, train: Column | None = None, id_col: str = "doc_id", te
 def _level(model: Katz, m: int, last: bool) -> tuple[DataFrame, Level]:
     """The exchange of order m, once the orders below are there."""
     bottom, levels, shards = model.bottom, dict(model.levels), model.shards
-    told = _told(model.blocks, model.words, model.grams)
+    below = levels[m - 1].d if m > 2 else bottom.d
+    told = _told(model.blocks, model.words, model.grams, "r")
     asked = told.groupBy("block").applyInPandas(lambda x: _ask(x, m, bottom, levels, shards), EXCHANGE)
-    grams = cut(asked.groupBy("shard").applyInPandas(lambda x: _count_grams(x, m, last, shards), EXCHANGE), f"katz-{m}-grams")
+    grams = cut(asked.groupBy("shard").applyInPandas(lambda x: _count_grams(x, m, below, last, shards), EXCHANGE), f"katz-{m}-grams")
     _, (_, *kinds) = _sum(grams.where("kind = 'grams'").select("a", "n").collect(), K + 2)
     sums = grams.where("kind = 'h'").groupBy("a").agg(*(F.sum(F.get("n", F.lit(r))).alias(f"n{r}") for r in range(K + 1)), F.sum("p").alias("p"))
     divided = {r["a"]: ([r[f"n{i}"] for i in range(K)], r["p"], r[f"n{K}"]) for r in sums.collect()}  # fewer than shards
