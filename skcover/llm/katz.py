@@ -34,7 +34,7 @@ from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, numbering, parts, slices, words_of
+from .common import cut, numbering, parts, slices, trim, words_of
 
 #: Counts above are not discounted.
 K = 5
@@ -213,6 +213,7 @@ def _frame(rows: list[tuple]) -> pd.DataFrame:
 
 def _count_words(rows: pd.DataFrame, shards: int) -> pd.DataFrame:
     """One shard's questions to its answers "r1", its table "words" and its figures "kinds"."""
+    trim()
     shard = int(rows["shard"].iloc[0])
     total: dict[bytes, int] = {}
     asked = []
@@ -247,12 +248,19 @@ def _unwire(names: np.ndarray, steps: np.ndarray) -> tuple[np.ndarray, np.ndarra
 
 
 def _unique(history: np.ndarray, word: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Histories and words of the different n-grams, sorted; the first place of each; each one's place among them."""
+    """Histories and words of the different n-grams, sorted; a place of each; each one's place among them."""
     if len(history) and history.max() >= 1 << 31:
         names, rank = np.unique(history, return_inverse=True)
     else:
         names, rank = None, history
-    keys, first, place = np.unique(rank << 32 | word, return_index=True, return_inverse=True)
+    keys = rank << 32
+    keys |= word
+    order = np.argsort(keys)
+    keys = keys[order]
+    new = np.diff(keys, prepend=-1) != 0
+    place = np.empty(len(keys), np.int32)
+    place[order] = np.cumsum(new, dtype=np.int32) - 1
+    first, keys = order[new], keys[new]
     top = keys >> 32
     return (top if names is None else names[top]), keys & 0xFFFFFFFF, first, place
 
@@ -279,7 +287,7 @@ class Grams:
     word: np.ndarray
     after: np.ndarray  # the history's count
     n: np.ndarray  # counts in the block's training texts
-    lower: np.ndarray  # the word's probability after the shorter history
+    lower: np.ndarray | None  # the word's probability after the shorter history
     shorter: np.ndarray  # count of the n-gram without its first word
     of: np.ndarray  # what discounted counts after the shorter history are divided by
     at: np.ndarray  # tokens that end one ...
@@ -302,7 +310,7 @@ class Block:
     """A block's tokens with what the shards told it: of the n-gram that ends at each token, number, count,
     divisor of its history and probability, for rising orders (``climb``).  Number 0 is one never seen in training."""
 
-    def __init__(self, rows: pd.DataFrame, bottom: Bottom):
+    def __init__(self, rows: pd.DataFrame, bottom: Bottom, scored: bool):
         ids, known, size, train, tokens, shard, end = _unpack(rows.loc[rows["kind"] == "text", "payload"].iloc[0])
         self.ids, self.known, self.size, self.train, self.tokens = ids, known, size.astype(np.int64), train, tokens
         count, number = np.zeros(len(shard), np.int64), np.zeros(len(shard), np.int64)
@@ -314,28 +322,34 @@ class Block:
         if len(number) and number.max() >= 1 << 32:
             raise ValueError("over 2^32 different words")
         self.word_count, self.word_number, self.end = count, number, int(end[0])
-        self.number, self.count, self.p = number[tokens], count[tokens], bottom.p(count)[tokens]
+        self.number, self.count = number[tokens], count[tokens]
+        self.p = bottom.p(count)[tokens] if scored else None
         self.of = np.broadcast_to(np.int64(bottom.total), len(tokens))
         self.bottom = bottom
 
     def grams(self, m: int) -> Grams:
         """The n-grams of order m, after ``climb`` to the order below."""
         start = np.cumsum(self.size) - self.size
-        history, after = np.roll(self.number, 1), np.roll(self.count, 1)
-        history[start], after[start] = (self.word_number[self.end], self.word_count[self.end]) if m == 2 else (0, 0)
+        history = np.roll(self.number, 1)
+        history[start] = self.word_number[self.end] if m == 2 else 0
         for i in range(1, m - 2):  # too near the start for a history of m - 1
             history[start[self.size > i] + i] = 0
-        at = np.flatnonzero(history > 0)
-        own = self.word_number[self.tokens[at]]
-        history, word, first, place = _unique(history[at], own)
-        n = np.bincount(place[np.repeat(self.train, self.size)[at]], minlength=len(first))
-        return Grams(history, word, after[at[first]], n, self.p[at[first]], self.count[at[first]], self.of[at[first]], at, place)
+        at = np.flatnonzero(history > 0).astype(np.int32)
+        history = history[at]
+        history, word, first, place = _unique(history, self.word_number[self.tokens[at]])
+        n = np.bincount(place, np.repeat(self.train, self.size)[at], len(first)).astype(np.int64)
+        first = at[first]
+        # the first token of a text comes after the end
+        after = np.where(np.isin(first, start), self.word_count[self.end], self.count[first - 1])
+        lower = None if self.p is None else self.p[first]
+        return Grams(history, word, after, n, lower, self.count[first], self.of[first], at, place)
 
     def climb(self, m: int, told: dict[int, bytes], rest: dict[int, bytes], level: Level, shards: int) -> None:
-        """Numbers and counts of order m from the shards' answers; probabilities if ``rest`` is given."""
+        """Numbers and counts of order m from the shards' answers, and probabilities if the block is scored."""
         g = self.grams(m)
+        self.number = self.count = self.of = None  # replaced below
         total, number, of = (np.zeros(len(g.n), np.int64) for _ in range(3))
-        value = g.lower.copy()
+        value = np.zeros(len(g.n))
         for s, cold, hot in g.deal(self.bottom.tokens, shards):
             own, steps, freed = _unpack(told[s])
             own = own.astype(np.int64)
@@ -348,7 +362,7 @@ class Block:
             free = np.concatenate([freed, known.any(axis=1)])
             count = g.after[at]
             of[at] = count + ~free
-            if not rest:
+            if self.p is None:
                 continue
             *stat, mass = _unpack(rest[s])
             unseen = np.flatnonzero(own == 0)
@@ -359,11 +373,14 @@ class Block:
             found[unseen] = level.weight(kinds, mass, free[unseen], count[unseen]) * g.lower[at[unseen]]
             value[at] = found
         self.number, self.count, self.of = (np.zeros(len(self.tokens), np.int64) for _ in range(3))
-        self.number[g.at], self.count[g.at], self.of[g.at], self.p[g.at] = number[g.place], total[g.place], of[g.place], value[g.place]
+        for own, known in ((self.number, number), (self.count, total), (self.of, of), (self.p, value)):
+            if own is not None:
+                own[g.at] = known[g.place]
 
 
-def _climbed(rows: pd.DataFrame, bottom: Bottom, levels: dict[int, Level], shards: int) -> Block:
-    block = Block(rows, bottom)
+def _climbed(rows: pd.DataFrame, bottom: Bottom, levels: dict[int, Level], shards: int, scored: bool) -> Block:
+    trim()
+    block = Block(rows, bottom, scored)
     for m, level in levels.items():
         told, rest = ({int(r.shard): r.payload for r in rows[rows["kind"] == f"{kind}{m}"].itertuples()} for kind in "rs")
         block.climb(m, told, rest, level, shards)
@@ -373,8 +390,7 @@ def _climbed(rows: pd.DataFrame, bottom: Bottom, levels: dict[int, Level], shard
 def _ask(rows: pd.DataFrame, m: int, bottom: Bottom, levels: dict[int, Level], shards: int) -> pd.DataFrame:
     """A block's questions "q" about its n-grams of order m."""
     block = int(rows["block"].iloc[0])
-    own = _climbed(rows, bottom, levels, shards)
-    g = own.grams(m)
+    g = _climbed(rows, bottom, levels, shards, False).grams(m)
     out = []
     for s, cold, hot in g.deal(bottom.tokens, shards):
         at = np.concatenate([cold, hot])
@@ -397,6 +413,7 @@ def _figures(history: np.ndarray, total: np.ndarray, p: np.ndarray) -> tuple[np.
 
 def _count_grams(rows: pd.DataFrame, m: int, below: np.ndarray, last: bool, shards: int) -> pd.DataFrame:
     """One shard's questions to its answers "r<m>" and "s<m>" (what unseen n-grams back off by), its table "grams", and sums "h" of the divided histories."""
+    trim()
     shard = int(rows["shard"].iloc[0])
     asked = []
     for block, payload in zip(rows["block"], rows["payload"], strict=True):
@@ -446,7 +463,7 @@ def _count_grams(rows: pd.DataFrame, m: int, below: np.ndarray, last: bool, shar
 
 
 def _score(rows: pd.DataFrame, bottom: Bottom, levels: dict[int, Level], shards: int) -> pd.DataFrame:
-    own = _climbed(rows, bottom, levels, shards)
+    own = _climbed(rows, bottom, levels, shards, True)
     text = np.repeat(np.arange(len(own.size)), own.size)
     count = own.word_count[own.tokens]
     n = len(own.size)
