@@ -19,8 +19,9 @@ def query(f):
 
 @query
 def op1_katz_backoff(spark: SparkSession, sf_dir: str) -> DataFrame:
+    # pairs: with order 3 the exchanges need over four times the input on disk (README)
     out = id_crc() % 10 == 0
-    model = katz.fit(table(spark, sf_dir, "documents").select("doc_id", "text"), train=~out)
+    model = katz.fit(table(spark, sf_dir, "documents").select("doc_id", "text"), train=~out, order=2)
     found = model.scores().withColumnRenamed("id", "doc_id")
     return found.select("doc_id", out.alias("held_out"), "n_tokens", "n_known", F.lit(model.bottom.tokens).cast("long").alias("train_tokens"), "base_score", "score")
 
