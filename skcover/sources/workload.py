@@ -7,9 +7,11 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..functions.portable import u
-from ..plans.shared import hold
+from ..plans.shared import settle
 
 BAND = (0.0, 0.4)
+#: Letters by which words of one frequency are split for ranking.
+HEAD = 3
 
 
 def postings(objects: DataFrame) -> DataFrame:
@@ -20,11 +22,16 @@ def postings(objects: DataFrame) -> DataFrame:
 def dictionary(objects: DataFrame) -> DataFrame:
     """(keyword, keyword_id, df, pct): rank by falling frequency, then keyword; pct is rank / words.
 
-    The rank window has one row a distinct word, not one a posting."""
-    df = postings(objects).groupBy("keyword").agg(F.count("*").alias("df"))
-    rank = F.row_number().over(W.orderBy(F.desc("df"), "keyword")) - 1
-    n = F.count("*").over(W.partitionBy())
-    return df.select("keyword", rank.cast("int").alias("keyword_id"), "df", (rank / n).alias("pct"))
+    A word's rank is its place among the words of its frequency and first ``HEAD`` letters, after the words
+    of all groups before; only the groups' sizes meet in one task."""
+    words = postings(objects).groupBy("keyword").agg(F.count("*").alias("df")).withColumn("head", F.substring("keyword", 1, HEAD))
+    sizes = words.groupBy("df", "head").agg(F.count("*").alias("size"))
+    ahead = F.coalesce(F.sum("size").over(W.orderBy(F.desc("df"), "head").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
+    groups = sizes.select(F.col("df").alias("group_df"), F.col("head").alias("group_head"), ahead.alias("ahead"), F.sum("size").over(W.partitionBy()).alias("n"))
+    own = F.row_number().over(W.partitionBy("df", "head").orderBy("keyword")) - 1
+    placed = words.withColumn("own", own).join(groups, (F.col("df") == F.col("group_df")) & F.col("head").eqNullSafe(F.col("group_head")))
+    rank = F.col("ahead") + F.col("own")
+    return placed.select("keyword", rank.cast("int").alias("keyword_id"), "df", (rank / F.col("n")).alias("pct"))
 
 
 def make_queries(objects: DataFrame, k: int, n: int = 50, band: tuple[float, float] = BAND, seed: int = 1) -> DataFrame:
@@ -43,7 +50,7 @@ def make_queries(objects: DataFrame, k: int, n: int = 50, band: tuple[float, flo
     if box["x0"] is None:
         return ids.limit(0).select("query_id", F.lit(0.0).alias("qx"), F.lit(0.0).alias("qy"), none.alias("qkw"))
     placed = ids.select("query_id", at(box["x0"], box["x1"], "qx").alias("qx"), at(box["y0"], box["y1"], "qy").alias("qy"))
-    return hold(placed.join(drawn, "query_id", "left").withColumn("qkw", F.coalesce("qkw", none)))
+    return settle(placed.join(drawn, "query_id", "left").withColumn("qkw", F.coalesce("qkw", none)))
 
 
 def queries_of_texts(objects: DataFrame, texts: DataFrame, id_col: str, text_col: str, k: int = 3, seed: int = 1) -> DataFrame:
