@@ -282,3 +282,42 @@ def test_a_wide_disk_leaves_the_others_their_cells(spark):
     disks = spark.createDataFrame([(1, 100.0, 100.0, 60.0), (2, 500.0, 500.0, 5000.0), (3, 0.0, 0.0, 0.0), (4, 950.0, 0.0, 1e-3)], "query_id long, qx double, qy double, radius double")
     cells, loops = (sorted((r["query_id"], r["object_id"]) for r in in_disks(o, disks, s).collect()) for s in ("cells", "nl"))
     assert cells == loops and len(cells) > 400
+
+
+@pytest.mark.parametrize("kind", ["maxsum", "diameter"])
+def test_reach_and_pairs_find_one_cost(kind):
+    """Owners by reach with grown covers, against the search by pairs, with copies at one place among them."""
+    import numpy as np
+    import pandas as pd
+
+    from skcover.operators import kernel
+
+    rng = np.random.default_rng(7)
+    for k in (2, 4, 6):
+        n = 60
+        x, y, mask = rng.uniform(-9, 9, n), rng.uniform(-9, 9, n), rng.integers(1, 1 << k, n) & rng.integers(1, 1 << k, n)
+        mask[mask == 0] = 1
+        x[n // 2 :], y[n // 2 :], mask[n // 2 :] = x[: n // 2], y[: n // 2], mask[: n // 2]
+        mask[:k] = 1 << np.arange(k)
+        pdf = pd.DataFrame({"query_id": 1, "object_id": np.arange(n), "x": x, "y": y, "dq": np.hypot(x, y), "mask": mask, "k": k, "best": 60.0, "r_min": 0.0})
+        costs = []
+        for prune in (kernel.DEFAULT, kernel.BY_PAIRS):
+            cost, places, status = kernel.search(kernel.Group.of(pdf, kind, None), 60.0, 0.0, prune)
+            assert status == "ok" and places
+            costs.append(cost)
+        assert costs[0] == pytest.approx(costs[1], abs=1e-9)
+
+
+def test_counts_of_a_grown_set_without_making_it(spark, sf):
+    from pyspark.sql import functions as F
+
+    from skcover.sources import datasets
+
+    base, docs = datasets.catalog_like(spark, sf), datasets.read(spark, sf, "documents")
+    n, every = base.count(), datasets.grow(base, docs, 3)
+    part = F.floor(F.col("object_id") / n).cast("int").alias("copy")
+    want = {(r[0], r[1]): r[2] for r in every.select(part, F.explode("kw").alias("w")).groupBy("copy", "w").count().collect()}
+    box = {tuple(r) for r in every.groupBy(part).agg(F.min("x"), F.max("x"), F.min("y"), F.max("y")).collect()}
+    counts, boxes = datasets.grown_counts(base, docs, 3)
+    assert {(r["copy"], r["keyword"]): r["df"] for r in counts.collect()} == want
+    assert {tuple(r) for r in boxes.collect()} == box
