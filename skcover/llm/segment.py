@@ -20,17 +20,17 @@ log-probabilities); characters outside the vocabulary are spelled in byte pieces
 
 from __future__ import annotations
 
-import re
 from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import numbering, slices, trim
+from .common import slices, trim
 
 #: Where ``load`` looks unless it is told.
 MODEL_PATH = "/opt/tokenizers/piece_bpe_32k.model"
@@ -40,7 +40,8 @@ SLICE = 1_200_000
 #: Nats a byte that keep the sums over a unit's segmentations near 1.
 GAIN = 2.0
 BLANK = "▁"
-UNIT = re.compile(r"\x20*[^\x20\n]+|\x20+|\n")
+#: Edges of lattices that are kept from slice to slice.
+KEPT = 1_500_000
 
 
 @dataclass
@@ -82,19 +83,22 @@ def _uniform(seed: np.ndarray, place: np.ndarray | int) -> np.ndarray:
 
 
 class Trie:
-    """Transitions over the bytes of all pieces, and the id of the piece that ends in a state (-1: none)."""
+    """Transitions over the bytes of all pieces, the id of the piece that ends in a state (-1: none), and the
+    factor of each piece in the sums over segmentations."""
 
     def __init__(self, vocabulary: Vocabulary):
         step: dict[int, int] = {}
         ends: dict[int, int] = {}
         states = 1
         longest = 0
+        size = np.ones(len(vocabulary.pieces))
         for i, piece in enumerate(vocabulary.pieces):
             if not piece:
                 continue
             state = 0
             data = piece.encode()
             longest = max(longest, len(data))
+            size[i] = len(data)
             for b in data:
                 key = state << 8 | b
                 state = step.get(key, 0)
@@ -108,17 +112,38 @@ class Trie:
         self.piece = np.full(states, -1, np.int32)
         self.piece[np.fromiter(ends, np.int64, len(ends))] = np.fromiter(ends.values(), np.int32, len(ends))
         self.longest = longest
+        self.factor = np.exp(vocabulary.weight + GAIN * size)
+
+
+def _encoded(text: str) -> bytes:
+    return text.encode("utf-8", "surrogatepass")
+
+
+def _put(array: np.ndarray, used: int, more: np.ndarray) -> np.ndarray:
+    """``array`` with ``more`` behind its first ``used`` items; a longer copy where it has no room."""
+    if used + len(more) > len(array):
+        longer = np.empty(used + len(more) + used // 2, array.dtype)
+        longer[:used] = array[:used]
+        array = longer
+    array[used : used + len(more)] = more
+    return array
+
+
+def _ranges(start: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """The numbers from each start on, one after the other."""
+    ends = np.cumsum(sizes, dtype=np.int64)
+    return np.repeat(start - (ends - sizes), sizes) + np.arange(int(ends[-1]) if len(ends) else 0)
 
 
 class Lattices:
     """The lattices of many units side by side.  Nodes are byte positions; node by node its edges'
-    end, piece, probability given the node, and cumulative probability."""
+    end, piece and probability given the node.  Behind the ``nodes`` and ``edges`` in use the arrays may have room."""
 
-    def __init__(self, units: list[str], trie: Trie, vocabulary: Vocabulary):
-        # a line end is a unit of its own and in no other, so it can stand between the others
+    def __init__(self, units: list[str] | bytes, trie: Trie, vocabulary: Vocabulary):
+        # a line end is a unit of its own and in no other, so it can stand behind each of the others
         line = units == ["\n"]
-        text = "\n\n" if line else "\n".join([*units, ""])
-        data = np.frombuffer(text.replace(" ", BLANK).encode("utf-8", "surrogatepass"), np.uint8)
+        text = units if isinstance(units, bytes) else b"\n\n" if line else _encoded("\n".join([*units, ""]))
+        data = np.frombuffer(text.replace(b" ", BLANK.encode()), np.uint8)
         self.end = np.array([1]) if line else np.flatnonzero(data == 10)
         self.start = np.array([0]) if line else np.concatenate([[0], self.end + 1])[:-1]
         lead = (data & 0xC0) != 0x80
@@ -160,35 +185,49 @@ class Lattices:
             self.to[slot] = place + length
             self.piece[slot] = piece
             filled[place] += 1
+        self.nodes, self.edges = n, edges
         del found, filled, data
-        self._sums(n, vocabulary.weight)
-
-    @staticmethod
-    def joined(a: Lattices, b: Lattices) -> Lattices:
-        """Both, the units of ``b`` numbered after those of ``a``."""
+        self._sums(n, trie.factor, vocabulary.weight)
+
+    def append(self, other: Lattices) -> None:
+        """Add the units of ``other``, numbered after those here."""
+        nodes, edges = self.nodes, self.edges
+        self.start, self.end = np.concatenate([self.start, other.start + nodes]), np.concatenate([self.end, other.end + nodes])
+        self.first = _put(self.first, nodes + 1, other.first[1 : other.nodes + 1] + np.int32(edges))
+        self.is_end = _put(self.is_end, nodes, other.is_end[: other.nodes])
+        self.to = _put(self.to, edges, other.to[: other.edges] + np.int32(nodes))
+        self.piece = _put(self.piece, edges, other.piece[: other.edges])
+        self.p = _put(self.p, edges, other.p[: other.edges])
+        self.nodes, self.edges = nodes + other.nodes, edges + other.edges
+
+    def sizes(self) -> np.ndarray:
+        """Edges of each unit."""
+        return self.first[self.end] - self.first[self.start]
+
+    def only(self, units: np.ndarray) -> Lattices:
+        """The lattices of these units, numbered in their order."""
         out = object.__new__(Lattices)
-        nodes, edges = np.int32(len(a.is_end)), a.first[-1]
-        out.start, out.end = np.concatenate([a.start, b.start + nodes]), np.concatenate([a.end, b.end + nodes])
-        out.first = np.concatenate([a.first, b.first[1:] + edges])
-        out.to = np.concatenate([a.to, b.to + nodes])
-        for name in ("piece", "p", "cum", "single", "is_end"):
-            setattr(out, name, np.concatenate([getattr(a, name), getattr(b, name)]))
+        start, sizes = self.start[units], self.sizes()[units]
+        lengths = self.end[units] - start + 1
+        node, edge = _ranges(start, lengths), _ranges(self.first[start], sizes)
+        out.start = np.cumsum(lengths) - lengths
+        out.end = out.start + lengths - 1
+        out.first = np.concatenate([[0], np.cumsum(self.first[node + 1] - self.first[node])]).astype(np.int32)
+        out.is_end = self.is_end[node]
+        out.to = self.to[edge] - np.repeat(start - out.start, sizes).astype(np.int32)
+        out.piece, out.p = self.piece[edge], self.p[edge]
+        out.nodes, out.edges = len(node), len(edge)
         return out
 
-    def _sums(self, n: int, weight: np.ndarray) -> None:
+    def _sums(self, n: int, factor: np.ndarray, weight: np.ndarray) -> None:
         degree = np.diff(self.first)
         nodes = np.flatnonzero(degree).astype(np.int32)
-        owner = np.repeat(np.arange(len(self.start), dtype=np.int32), self.end - self.start + 1)
-        left = (self.end[owner[nodes]] - nodes).astype(np.int32)
-        del owner
+        left = (np.repeat(self.end, self.end - self.start + 1) - np.arange(n))[nodes].astype(np.int32)
         order = np.argsort(left.astype(np.uint16) if len(left) and left.max() < 65536 else left, kind="stable")
         nodes, left = nodes[order], left[order]
         level = np.concatenate([[0], np.flatnonzero(np.diff(left)) + 1, [len(left)]]) if len(left) else np.zeros(1, np.int64)
-        origin = np.repeat(np.arange(n, dtype=np.int32), degree)
         # sums of products, kept near 1 by a gain for every byte; logarithms where that does not do
-        edge = weight[self.piece]
-        edge += GAIN * (self.to - origin)
-        np.exp(edge, out=edge)
+        edge = factor[self.piece]
         back = np.zeros(n)
         back[self.end] = 1.0
         with np.errstate(over="ignore", under="ignore", invalid="ignore", divide="ignore"):
@@ -196,22 +235,21 @@ class Lattices:
                 own = nodes[a:b]
                 first, d = self.first[own], degree[own]
                 total = edge[first] * back[self.to[first]]
-                for k in range(1, int(d.max())):
-                    more = np.flatnonzero(d > k)
+                more = np.flatnonzero(d > 1)
+                k = 1
+                while len(more):
                     e = first[more] + k
                     total[more] += edge[e] * back[self.to[e]]
+                    k += 1
+                    more = more[d[more] > k]
                 back[own] = total
             reached = back[nodes]
             if len(nodes) and not (reached.min() > 1e-280 and reached.max() < 1e280):
-                self._log_sums(weight, nodes, level, degree, origin, n)
+                self._log_sums(weight, nodes, level, degree, np.repeat(np.arange(n, dtype=np.int32), degree), n)
             else:
                 edge *= back[self.to]
-                edge /= back[origin]
+                edge /= np.repeat(back, degree)
                 self.p = edge
-        self.cum = np.cumsum(self.p)
-        before = np.concatenate([[0.0], self.cum])[self.first[:-1]]
-        self.cum -= np.repeat(before, degree)
-        self.single = np.repeat(degree == 1, degree)
         self.is_end = np.zeros(n, bool)
         self.is_end[self.end] = True
 
@@ -232,30 +270,34 @@ class Lattices:
 
     def walk(self, node: np.ndarray, end: np.ndarray, seed: np.ndarray, skip: int = 0) -> tuple[np.ndarray, np.ndarray]:
         """Draws from each node to its end: (edges in a row, number of edges of each)."""
-        n = len(node)
-        node = node.astype(np.int32)
-        end = end.astype(np.int32)
-        count = np.zeros(n, np.int64)
+        count = np.zeros(len(node), np.int64)
         active = np.flatnonzero(node != end).astype(np.int32)
+        node, end, seed = node[active].astype(np.int32), end[active].astype(np.int32), seed[active]
         taken: list[tuple[np.ndarray, np.ndarray]] = []
         step = skip
         while len(active):
-            own = node[active]
-            e = self.first[own]
-            last = self.first[own + 1] - 1
-            choice = np.flatnonzero(e < last)
+            first = self.first[node]
+            e = self.first[node + 1] - 1
+            choice = np.flatnonzero(first < e)
             if len(choice):
-                u = _uniform(seed[active[choice]], step)
-                at, top = e[choice], last[choice]
-                todo = np.flatnonzero(u >= self.cum[at])
-                while len(todo):
-                    at[todo] += 1
-                    todo = todo[(at[todo] < top[todo]) & (u[todo] >= self.cum[at[todo]])]
-                e[choice] = at
+                # the edges fill (0, 1) in their order; from the last one, for long pieces are the likely ones
+                u = _uniform(seed[choice], step)
+                at = e[choice]
+                under = 1.0 - self.p[at]
+                todo = np.flatnonzero(u < under)
+                choice, at, u, under = choice[todo], at[todo], u[todo], under[todo]
+                low = first[choice]
+                while len(choice):
+                    at -= 1
+                    e[choice] = at
+                    under -= self.p[at]
+                    todo = np.flatnonzero((at > low) & (u < under))
+                    choice, at, u, under, low = choice[todo], at[todo], u[todo], under[todo], low[todo]
             taken.append((active, e))
             count[active] += 1
-            node[active] = self.to[e]
-            active = active[node[active] != end[active]]
+            node = self.to[e]
+            go = np.flatnonzero(node != end)
+            active, node, end, seed = active[go], node[go], end[go], seed[go]
             step += 1
         offset = np.concatenate([[0], np.cumsum(count)])
         out = np.empty(int(offset[-1]), np.int32)
@@ -288,18 +330,30 @@ class _Path:
         self.region = np.empty(0)
         self.upto = 0
 
-    def _extend(self, lat: Lattices) -> None:
-        a, b = self.upto, min(len(self.edges), max(768, 4 * self.upto))
-        used = self.p[a:b].copy()
-        if self.shut and a <= self.parted < b:
-            used[self.parted - a] += lat.p[self.shut].sum()
+    @staticmethod
+    def extend(lat: Lattices, paths: list[_Path]) -> None:
+        """Draw the values beside some more steps of each path."""
+        spans = [(p.upto, min(len(p.edges), max(768, 4 * p.upto))) for p in paths]
+        sizes = np.array([b - a for a, b in spans], np.int64)
+        ends = np.cumsum(sizes)
+        if not len(ends) or not ends[-1]:
+            return
+        used = np.concatenate([p.p[a:b] for p, (a, b) in zip(paths, spans, strict=True)])
+        before = np.concatenate([p.before[a:b] for p, (a, b) in zip(paths, spans, strict=True)])
+        for p, (a, b), end in zip(paths, spans, ends.tolist(), strict=True):
+            if p.shut and a <= p.parted < b:
+                used[end - b + p.parted] += lat.p[p.shut].sum()
         with np.errstate(divide="ignore"):
-            mass = self.before[a:b] + np.where(lat.single[self.edges[a:b]] | (used >= 1 - 1e-15), -np.inf, np.log1p(-np.minimum(used, 1.0)))
+            # where a node has one edge, its probability is 1
+            mass = before + np.where(used >= 1 - 1e-15, -np.inf, np.log1p(-np.minimum(used, 1.0)))
         # untruncated; the truncation keeps their order and is done for the largest only
-        own = mass - np.log(-np.log(_uniform(np.full(b - a, self.seed, np.uint64), np.arange(a, b) + (1 << 40))))
-        own[: max(self.parted - a, 0)] = -np.inf  # those lie beside the path it parted from
-        self.region = np.concatenate([self.region, own])
-        self.upto = b
+        seeds = np.repeat(np.array([p.seed for p in paths], np.uint64), sizes)
+        own = mass - np.log(-np.log(_uniform(seeds, _ranges(np.array([a for a, _ in spans]), sizes) + (1 << 40))))
+        for p, (a, b), end in zip(paths, spans, ends.tolist(), strict=True):
+            more = own[end - (b - a) : end]
+            more[: max(p.parted - a, 0)] = -np.inf  # those lie beside the path it parted from
+            p.region = np.concatenate([p.region, more])
+            p.upto = b
 
     def best(self, lat: Lattices) -> tuple[float, int]:
         """The largest region's value and step; -inf if there is none."""
@@ -308,7 +362,7 @@ class _Path:
             g = float(self.region[step]) if self.upto else -np.inf
             if self.upto == len(self.edges) or (self.upto > self.parted and self.before[self.upto] + LARGEST < g):
                 return (_truncated(g, self.value) if g > -np.inf else -np.inf), step
-            self._extend(lat)
+            self.extend(lat, [self])
 
 
 class _Search:
@@ -330,32 +384,56 @@ class _Search:
         return value, path, step
 
 
+def units_of(texts: list[str | None]) -> tuple[pa.DictionaryArray, np.ndarray]:
+    """The units of all texts (a blank before each), and where those of each text begin and end."""
+    own = [b" " + _encoded(t) if t else b"" for t in texts]
+    cut = np.concatenate([[0], np.cumsum([len(t) for t in own], dtype=np.int64)])
+    raw = b"".join(own)
+    data = np.frombuffer(raw, np.uint8)
+    blank, line = data == 32, data == 10
+    begins = np.ones(len(data), bool)
+    begins[1:] = line[1:] | line[:-1] | (blank[1:] & ~blank[:-1])
+    begins[cut[cut < len(data)]] = True
+    offsets = np.append(np.flatnonzero(begins), len(data)).astype(np.int32)
+    units = pa.Array.from_buffers(pa.binary(), len(offsets) - 1, [None, pa.py_buffer(offsets), pa.py_buffer(raw)])
+    return units.dictionary_encode(), np.searchsorted(offsets, cut)
+
+
 class Frequent:
-    """Lattices of units that came twice in the slices before, so that a slice builds only the others."""
+    """Lattices of units of the slices before, so that a slice builds only the others.  Where they have over
+    ``most`` edges, those that came twice stay, the most frequent ones in half of that."""
 
-    def __init__(self, trie: Trie, vocabulary: Vocabulary, most: int = 40_000):
+    def __init__(self, trie: Trie, vocabulary: Vocabulary, most: int = KEPT):
         self.trie, self.vocabulary, self.most = trie, vocabulary, most
-        self.index: dict[str, int] = {"\n": 0}
+        self.units = pa.array([b"\n"], pa.binary())
+        self.times = np.ones(1, np.int64)
         self.lattices = Lattices(["\n"], trie, vocabulary)
 
     def of(self, texts: list[str | None]) -> tuple[Lattices, list[np.ndarray]]:
         """The lattices of all units of the texts, and each text's units by number."""
-        index = numbering()
-        index.update(self.index)
-        rows = []
-        for t in texts:
-            found = UNIT.findall(" " + t) if t else []
-            rows.append(np.fromiter(map(index.__getitem__, found), np.int32, len(found)))
-        known = len(self.index)
-        units = list(index)
-        lat = Lattices.joined(self.lattices, Lattices(units[known:], self.trie, self.vocabulary))
-        if known < self.most // 2 and rows:
-            times = np.bincount(np.concatenate(rows), minlength=len(units))
-            chosen = [units[i] for i in np.flatnonzero(times[known:] > 1)[: self.most - known] + known]
-            if chosen:
-                self.lattices = Lattices.joined(self.lattices, Lattices(chosen, self.trie, self.vocabulary))
-                self.index |= {u: known + i for i, u in enumerate(chosen)}
-        return lat, rows
+        if self.lattices.edges > self.most:
+            self._shrink()
+        found, cut = units_of(texts)
+        number = pc.index_in(found.dictionary, value_set=self.units)
+        new = found.dictionary.filter(number.is_null())
+        number = number.fill_null(-1).to_numpy(zero_copy_only=False).copy()
+        if len(new):
+            number[number < 0] = np.arange(len(self.units), len(self.units) + len(new))
+            ended = pc.binary_join_element_wise(new, b"\n", b"")
+            self.lattices.append(Lattices(ended.buffers()[2].to_pybytes()[: pc.sum(pc.binary_length(ended)).as_py()], self.trie, self.vocabulary))
+            self.units = pa.concat_arrays([self.units, new])
+        every = number[found.indices.to_numpy()]
+        times = np.bincount(every, minlength=len(self.units))
+        times[: len(self.times)] += self.times
+        self.times = times
+        return self.lattices, [every[a:b] for a, b in zip(cut[:-1].tolist(), cut[1:].tolist(), strict=True)]
+
+    def _shrink(self) -> None:
+        often = np.flatnonzero(self.times[1:] > 1) + 1
+        often = often[np.argsort(-self.times[often], kind="stable")]
+        often = often[np.cumsum(self.lattices.sizes()[often]) <= self.most // 2]
+        kept = np.concatenate([[0], np.sort(often)])  # the line end is always there
+        self.lattices, self.units, self.times = self.lattices.only(kept), self.units.take(pa.array(kept)), self.times[kept]
 
 
 def sample(texts: list[str | None], keys: list[str], trie: Trie, vocabulary: Vocabulary, k: int = SAMPLES, frequent: Frequent | None = None) -> Iterator[tuple[int, int, np.ndarray, float, float, float]]:
@@ -387,6 +465,7 @@ def sample(texts: list[str | None], keys: list[str], trie: Trie, vocabulary: Voc
     for s, edges in zip(searches, first, strict=True):
         u = _uniform(np.array([s.seed], np.uint64), 1 << 41)[0]
         s.add(lat, edges, float(-np.log(-np.log(u))), 0, [])
+    _Path.extend(lat, [s.paths[-1] for s in searches])
     for draw in range(1, k):
         jobs, plans = [], []
         for row, s in enumerate(searches):
@@ -397,7 +476,7 @@ def sample(texts: list[str | None], keys: list[str], trie: Trie, vocabulary: Voc
             p = s.paths[path]
             edge = int(p.edges[step])
             shut = [*(p.shut if step == p.parted else []), edge]
-            node = int(np.searchsorted(lat.first, np.int32(edge), side="right")) - 1
+            node = int(np.searchsorted(lat.first[: lat.nodes + 1], np.int32(edge), side="right")) - 1
             open_ = [e for e in range(int(lat.first[node]), int(lat.first[node + 1])) if e not in shut]
             chance = lat.p[open_]
             u = _uniform(np.array([s.seed], np.uint64), (1 << 42) + draw)[0] * chance.sum()
@@ -410,6 +489,7 @@ def sample(texts: list[str | None], keys: list[str], trie: Trie, vocabulary: Voc
             plans.append((s, p.edges[:step], pick, value, step, shut))
         for (s, prefix, pick, value, step, shut), rest in zip(plans, fresh(jobs, draw), strict=True):
             s.add(lat, np.concatenate([prefix, np.array([pick], np.int32), rest]), value, step, shut)
+        _Path.extend(lat, [s.paths[-1] for s, *_ in plans])
     for row, s in enumerate(searches):
         kappa = s.best(lat)[0]
         for number, p in enumerate(s.paths):

@@ -343,6 +343,51 @@ def test_scaled_and_logarithmic_sums_agree(vocabulary):
     assert np.allclose(np.add.reduceat(long.p, np.unique(long.first[:-1][np.diff(long.first) > 0])), 1)
 
 
+ODD_UNITS = [None, "", " ", "\n", "a", "  two  blanks  ", "end \n start\n\n x\n", "\u2581a b\u2581c \u2581", "tab\tand\rnbsp\u00a0x", "\u00e9t\u00e9 \u20ac \U0001f600", "then then then he he", "a\n"]
+
+
+def test_units_are_those_of_the_pattern():
+    pattern = re.compile(r"\x20*[^\x20\n]+|\x20+|\n")
+    for texts in (ODD_UNITS, ODD_UNITS[::-1], [None, ""], []):
+        units, cut = segment.units_of(texts)
+        found = [b.decode() for b in units.to_pylist()]
+        assert [found[a:b] for a, b in zip(cut[:-1], cut[1:], strict=True)] == [pattern.findall(" " + t) if t else [] for t in texts]
+
+
+def test_every_unit_is_built_once(vocabulary, monkeypatch):
+    built = []
+
+    class Counted(segment.Lattices):
+        def __init__(self, units, *rest):
+            super().__init__(units, *rest)
+            built.append(len(self.start))
+
+    monkeypatch.setattr(segment, "Lattices", Counted)
+    trie = segment.Trie(vocabulary)
+    frequent = segment.Frequent(trie, vocabulary)
+    parts = [["then he then\nhe", "one two"], ["then three one"], ["two two four he"], ["four three\n"]]
+    for part in parts:
+        frequent.of(part)
+    assert sum(built) == len({u for part in parts for t in part for u in re.findall(r" \w+|\n|\w+", " " + t)})
+
+
+@pytest.mark.parametrize("most", [0, 60, 1_000_000])
+def test_samples_do_not_depend_on_kept_lattices(vocabulary, most):
+    trie = segment.Trie(vocabulary)
+    texts = [*ODD_UNITS, "other words then he", "q" * 3000, " he then " * 900]
+    keys = [f"k{i}" for i in range(len(texts))]
+    want = [(tuple(ids.tolist()), *rest) for _, _, ids, *rest in segment.sample(texts, keys, trie, vocabulary, 3)]
+    frequent = segment.Frequent(trie, vocabulary, most)
+    for _ in range(3):
+        got = []
+        for i in range(0, len(texts), 2):
+            found = list(segment.sample(texts[i : i + 2], keys[i : i + 2], trie, vocabulary, 3, frequent))
+            got += [(tuple(ids.tolist()), *rest) for _, _, ids, *rest in found]
+            assert all(segment.decode(f[2], vocabulary) == (texts[i + f[0]] or "").replace(segment.BLANK, " ") for f in found)
+        assert [g[0] for g in got] == [w[0] for w in want]
+        assert np.allclose([g[1:] for g in got], [w[1:] for w in want])
+
+
 def test_crc_of_ids(spark):
     rows = spark.createDataFrame([(i,) for i in (0, 7, 123456789)], "doc_id long").select("doc_id", id_crc().alias("c")).collect()
     assert all(r["c"] == zlib.crc32(str(r["doc_id"]).encode()) for r in rows)
