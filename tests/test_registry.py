@@ -7,6 +7,7 @@ import pandas as pd
 import pytest
 
 from skcover import registry
+from skcover.plans import shared
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 #: One of each family; the driver compares all of them.
@@ -68,6 +69,17 @@ def test_bound_curve_reads_the_parts(spark, sf, duck, kind):
     assert rows["z"].between(0, 2).all() and (rows["worst_ratio"] >= 1 - 1e-6).all()
 
 
+@pytest.mark.parametrize("kind", ["diameter"])
+def test_scale_experiment_equals_its_twin_with_a_small_plan(spark, sf, duck, kind):
+    """Methods and sets are written tables: their plans, nested in one, filled the driver before."""
+    df = registry.QUERIES[f"exp_scale_{kind}"](spark, sf)
+    plan = df._jdf.queryExecution().executedPlan().toString()
+    assert "InMemoryTableScan" not in plan and "FlatMapGroupsInPandas" not in plan and plan.count("Exchange") < 20
+    assert not shared._held
+    want = duck.execute(registry.ORACLES[f"exp_scale_{kind}"]).df()
+    assert plain(df.toPandas()) == plain(want) and len(want) == 25
+
+
 def test_entry_and_names(spark):
     import __spark_entry__ as e
 
